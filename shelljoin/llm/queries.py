@@ -4,8 +4,8 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from . import blockann, maxscore, sharding
-from .common import table
+from . import blockann, langid, maxscore, secretscan, sharding
+from .common import remainder, table
 
 SHARDS = [f"shard-{i:02d}" for i in range(64)]
 
@@ -30,6 +30,25 @@ WHERE rank <= 5
 """
 
 
+def op2_rank_profiles(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang").withColumn("held_out", remainder(F.col("doc_id"), 4) == 2)
+    profiles = langid.train(docs.filter(~F.col("held_out")))
+    return langid.classify(docs.select("doc_id", "held_out", "text"), profiles).drop("text")
+
+
+def op4_automaton_secrets(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    found = secretscan.scan(docs).drop("text")
+    base = [r.kind for r in secretscan.BASE_RULES]
+    listed = lambda spans: F.array_join(F.transform(spans, lambda s: F.concat_ws(":", s.kind, s.start.cast("string"), s.stop.cast("string"))), ",")
+    return found.select(
+        "doc_id",
+        *[F.size(F.filter("secrets", lambda s, k=k: s.kind == k)).cast("long").alias(f"n_{k}") for k in base],
+        F.sha2(listed(F.filter("secrets", lambda s: s.kind.isin(base))), 256).alias("base_sha256"),
+        listed(F.col("secrets")).alias("spans"),
+    )
+
+
 def op5_block_nearest(spark, sf_dir):
     e = table(spark, sf_dir, "embeddings")
     return blockann.nearest(e, _every_50th(e), k=5)
@@ -49,7 +68,7 @@ SELECT doc_id, k.slot, 'shard-' || lpad(CAST(owner AS VARCHAR), 2, '0') AS shard
 """
 
 
-QUERIES = {f.__name__: f for f in (op1_maxscore_topk, op5_block_nearest, op6_permutation_shards)}
+QUERIES = {f.__name__: f for f in (op1_maxscore_topk, op2_rank_profiles, op4_automaton_secrets, op5_block_nearest, op6_permutation_shards)}
 
 
 def oracle_sql() -> dict[str, str]:
