@@ -10,6 +10,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -80,6 +81,11 @@ def slices(batch: pa.RecordBatch, text_at: int, most_bytes: int) -> Iterator[pa.
         i = j
 
 
+def extended(schema: T.StructType, ddl: str) -> T.StructType:
+    """schema with more columns behind it."""
+    return T.StructType([*schema.fields, *T.StructType.fromDDL(ddl).fields])
+
+
 def remainder(column, modulus: int):
     """crc32 of the decimal text of an id, modulo."""
     return F.crc32(column.cast("string")) % modulus

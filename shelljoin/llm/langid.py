@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import texts
+from .common import extended, texts
 
 PROFILE_SIZE = 400
 SEGMENT = 1 << 20
@@ -165,5 +165,4 @@ def classify(docs: DataFrame, profiles: Profiles, text_col: str = "text") -> Dat
                 [*batch.schema.names, "lang_pred", "score"],
             )
 
-    schema = docs.schema.add("lang_pred", "string").add("score", "double")
-    return docs.mapInArrow(predict, schema)
+    return docs.mapInArrow(predict, extended(docs.schema, "lang_pred string, score double"))

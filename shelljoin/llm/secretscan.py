@@ -23,7 +23,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import slices, utf8_view
+from .common import extended, slices, utf8_view
 
 #: Lanes below which documents are walked one at a time.
 FEW = 96
@@ -325,4 +325,4 @@ def scan(docs: DataFrame, rules: tuple[Rule, ...] = BASE_RULES + MORE_RULES, tex
                 spans = [[{"kind": k, "start": a, "stop": b} for k, a, b in found.get(i, ())] for i in range(batch.num_rows)]
                 yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(spans, kind)], [*batch.schema.names, "secrets"])
 
-    return docs.mapInArrow(run, docs.schema.add("secrets", "array<struct<kind:string,start:int,stop:int>>"))
+    return docs.mapInArrow(run, extended(docs.schema, "secrets array<struct<kind:string,start:int,stop:int>>"))
