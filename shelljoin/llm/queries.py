@@ -36,6 +36,10 @@ def op2_rank_profiles(spark, sf_dir):
     return langid.classify(docs.select("doc_id", "held_out", "text"), profiles).drop("text")
 
 
+def _of_kinds(*kinds):
+    return lambda s: s.kind.isin(*kinds)
+
+
 def op4_automaton_secrets(spark, sf_dir):
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     found = secretscan.scan(docs).drop("text")
@@ -43,8 +47,8 @@ def op4_automaton_secrets(spark, sf_dir):
     listed = lambda spans: F.array_join(F.transform(spans, lambda s: F.concat_ws(":", s.kind, s.start.cast("string"), s.stop.cast("string"))), ",")
     return found.select(
         "doc_id",
-        *[F.size(F.filter("secrets", lambda s, k=k: s.kind == k)).cast("long").alias(f"n_{k}") for k in base],
-        F.sha2(listed(F.filter("secrets", lambda s: s.kind.isin(base))), 256).alias("base_sha256"),
+        *[F.size(F.filter("secrets", _of_kinds(k))).cast("long").alias(f"n_{k}") for k in base],
+        F.sha2(listed(F.filter("secrets", _of_kinds(*base))), 256).alias("base_sha256"),
         listed(F.col("secrets")).alias("spans"),
     )
 
