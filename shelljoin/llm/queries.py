@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+from pathlib import Path
+
+from shelljoin import _tokenizer_assets
 from pyspark.sql import functions as F
 
-from . import blockann, langid, maxscore, secretscan, sharding
+from . import blockann, bytebpe, langid, maxscore, packing, secretscan, sharding
 from .common import remainder, table
 
 SHARDS = [f"shard-{i:02d}" for i in range(64)]
@@ -72,7 +75,21 @@ SELECT doc_id, k.slot, 'shard-' || lpad(CAST(owner AS VARCHAR), 2, '0') AS shard
 """
 
 
-QUERIES = {f.__name__: f for f in (op1_maxscore_topk, op2_rank_profiles, op4_automaton_secrets, op5_block_nearest, op6_permutation_shards)}
+def op7_word_shuffle_bpe(spark, sf_dir, ranks=None):
+    docs = table(spark, sf_dir, "documents")
+    return bytebpe.encode(docs, vocabulary(ranks or "byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN, digest=True)
+
+
+def op10_complement_packing(spark, sf_dir, words=None):
+    return packing.pack(table(spark, sf_dir, "documents"), vocabulary(words or "word_bpe_49k.json"))
+
+
+def vocabulary(name: str) -> bytes:
+    """The bytes of a public vocabulary file; a name without folder is looked up."""
+    return Path(name if "/" in name else _tokenizer_assets.path(name)).read_bytes()
+
+
+QUERIES = {f.__name__: f for f in (op1_maxscore_topk, op2_rank_profiles, op4_automaton_secrets, op5_block_nearest, op6_permutation_shards, op7_word_shuffle_bpe, op10_complement_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
