@@ -7,7 +7,7 @@ from pathlib import Path
 from shelljoin import _tokenizer_assets
 from pyspark.sql import functions as F
 
-from . import blockann, bytebpe, langid, maxscore, packing, secretscan, sharding
+from . import blockann, bytebpe, langid, maxscore, neardup, packing, secretscan, sharding
 from .common import remainder, table
 
 SHARDS = [f"shard-{i:02d}" for i in range(64)]
@@ -39,6 +39,10 @@ def op2_rank_profiles(spark, sf_dir):
     return langid.classify(docs.select("doc_id", "held_out", "text"), profiles).drop("text")
 
 
+def op3_tensored_minhash(spark, sf_dir):
+    return neardup.groups(table(spark, sf_dir, "documents"))
+
+
 def _of_kinds(*kinds):
     return lambda s: s.kind.isin(*kinds)
 
@@ -89,7 +93,7 @@ def vocabulary(name: str) -> bytes:
     return Path(name if "/" in name else _tokenizer_assets.path(name)).read_bytes()
 
 
-QUERIES = {f.__name__: f for f in (op1_maxscore_topk, op2_rank_profiles, op4_automaton_secrets, op5_block_nearest, op6_permutation_shards, op7_word_shuffle_bpe, op10_complement_packing)}
+QUERIES = {f.__name__: f for f in (op1_maxscore_topk, op2_rank_profiles, op3_tensored_minhash, op4_automaton_secrets, op5_block_nearest, op6_permutation_shards, op7_word_shuffle_bpe, op10_complement_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
