@@ -42,7 +42,7 @@ def materialize(df: DataFrame) -> DataFrame:
 
 def input_bytes(df: DataFrame) -> int:
     """Catalyst's size estimate of df; file sizes where df is a plain scan. No job runs."""
-    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
 
 def chunk_count(df: DataFrame, bytes_per_chunk: int = 2 << 20, least: int = 8) -> int:
