@@ -7,7 +7,7 @@ from pathlib import Path
 from shelljoin import _tokenizer_assets
 from pyspark.sql import functions as F
 
-from . import blockann, bytebpe, langid, maxscore, neardup, packing, secretscan, sharding, suffixdedup
+from . import blockann, bytebpe, katz, langid, maxscore, neardup, packing, secretscan, sharding, suffixdedup
 from .common import remainder, table
 
 SHARDS = [f"shard-{i:02d}" for i in range(64)]
@@ -84,6 +84,11 @@ def op7_word_shuffle_bpe(spark, sf_dir, ranks=None):
     return bytebpe.encode(docs, vocabulary(ranks or "byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN, digest=True)
 
 
+def op8_katz_scores(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return katz.scores(docs.withColumn("train", remainder(F.col("doc_id"), 10) != 0))
+
+
 def op9_column_suffixes(spark, sf_dir):
     return suffixdedup.spans(table(spark, sf_dir, "documents")).drop("removed")
 
@@ -97,7 +102,7 @@ def vocabulary(name: str) -> bytes:
     return Path(name if "/" in name else _tokenizer_assets.path(name)).read_bytes()
 
 
-QUERIES = {f.__name__: f for f in (op1_maxscore_topk, op2_rank_profiles, op3_tensored_minhash, op4_automaton_secrets, op5_block_nearest, op6_permutation_shards, op7_word_shuffle_bpe, op9_column_suffixes, op10_complement_packing)}
+QUERIES = {f.__name__: f for f in (op1_maxscore_topk, op2_rank_profiles, op3_tensored_minhash, op4_automaton_secrets, op5_block_nearest, op6_permutation_shards, op7_word_shuffle_bpe, op8_katz_scores, op9_column_suffixes, op10_complement_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
