@@ -90,7 +90,7 @@ def op8_katz_scores(spark, sf_dir):
 
 
 def op9_column_suffixes(spark, sf_dir):
-    return suffixdedup.spans(table(spark, sf_dir, "documents")).drop("removed")
+    return suffixdedup.spans(table(spark, sf_dir, "documents")).drop("removed", "text_sha256")
 
 
 def op10_complement_packing(spark, sf_dir, words=None):

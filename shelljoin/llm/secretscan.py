@@ -326,3 +326,35 @@ def scan(docs: DataFrame, rules: tuple[Rule, ...] = BASE_RULES + MORE_RULES, tex
                 yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(spans, kind)], [*batch.schema.names, "secrets"])
 
     return docs.mapInArrow(run, extended(docs.schema, "secrets array<struct<kind:string,start:int,stop:int>>"))
+
+
+def redacted(text: str, spans: Iterable[tuple[str, int, int]]) -> str:
+    """text with [KIND] for each span; overlapping spans give way to the first one's kind."""
+    out, done = [], 0
+    for kind, start, stop in spans:
+        if start >= done:
+            out += [text[done:start], f"[{kind.upper()}]"]
+        done = max(done, stop)
+    return "".join([*out, text[done:]])
+
+
+def redact(docs: DataFrame, rules: tuple[Rule, ...] = BASE_RULES + MORE_RULES, text_col: str = "text") -> DataFrame:
+    """docs with secrets replaced in the text; other rows and columns as they are."""
+    held, at = docs.sparkSession.sparkContext.broadcast(Scanner(rules)), docs.columns.index(text_col)
+
+    def run(batches):
+        scanner = held.value
+        for whole in batches:
+            for batch in slices(whole, at, BATCH_BYTES):
+                found = scanner.scan(*utf8_view(batch.column(at)))
+                if not found:
+                    yield batch
+                    continue
+                text = batch.column(at).to_pylist()
+                for i, spans in found.items():
+                    text[i] = redacted(text[i], spans)
+                columns = list(batch.columns)
+                columns[at] = pa.array(text, batch.column(at).type)
+                yield pa.RecordBatch.from_arrays(columns, batch.schema.names)
+
+    return docs.mapInArrow(run, docs.schema)

@@ -182,7 +182,7 @@ def _cut(buckets: int, length: int):
         busy = np.unique(text)
         for t in np.setdiff1d(np.arange(len(ids)), busy).tolist():
             part = raw[offsets[t] : offsets[t + 1]]
-            rows.append((_DONE, int(ids[t]), chunk, pickle.dumps((len(part), 0, 0, hashlib.sha256(part).hexdigest(), b""))))
+            rows.append((_DONE, int(ids[t]), chunk, pickle.dumps((len(part), 0, 0, *[hashlib.sha256(part).hexdigest()] * 2, b""))))
         if len(busy):
             size = np.diff(offsets)[busy]
             start = np.concatenate(([0], np.cumsum(size)))
@@ -297,9 +297,10 @@ def _remove(length: int):
             data = np.frombuffer(raw, np.uint8)
             for i, doc in enumerate(ids.tolist()):
                 g = gone[start[i] : start[i + 1]]
-                kept = data[start[i] : start[i + 1]][~g].tobytes()
+                text = data[start[i] : start[i + 1]]
+                kept = text[~g].tobytes()
                 edges = np.flatnonzero(np.diff(g.astype(np.int8), prepend=0, append=0)).astype("<i8")
-                rows.append((_DONE, doc, 0, pickle.dumps((len(g), int(g.sum()), len(edges) // 2, hashlib.sha256(kept).hexdigest(), edges.tobytes()))))
+                rows.append((_DONE, doc, 0, pickle.dumps((len(g), int(g.sum()), len(edges) // 2, hashlib.sha256(kept).hexdigest(), hashlib.sha256(text).hexdigest(), edges.tobytes()))))
         return _table(rows, _OUT)
 
     return run
@@ -308,16 +309,16 @@ def _remove(length: int):
 def _unpacked(batches):
     for batch in batches:
         got = [pickle.loads(x) for x in batch.column(1).to_pylist()]
-        spans = [[{"start": a, "stop": b} for a, b in np.frombuffer(x[4], "<i8").reshape(-1, 2).tolist()] for x in got]
+        spans = [[{"start": a, "stop": b} for a, b in np.frombuffer(x[5], "<i8").reshape(-1, 2).tolist()] for x in got]
         kind = pa.list_(pa.struct([("start", pa.int64()), ("stop", pa.int64())]))
         yield pa.RecordBatch.from_arrays(
-            [batch.column(0), *(pa.array([x[i] for x in got], pa.int64()) for i in range(3)), pa.array([x[3] for x in got], pa.string()), pa.array(spans, kind)],
-            ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "removed"],
+            [batch.column(0), *(pa.array([x[i] for x in got], pa.int64()) for i in range(3)), *(pa.array([x[i] for x in got], pa.string()) for i in (3, 4)), pa.array(spans, kind)],
+            ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "text_sha256", "removed"],
         )
 
 
 def spans(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans, kept_sha256, removed (array of byte ranges) of every row."""
+    """doc_id, n_bytes, n_removed, n_spans, kept_sha256, text_sha256, removed (array of byte ranges) of every row."""
     spark = docs.sparkSession
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     chunks = chunk_count(docs, CHUNK_BYTES)
@@ -333,6 +334,33 @@ def spans(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_co
     held = parts.filter(F.col("kind") == _TEXTS)
     removed = held.groupBy("chunk").cogroup(lows.groupBy("chunk")).applyInArrow(_remove(length), "kind int, key long, chunk long, blob binary")
     done = parts.filter(F.col("kind") == _DONE).select("key", "blob").union(removed.select("key", "blob"))
-    out = done.mapInArrow(_unpacked, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, removed array<struct<start:long,stop:long>>")
+    out = done.mapInArrow(_unpacked, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, text_sha256 string, removed array<struct<start:long,stop:long>>")
     no_id = rows.filter("doc_id IS NULL").select("doc_id", F.encode(F.coalesce("text", F.lit("")), "UTF-8").alias("b"))
-    return out.union(no_id.select("doc_id", F.length("b").cast("long"), F.lit(0).cast("long"), F.lit(0).cast("long"), F.sha2("b", 256), F.array().cast("array<struct<start:long,stop:long>>")))
+    return out.union(no_id.select("doc_id", F.length("b").cast("long"), F.lit(0).cast("long"), F.lit(0).cast("long"), F.sha2("b", 256), F.sha2("b", 256), F.array().cast("array<struct<start:long,stop:long>>")))
+
+
+def clean(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """docs without the bytes that an earlier document has; other rows and columns as they are.
+
+    What is left of a character that a removal splits goes with it."""
+    gone = spans(docs, length, id_col, text_col).filter("n_removed > 0").select(F.col("doc_id").alias("_id"), F.col("text_sha256").alias("_sha"), F.col("removed").alias("_removed")).dropDuplicates(["_id", "_sha"])
+    hashed = docs.withColumn("_sha2", F.sha2(F.col(text_col).cast("binary"), 256))
+    joined = hashed.join(gone, (F.col(id_col).cast("long") == F.col("_id")) & (F.col("_sha2") == F.col("_sha")), "left").select(*docs.columns, "_removed")
+    at = docs.columns.index(text_col)
+
+    def cut(batches):
+        for batch in batches:
+            text, ranges = batch.column(at).to_pylist(), batch.column(len(batch.columns) - 1).to_pylist()
+            for i, spans_ in enumerate(ranges):
+                if spans_:
+                    raw, done, kept = text[i].encode(), 0, []
+                    for s in spans_:
+                        kept.append(raw[done : s["start"]])
+                        done = s["stop"]
+                    text[i] = b"".join([*kept, raw[done:]]).decode(errors="ignore")
+            columns = list(batch.columns)[:-1]
+            columns[at] = pa.array(text, batch.column(at).type)
+            yield pa.RecordBatch.from_arrays(columns, docs_names)
+
+    docs_names = docs.columns
+    return joined.mapInArrow(cut, docs.schema)
