@@ -26,12 +26,14 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialize, texts
+from .common import materialize, slices, texts
+from .wordbpe import MatrixBpe
 
 CAPACITY = 4096
 END_ID = 1
 #: Distinct words whose ids a worker remembers; beyond, it starts anew.
-REMEMBERED = 400_000
+REMEMBERED = 700_000
+PART_BYTES = 4 << 20
 
 
 class WordIds(dict):
@@ -40,25 +42,24 @@ class WordIds(dict):
     A blank or line feed ends every token of this vocabulary, so a text's ids are those of
     the stretches between them, in order."""
 
-    def __init__(self, tokenizer):
+    def __init__(self, vocabulary: bytes):
         super().__init__()
-        self.tokenizer, self.fresh, self.ids = tokenizer, [], []
+        self.bpe, self.fresh, self.ids = MatrixBpe(vocabulary), [], []
 
     def __missing__(self, word: str) -> int:
         self[word] = n = len(self)
         self.fresh.append(word)
         return n
 
-    def encode(self, text: str) -> np.ndarray:
+    def encode(self, texts: list[str]) -> list[bytes]:
+        """Little-endian 32-bit ids of each text."""
         if len(self) > REMEMBERED:
             self.clear()
             self.ids = []
-        words = text.replace("\n", " ").split(" ")
-        at = [self[w] for w in words]
-        if self.fresh:
-            self.ids += [np.array(e.ids, "<u4").tobytes() for e in self.tokenizer.encode_batch(self.fresh, add_special_tokens=False)]
-            self.fresh = []
-        return np.frombuffer(b"".join(map(self.ids.__getitem__, at)), "<u4")
+        at = [list(map(self.__getitem__, t.replace("\n", " ").split(" "))) for t in texts]
+        self.ids += self.bpe.encode(self.fresh, REMEMBERED)
+        self.fresh = []
+        return [b"".join(map(self.ids.__getitem__, x)) for x in at]
 
 
 def pieces(docs: DataFrame, vocabulary: bytes, capacity: int = CAPACITY, end_id: int = END_ID, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -67,19 +68,17 @@ def pieces(docs: DataFrame, vocabulary: bytes, capacity: int = CAPACITY, end_id:
 
     def cut(batches):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
-
-        tokenizer = Tokenizer.from_str(held.value.decode())
-        tokenizer.encode_special_tokens = True
-        words, seen, task = WordIds(tokenizer), np.zeros(capacity + 1, np.int64), TaskContext.get().partitionId()
-        for batch in batches:
+        words, seen, task = WordIds(held.value), np.zeros(capacity + 1, np.int64), TaskContext.get().partitionId()
+        end = np.array([end_id], "<u4").tobytes()
+        for batch in (part for whole in batches for part in slices(whole, 1, PART_BYTES)):
             out = []
-            for doc, text in zip(batch.column(0).to_pylist(), texts(batch.column(1)), strict=True):
-                ids = np.append(words.encode(text), np.uint32(end_id)).astype("<u4")
-                for n, a in enumerate(range(0, len(ids), capacity)):
-                    part = ids[a : a + capacity]
-                    out.append((doc, n, a, len(part), zlib.crc32(part.tobytes()), task, int(seen[len(part)])))
-                    seen[len(part)] += 1
+            for doc, ids in zip(batch.column(0).to_pylist(), words.encode(texts(batch.column(1))), strict=True):
+                ids += end
+                for n, a in enumerate(range(0, len(ids), 4 * capacity)):
+                    part = ids[a : a + 4 * capacity]
+                    length = len(part) // 4
+                    out.append((doc, n, a // 4, length, zlib.crc32(part), task, int(seen[length])))
+                    seen[length] += 1
             columns = list(zip(*out, strict=True)) or [()] * 7
             kinds = (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int64())
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], ["doc_id", "piece", "start", "length", "ids_crc32", "task", "nth"])
