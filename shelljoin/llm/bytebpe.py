@@ -2,14 +2,15 @@
 
 Texts are cut into words where the pre-tokens surely part: before a blank between
 two characters that are not white space. A chunk is some megabytes of a task's
-texts. Its distinct words go out as (chunk, word) and meet by word, where each
-distinct word is encoded and decoded once; the ids return to their chunk and join
-the texts' word numbers, which stand in order of position. A word's rows are at
-most one a chunk, so no word is hot. Texts themselves are not shuffled.
+texts. Its distinct words go out in messages by bucket of a hash and meet there, where
+each distinct word is encoded once; the ids return to their chunk and join the
+texts' word numbers, which stand in order of position. A word is sent once a chunk at
+most, so no word is hot. Texts themselves are not shuffled.
 
-The two sides cut chunks alike, in separate passes. Should an input give its rows
-in another order the second time (a lost executor before a non-deterministic plan),
-words that a chunk lacks are encoded on the spot: results never depend on it.
+The two sides cut chunks alike, in separate passes, and a chunk's name is a hash of
+its dictionary. Should an input give its rows in another order the second time (a lost
+executor before a non-deterministic plan), a chunk finds no answers and encodes its
+words on the spot: results never depend on it.
 
 Decoding joins ids with the table of token bytes, of fixed size.
 
@@ -21,22 +22,21 @@ from __future__ import annotations
 import base64
 import hashlib
 import pickle
+import zlib
 from collections.abc import Iterator
+from itertools import pairwise
 
 import numpy as np
 import pyarrow as pa
-from pyspark import TaskContext
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices, texts
+from .common import chunk_count, slices, texts, utf8_view
 
-CHUNK_BYTES = 8 << 20
-#: Words whose ids a task remembers, and words in a message back to a chunk.
+CHUNK_BYTES = 32 << 20
+#: Words whose ids a task remembers.
 REMEMBERED = 300_000
-MESSAGE = 100_000
-#: Tasks may hold up to so many chunks.
-CHUNKS_PER_TASK = 1 << 32
 
 
 class Bpe:
@@ -84,39 +84,83 @@ def _merged(words: list[str], odd: set[str]) -> list[str]:
     return [" ".join(x) for x in out]
 
 
-def _chunks(batches: Iterator[pa.RecordBatch], at: int) -> Iterator[tuple[int, pa.RecordBatch]]:
-    number = TaskContext.get().partitionId() * CHUNKS_PER_TASK
-    for batch in batches:
-        for part in slices(batch, at, CHUNK_BYTES):
-            yield number, part
-            number += 1
-
-
-def _distinct(batches):
-    for number, part in _chunks(batches, 1):
-        rest, first = split_words(texts(part.column(1)))
-        words = set()
-        for x in rest:
-            words.update(x)
-        words = sorted({" " + w for w in words}.union(x for x in first if x))
-        for i in range(0, len(words), MESSAGE):
-            some = words[i : i + MESSAGE]
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(some), number)), pa.array(some, pa.string())], ["chunk", "word"])
-
+def _chunks(batches: Iterator[pa.RecordBatch], at: int) -> Iterator[pa.RecordBatch]:
+    """A task's rows, gathered up to CHUNK_BYTES of text."""
+    held, size = [], 0
 
-def _numbered(batches):
-    for number, part in _chunks(batches, 1):
-        rest, first = split_words(texts(part.column(1)))
-        index: dict[str, int] = {}
-        put = index.setdefault
-        coded = [np.array([put(w, len(index)) for w in words], np.uint32) for words in rest]
-        ids = part.column(0).to_numpy(zero_copy_only=False)
-        blob = pickle.dumps((ids, first, list(index), [len(x) for x in coded], _narrow(np.concatenate(coded))))
-        yield pa.RecordBatch.from_arrays([pa.array([number], pa.int64()), pa.array([blob], pa.binary())], ["chunk", "blob"])
+    def gathered() -> pa.RecordBatch:
+        return pa.Table.from_batches(held).combine_chunks().to_batches()[0]
 
-
-def _narrow(x: np.ndarray) -> np.ndarray:
-    return x.astype(np.uint16) if x.max(initial=0) < 1 << 16 else x
+    for batch in batches:
+        for part in slices(batch, at, CHUNK_BYTES):
+            n = len(utf8_view(part.column(at))[0])
+            if held and size + n > CHUNK_BYTES:
+                yield gathered()
+                held, size = [], 0
+            held.append(part)
+            size += n
+    if held:
+        yield gathered()
+
+
+def _dictionary(distinct: set[str], buckets: int) -> tuple[int, list[tuple[int, list[str]]]]:
+    """A chunk's distinct words, by bucket and in order, and a number that names just this dictionary."""
+    dealt: dict[int, list[str]] = {}
+    for w in distinct:
+        dealt.setdefault(zlib.crc32(w.encode()) % buckets, []).append(w)
+    name = hashlib.blake2b(digest_size=8)
+    parts = []
+    for b in sorted(dealt):
+        words = sorted(dealt[b])
+        name.update(pickle.dumps(words))
+        parts.append((b, words))
+    return int.from_bytes(name.digest(), "little", signed=True), parts
+
+
+def _chunk_words(part: pa.RecordBatch) -> tuple[list[list[str]], list[str], set[str]]:
+    rest, first = split_words(texts(part.column(1)))
+    words = set()
+    for x in rest:
+        words.update(x)
+    return rest, first, words
+
+
+def _asking(buckets: int):
+    def ask(batches):
+        for part in _chunks(batches, 1):
+            name, parts = _dictionary(_chunk_words(part)[2], buckets)
+            blobs = [_pack(words) for _, words in parts]
+            yield pa.RecordBatch.from_arrays([pa.array([name] * len(parts), pa.int64()), pa.array([b for b, _ in parts], pa.int64()), pa.array(blobs, pa.binary())], ["chunk", "bucket", "blob"])
+
+    return ask
+
+
+def _numbering(buckets: int):
+    def number(batches):
+        for part in _chunks(batches, 1):
+            rest, first, distinct = _chunk_words(part)
+            name, parts = _dictionary(distinct, buckets)
+            words = [w for _, x in parts for w in x]
+            place = dict(zip(words, range(len(words)), strict=True))
+            coded = np.fromiter((place[w] for x in rest for w in x), np.uint32)
+            # Frequent words get small numbers, which leaves the upper bytes almost empty.
+            often = np.argsort(-np.bincount(coded, minlength=len(words)), kind="stable").astype(np.uint32)
+            rank = np.empty_like(often)
+            rank[often] = np.arange(len(often))
+            planes = rank[coded].astype("<u4").view(np.uint8).reshape(-1, 4).T.tobytes()
+            ids = part.column(0).to_numpy(zero_copy_only=False)
+            blob = _pack((ids, first, [(b, x) for b, x in parts], often, [len(x) for x in rest], planes))
+            yield pa.RecordBatch.from_arrays([pa.array([name], pa.int64()), pa.array([blob], pa.binary())], ["chunk", "blob"])
+
+    return number
+
+
+def _pack(x) -> bytes:
+    return zstandard.ZstdCompressor(level=3).compress(pickle.dumps(x))
+
+
+def _unpack(blob: bytes):
+    return pickle.loads(zstandard.ZstdDecompressor().decompress(blob))
 
 
 def encode(docs: DataFrame, ranks: bytes, pattern: str, id_col: str = "doc_id", text_col: str = "text", digest: bool = False) -> DataFrame:
@@ -126,44 +170,42 @@ def encode(docs: DataFrame, ranks: bytes, pattern: str, id_col: str = "doc_id",
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
 
     def encode_words(batches):
-        bpe, known, back, n = Bpe(*held.value), {}, {}, 0
+        bpe, known = Bpe(*held.value), {}
         for batch in batches:
-            for chunk, word in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                got = known.get(word)
-                if got is None:
-                    if len(known) >= REMEMBERED:
-                        known.clear()
-                    got = known[word] = bpe.encode(word)
-                back.setdefault(chunk, []).append((word, got))
-                n += 1
-            if n > MESSAGE:
-                yield _answers(back)
-                back, n = {}, 0
-        if back:
-            yield _answers(back)
+            chunks, places, blobs = (batch.column(batch.schema.get_field_index(x)).to_pylist() for x in ("chunk", "bucket", "blob"))
+            out = []
+            for blob in blobs:
+                ids = []
+                for word in _unpack(blob):
+                    got = known.get(word)
+                    if got is None:
+                        if len(known) >= REMEMBERED:
+                            known.clear()
+                        got = known[word] = bpe.encode(" " + word)
+                    ids.append(got)
+                out.append(_pack(([len(x) // 4 for x in ids], _slim(b"".join(ids)))))
+            yield pa.RecordBatch.from_arrays([pa.array(chunks, pa.int64()), pa.array(places, pa.int64()), pa.array(out, pa.binary())], ["chunk", "bucket", "blob"])
 
     def assemble(numbered: pa.Table, answers: pa.Table) -> pa.Table:
-        bpe, ids_of = Bpe(*held.value), {}
-        for blob in answers.column("blob"):
-            words, ids = pickle.loads(blob.as_py())
-            ids_of.update(zip(words, ids, strict=True))
-
-        def look(word: str) -> bytes:
-            got = ids_of.get(word)
-            if got is None:
-                got = ids_of[word] = bpe.encode(word)
-            return got
-
-        out = []
+        bpe, out = Bpe(*held.value), []
+        told = dict(zip(answers.column("bucket").to_pylist(), answers.column("blob").to_pylist(), strict=True))
         for blob in numbered.column("blob"):
-            docs_, first, words, lengths, coded = pickle.loads(blob.as_py())
-            ids = [look(" " + w) for w in words]
+            docs_, first, parts, often, lengths, planes = _unpack(blob.as_py())
+            ids = []
+            for bucket, words in parts:
+                if bucket in told:
+                    count, flat = _unpack(told[bucket])
+                    flat, edge = flat.astype("<u4").tobytes(), np.concatenate(([0], np.cumsum(count) * 4)).tolist()
+                    ids += [flat[a:b] for a, b in pairwise(edge)]
+                else:
+                    ids += [bpe.encode(" " + w) for w in words]
             plain = [bpe.decode(x) for x in ids] if digest else []
+            coded = often[np.ascontiguousarray(np.frombuffer(planes, np.uint8).reshape(4, -1).T).view("<u4").reshape(-1)]
             at = 0
             for doc, head, n in zip(docs_.tolist(), first, lengths, strict=True):
                 part = coded[at : at + n].tolist()
                 at += n
-                start = look(head) if head else b""
+                start = bpe.encode(head)
                 whole = start + b"".join(map(ids.__getitem__, part))
                 if digest:
                     text = bpe.decode(start) + b"".join(map(plain.__getitem__, part))
@@ -178,14 +220,16 @@ def encode(docs: DataFrame, ranks: bytes, pattern: str, id_col: str = "doc_id",
         schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
     else:
         kinds, schema = {"doc_id": pa.int64(), "ids": pa.list_(pa.int32())}, "doc_id long, ids array<int>"
-    answers = rows.mapInArrow(_distinct, "chunk long, word string").repartition("word").mapInArrow(encode_words, "chunk long, blob binary")
-    numbered = rows.mapInArrow(_numbered, "chunk long, blob binary")
+    buckets = 4 * chunk_count(docs, 4 << 20)
+    asked = rows.mapInArrow(_asking(buckets), "chunk long, bucket long, blob binary")
+    answers = asked.repartition("bucket").mapInArrow(encode_words, "chunk long, bucket long, blob binary")
+    numbered = rows.mapInArrow(_numbering(buckets), "chunk long, blob binary")
     return numbered.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(assemble, schema)
 
 
-def _answers(back: dict[int, list[tuple[str, bytes]]]) -> pa.RecordBatch:
-    blobs = [pickle.dumps(tuple(zip(*pairs, strict=True))) for pairs in back.values()]
-    return pa.RecordBatch.from_arrays([pa.array(list(back), pa.int64()), pa.array(blobs, pa.binary())], ["chunk", "blob"])
+def _slim(ids: bytes) -> np.ndarray:
+    x = np.frombuffer(ids, "<u4")
+    return x.astype("<u2") if x.max(initial=0) < 1 << 16 else x
 
 
 def decode(encoded: DataFrame, ranks: bytes, ids_col: str = "ids") -> DataFrame:
