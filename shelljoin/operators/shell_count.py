@@ -5,8 +5,6 @@ arrays, or cumulative."""
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -118,8 +116,9 @@ def to_array(wide: DataFrame, shells: ShellSpec) -> DataFrame:
 
 def to_cumulative(wide: DataFrame, shells: ShellSpec) -> DataFrame:
     """Counts within each radius instead of between two."""
-    sums = [reduce(lambda a, b: a + b, [F.col(c) for c in shells.names[: k + 1]]).alias(n) for k, n in enumerate(shells.names)]
-    return wide.select("halo_id", *sums)
+    counts = to_array(wide, shells)
+    sums = [F.aggregate(F.slice("counts", 1, k + 1), F.lit(0).cast("long"), lambda a, b: a + b).alias(n) for k, n in enumerate(shells.names)]
+    return counts.select("halo_id", *sums)
 
 
 def rollup_counts(long: DataFrame, dims: DataFrame, names: list[str], cube: bool = False) -> DataFrame:
