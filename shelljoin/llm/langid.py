@@ -39,10 +39,9 @@ def _letters() -> np.ndarray:
 
 
 def codes(text: str) -> np.ndarray:
-    """Letters as code points, each other run as one space, a space at either end."""
+    """Letters of the lower-cased text as code points, anything else as a space."""
     c = np.frombuffer(text.lower().encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.int64)
-    c = np.concatenate(([32], np.where(_letters()[c], c, 32), [32]))
-    return c[np.concatenate(([True], (c[1:] != 32) | (c[:-1] != 32)))]
+    return np.where(_letters()[c], c, 32)
 
 
 def _keys(c: np.ndarray) -> np.ndarray:
@@ -64,24 +63,18 @@ def _counted(keys: np.ndarray, n: np.ndarray | None = None) -> tuple[np.ndarray,
 
 def ngrams(text: str) -> tuple[np.ndarray, np.ndarray]:
     """Distinct n-gram keys of a text and their counts; none without a letter."""
-    if len(text) <= SEGMENT:
-        c = codes(text)
-        return _counted(_keys(c)) if len(c) > 1 else (np.zeros(0, np.int64),) * 2
-    whole = codes(text[:SEGMENT])[:-1]
-    parts, tail = [_counted(_keys(whole))], whole[-2:]
-    for i in range(SEGMENT, len(text), SEGMENT):
-        c = codes(text[i : i + SEGMENT])
-        c = c[1:] if i + SEGMENT >= len(text) else c[1:-1]
-        if len(tail) and tail[-1] == 32 and len(c) and c[0] == 32:
-            c = c[1:]
-        joined = np.concatenate((tail, c))
-        a, b = _counted(_keys(joined)), _counted(_keys(tail))
-        n = a[1].copy()
-        n[np.searchsorted(a[0], b[0])] -= b[1]
-        parts.append((a[0][n > 0], n[n > 0]))
-        parts = [_counted(np.concatenate([k for k, _ in parts]), np.concatenate([n for _, n in parts]))]
-        tail = joined[-2:]
-    return parts[0] if (parts[0][0] != (32 << 21 | 32)).any() else (np.zeros(0, np.int64),) * 2
+    tail, total = np.array([32]), None
+    for i in range(0, max(len(text), 1), SEGMENT):
+        c = np.concatenate((tail, codes(text[i : i + SEGMENT]), [32] if i + SEGMENT >= len(text) else ())).astype(np.int64)
+        c = c[np.concatenate(([True], (c[1:] != 32) | (c[:-1] != 32)))]  # runs of spaces as one
+        keys, n = _counted(_keys(c))
+        if i:  # less what the segment before has counted
+            before, k = _counted(_keys(tail))
+            n[np.searchsorted(keys, before)] -= k
+            keys, n = keys[n > 0], n[n > 0]
+        total = (keys, n) if total is None else _counted(np.concatenate((total[0], keys)), np.concatenate((total[1], n)))
+        tail = c[-2:]
+    return total
 
 
 def _count_languages(batches):
