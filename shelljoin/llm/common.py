@@ -40,14 +40,24 @@ def materialize(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: Estimated bytes from which an estimate is checked.
+UNLIKELY = 1 << 44
+
+
 def input_bytes(df: DataFrame) -> int:
     """Catalyst's size estimate of df; file sizes where df is a plain scan. No job runs."""
     return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
 
 def chunk_count(df: DataFrame, bytes_per_chunk: int = 2 << 20, least: int = 8) -> int:
-    """How many chunks to deal the rows of df into, from its stored size; grows with the input."""
-    return int(min(max(least, input_bytes(df) // bytes_per_chunk), 1 << 20))
+    """How many chunks to deal the rows of df into, from its stored size; grows with the input.
+
+    An estimate beyond UNLIKELY comes from joins or from rows without files; then texts are measured."""
+    size = input_bytes(df)
+    if size >= UNLIKELY:
+        text = [F.coalesce(F.octet_length(f.name), F.lit(0)).cast("long") for f in df.schema if f.dataType.simpleString() == "string"]
+        size = (df.agg(F.sum(sum(text, F.lit(0).cast("long")))).first()[0] or 0) // 2
+    return int(min(max(least, size // bytes_per_chunk), 1 << 20))
 
 
 def utf8_view(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:

@@ -19,7 +19,7 @@ to that, and lose nothing:
 
 Every window learns the smallest document that has it and the chunks remove what
 an earlier document has. Chunks are made by a hash of the id, so any rerun makes the
-same; texts are shuffled once, those with shared keys once more.
+same; texts are shuffled once.
 
 Defined results: null text is empty; matches never cross documents; documents of
 one id don't cut each other; a null id neither cuts nor is cut. Repeated rows are
@@ -37,7 +37,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import chunk_count, scratch_path, utf8_view
+from .common import chunk_count, utf8_view
 from .words import mixed
 
 LENGTH = 50
@@ -140,57 +140,67 @@ def _answer(group: pa.Table) -> pa.Table:
     return _table(rows, {"chunk": pa.int64(), "bucket": pa.int64(), "blob": pa.binary()})
 
 
-_OUT = {"kind": pa.int32(), "key": pa.int64(), "chunk": pa.int64(), "blob": pa.binary()}
-_DONE, _STRINGS, _TEXTS = 0, 1, 2
+_ROWS = {"chunk": pa.int64(), "bucket": pa.int64(), "blob": pa.binary()}
+_DDL = "chunk long, bucket long, blob binary"
 
 
-def _cut(buckets: int, length: int):
-    def run(docs: pa.Table, answers: pa.Table) -> pa.Table:
-        if not docs.num_rows:
-            return _table([], _OUT)
-        chunk, (ids, data, offsets) = docs.column("chunk")[0].as_py(), _frame(docs)
-        runs = Runs(data, offsets, length)
+class Strings:
+    """A chunk's runs of windows with shared keys: which strings, and where."""
+
+    def __init__(self, docs: pa.Table, answers: dict[int, bytes], buckets: int, length: int):
+        # Rows come in any order; both visits must number strings alike.
+        self.ids, self.data, self.offsets = _frame(docs.sort_by([("doc_id", "ascending"), ("text", "ascending")]))
+        runs = Runs(self.data, self.offsets, length)
         bucket, _, _, at = runs.distinct(buckets)
         shared, hot = np.zeros(len(bucket), bool), np.zeros(len(bucket), bool)
-        for b, blob in zip(answers.column("bucket").to_pylist(), answers.column("blob").to_pylist(), strict=True):
+        for b, blob in answers.items():
             i, j = np.searchsorted(bucket, [b, b + 1])
             half = len(blob) // 2
             shared[i:j] = np.unpackbits(np.frombuffer(blob[:half], np.uint8), count=j - i)
             hot[i:j] = np.unpackbits(np.frombuffer(blob[half:], np.uint8), count=j - i)
-        raw, rows = data.tobytes(), []
+        raw = self.data.tobytes()
         number: dict[bytes, int] = {}
-        least, where, found = [], [], []
+        where, place, string = [], [], []
         keep = np.flatnonzero(shared[at])
         step = np.where(hot[at[keep]], 1, RUN)
-        for a, e, t, b, by in zip(runs.begin[keep].tolist(), runs.end[keep].tolist(), runs.text[keep].tolist(), bucket[at[keep]].tolist(), step.tolist(), strict=True):
+        for a, e, b, by in zip(runs.begin[keep].tolist(), runs.end[keep].tolist(), bucket[at[keep]].tolist(), step.tolist(), strict=True):
             for w in range(a, e, by):
-                string = raw[w : min(w + by, e) + length - 1]
-                s = number.setdefault(string, len(number))
-                if s == len(least):
-                    least.append(ids[t])
-                    where.append(zlib.crc32(string) % buckets if by == 1 else b)
-                elif ids[t] < least[s]:
-                    least[s] = ids[t]
-                found.append((t, w, s))
-        strings, where = list(number), np.array(where, np.int64)
-        order = np.argsort(where, kind="stable")
-        edge = np.flatnonzero(np.concatenate((np.diff(where[order], prepend=-1) != 0, [True]))) if len(where) else np.zeros(1, int)
+                text = raw[w : min(w + by, e) + length - 1]
+                s = number.setdefault(text, len(number))
+                if s == len(where):
+                    where.append(zlib.crc32(text) % buckets if by == 1 else b)
+                place.append(w)
+                string.append(s)
+        self.strings, self.where = list(number), np.array(where, np.int64)
+        self.place, self.string = np.array(place, np.int64), np.array(string, np.int64)
+        self.text = np.searchsorted(self.offsets, self.place, side="right") - 1
+        self.least = np.full(len(self.strings), np.iinfo(np.int64).max)
+        np.minimum.at(self.least, self.string, self.ids[self.text])
+
+
+def _pack(x) -> bytes:
+    return zstandard.ZstdCompressor(level=3).compress(pickle.dumps(x))
+
+
+def _unpack(blob: bytes):
+    return pickle.loads(zstandard.ZstdDecompressor().decompress(blob))
+
+
+def _cut(buckets: int, length: int):
+    """The strings of a chunk, by bucket, with the smallest document of each."""
+
+    def run(docs: pa.Table, answers: pa.Table) -> pa.Table:
+        if not docs.num_rows:
+            return _table([], _ROWS)
+        chunk = docs.column("chunk")[0].as_py()
+        have = Strings(docs, dict(zip(answers.column("bucket").to_pylist(), answers.column("blob").to_pylist(), strict=True)), buckets, length)
+        order = np.argsort(have.where, kind="stable")
+        edge = np.flatnonzero(np.concatenate((np.diff(have.where[order], prepend=-1) != 0, [True]))) if len(order) else np.zeros(1, int)
+        rows = []
         for i, j in zip(edge[:-1], edge[1:], strict=True):
-            some = order[i:j].tolist()
-            rows.append((_STRINGS, int(where[some[0]]), chunk, pickle.dumps((some, [int(least[s]) for s in some], [strings[s] for s in some]))))
-        text, place, string = np.array(found, np.int64).reshape(-1, 3).T
-        busy = np.unique(text)
-        for t in np.setdiff1d(np.arange(len(ids)), busy).tolist():
-            part = raw[offsets[t] : offsets[t + 1]]
-            rows.append((_DONE, int(ids[t]), chunk, pickle.dumps((len(part), 0, 0, *[hashlib.sha256(part).hexdigest()] * 2, b""))))
-        if len(busy):
-            size = np.diff(offsets)[busy]
-            start = np.concatenate(([0], np.cumsum(size)))
-            held = b"".join(raw[offsets[t] : offsets[t + 1]] for t in busy.tolist())
-            nth = np.searchsorted(busy, text)
-            blob = pickle.dumps((ids[busy], start, held, nth.astype(np.int32), (place - offsets[text] + start[nth]).astype(np.int32), string.astype(np.int32), np.array([len(s) for s in strings]) - length + 1, np.array(least, np.int64)))
-            rows.append((_TEXTS, chunk, chunk, zstandard.ZstdCompressor(level=3).compress(blob)))
-        return _table(rows, _OUT)
+            some = order[i:j]
+            rows.append((chunk, int(have.where[some[0]]), _pack((some.astype(np.int32), have.least[some], [have.strings[s] for s in some.tolist()]))))
+        return _table(rows, _ROWS)
 
     return run
 
@@ -247,8 +257,11 @@ def _inserted(mask: np.ndarray, old: np.ndarray, new) -> np.ndarray:
 
 
 def _sort(length: int):
+    """For each chunk's strings of a bucket, where some window has a smaller document elsewhere: the windows' smallest."""
+
     def run(group: pa.Table) -> pa.Table:
-        messages = [(c, *pickle.loads(b)) for c, b in zip(group.column("chunk").to_pylist(), group.column("blob").to_pylist(), strict=True)]
+        bucket = group.column("bucket")[0].as_py()
+        messages = [(c, *_unpack(b)) for c, b in zip(group.column("chunk").to_pylist(), group.column("blob").to_pylist(), strict=True)]
         number: dict[bytes, int] = {}
         for _, _, _, strings in messages:
             for s in strings:
@@ -266,42 +279,47 @@ def _sort(length: int):
         lowest = np.minimum.reduceat(of_window, begin[:-1])
         rows = []
         for chunk, at, low, strings in messages:
-            told = [(i, number[s]) for i, l, s in zip(at, low, strings, strict=True) if lowest[number[s]] < l]
+            told = [(i, number[s]) for i, l, s in zip(at.tolist(), low.tolist(), strings, strict=True) if lowest[number[s]] < l]
             if told:
-                rows.append((chunk, pickle.dumps((np.array([i for i, _ in told]), np.concatenate([of_window[begin[g] : begin[g + 1]] for _, g in told])))))
-        return _table(rows, {"chunk": pa.int64(), "blob": pa.binary()})
+                rows.append((chunk, bucket, _pack((np.array([i for i, _ in told], np.int32), np.concatenate([of_window[begin[g] : begin[g + 1]] for _, g in told])))))
+        return _table(rows, _ROWS)
 
     return run
 
 
-def _remove(length: int):
-    def run(texts: pa.Table, answers: pa.Table) -> pa.Table:
-        rows = []
-        for packed in texts.column("blob"):
-            ids, start, raw, text, place, string, windows, least = pickle.loads(zstandard.ZstdDecompressor().decompress(packed.as_py()))
-            begin = np.concatenate(([0], np.cumsum(windows)))
-            of_window = np.repeat(least, windows)
-            for blob in answers.column("blob"):
-                at, low = pickle.loads(blob.as_py())
+_FINAL = {"doc_id": pa.int64(), "blob": pa.binary()}
+
+
+def _remove(buckets: int, length: int):
+    def run(docs: pa.Table, answers: pa.Table) -> pa.Table:
+        if not docs.num_rows:
+            return _table([], _FINAL)
+        answers = list(zip(answers.column("kind").to_pylist(), answers.column("bucket").to_pylist(), answers.column("blob").to_pylist(), strict=True))
+        have = Strings(docs, {b: blob for kind, b, blob in answers if kind == 0}, buckets, length)
+        windows = np.array([len(s) for s in have.strings], np.int64) - length + 1
+        begin = np.concatenate(([0], np.cumsum(windows)))
+        of_window = np.repeat(have.least, windows)
+        for kind, _, blob in answers:
+            if kind == 1:
+                at, low = _unpack(blob)
                 n = windows[at]
                 where = np.repeat(begin[at] - (np.cumsum(n) - n), n) + np.arange(len(low))
                 of_window[where] = np.minimum(of_window[where], low)
-            n = windows[string]
-            step = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-            earlier = of_window[np.repeat(begin[string], n) + step] < np.repeat(ids[text], n)
-            hit = (np.repeat(place.astype(np.int64), n) + step)[earlier]
-            cover = np.zeros(len(raw) + 1, np.int64)
-            np.add.at(cover, hit, 1)
-            np.add.at(cover, hit + length, -1)
-            gone = np.cumsum(cover)[:-1] > 0
-            data = np.frombuffer(raw, np.uint8)
-            for i, doc in enumerate(ids.tolist()):
-                g = gone[start[i] : start[i + 1]]
-                text = data[start[i] : start[i + 1]]
-                kept = text[~g].tobytes()
-                edges = np.flatnonzero(np.diff(g.astype(np.int8), prepend=0, append=0)).astype("<i8")
-                rows.append((_DONE, doc, 0, pickle.dumps((len(g), int(g.sum()), len(edges) // 2, hashlib.sha256(kept).hexdigest(), hashlib.sha256(text).hexdigest(), edges.tobytes()))))
-        return _table(rows, _OUT)
+        n = windows[have.string]
+        step = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+        earlier = of_window[np.repeat(begin[have.string], n) + step] < np.repeat(have.ids[have.text], n)
+        hit = (np.repeat(have.place, n) + step)[earlier]
+        cover = np.zeros(len(have.data) + 1, np.int32)
+        np.add.at(cover, hit, 1)
+        np.add.at(cover, hit + length, -1)
+        gone, rows = np.cumsum(cover)[:-1] > 0, []
+        for doc, a, b in zip(have.ids.tolist(), have.offsets[:-1].tolist(), have.offsets[1:].tolist(), strict=True):
+            g, text = gone[a:b], have.data[a:b]
+            edges = np.flatnonzero(np.diff(g.astype(np.int8), prepend=0, append=0)).astype("<i8")
+            whole = hashlib.sha256(text.tobytes()).hexdigest()
+            kept = hashlib.sha256(text[~g].tobytes()).hexdigest() if len(edges) else whole
+            rows.append((doc, pickle.dumps((len(g), int(g.sum()), len(edges) // 2, kept, whole, edges.tobytes()))))
+        return _table(rows, _FINAL)
 
     return run
 
@@ -326,14 +344,11 @@ def spans(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_co
     dealt = rows.filter("doc_id IS NOT NULL").withColumn("chunk", F.pmod(F.xxhash64("doc_id"), chunks)).repartition(tasks, "chunk")
     asked = dealt.groupBy("chunk").applyInArrow(_ask(chunks, length), "chunk long, bucket long, blob binary")
     told = asked.groupBy("bucket").applyInArrow(_answer, "chunk long, bucket long, blob binary")
-    cut = dealt.groupBy("chunk").cogroup(told.groupBy("chunk")).applyInArrow(_cut(chunks, length), "kind int, key long, chunk long, blob binary")
-    path = scratch_path(spark)
-    cut.write.partitionBy("kind").option("compression", "zstd").parquet(path)
-    parts = spark.read.schema("key long, chunk long, blob binary, kind int").parquet(path)
-    lows = parts.filter(F.col("kind") == _STRINGS).groupBy("key").applyInArrow(_sort(length), "chunk long, blob binary")
-    held = parts.filter(F.col("kind") == _TEXTS)
-    removed = held.groupBy("chunk").cogroup(lows.groupBy("chunk")).applyInArrow(_remove(length), "kind int, key long, chunk long, blob binary")
-    done = parts.filter(F.col("kind") == _DONE).select("key", "blob").union(removed.select("key", "blob"))
+    strings = dealt.groupBy("chunk").cogroup(told.groupBy("chunk")).applyInArrow(_cut(chunks, length), _DDL)
+    lows = strings.groupBy("bucket").applyInArrow(_sort(length), _DDL)
+    answers = told.withColumn("kind", F.lit(0)).union(lows.withColumn("kind", F.lit(1)))
+    # One query, so that the shuffle of the texts serves all three visits to the chunks.
+    done = dealt.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(_remove(chunks, length), "doc_id long, blob binary")
     out = done.mapInArrow(_unpacked, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, text_sha256 string, removed array<struct<start:long,stop:long>>")
     no_id = rows.filter("doc_id IS NULL").select("doc_id", F.encode(F.coalesce("text", F.lit("")), "UTF-8").alias("b"))
     return out.union(no_id.select("doc_id", F.length("b").cast("long"), F.lit(0).cast("long"), F.lit(0).cast("long"), F.sha2("b", 256), F.sha2("b", 256), F.array().cast("array<struct<start:long,stop:long>>")))
