@@ -13,9 +13,10 @@ to that, and lose nothing:
    can't matter; each chunk sends its distinct keys (4 bytes each), and gets back a
    bit for each.
 2. Runs of windows with one shared key become strings, each distinct one of a chunk
-   once, and meet by key. The sorter works on one bucket of keys at a time. A key
-   that many chunks have comes with ever other surroundings; its windows go by
-   themselves, by hash, so that no bucket grows with one key.
+   once, and meet by key. The sorter works on some keys of a bucket at a time, and on none
+   that has one string only. A key that very many chunks have comes with ever other
+   surroundings; its windows go by themselves, by hash, so that no bucket grows
+   with one key.
 
 Every window learns the smallest document that has it and the chunks remove what
 an earlier document has. Chunks are made by a hash of the id, so any rerun makes the
@@ -30,10 +31,12 @@ from __future__ import annotations
 import hashlib
 import pickle
 import zlib
+from functools import cache
 
 import numpy as np
 import pyarrow as pa
 import zstandard
+from numpy.lib.stride_tricks import as_strided
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -44,29 +47,44 @@ LENGTH = 50
 GRAM = 20
 #: Windows in one string, so that no string has more rounds than LENGTH + RUN.
 RUN = 64
-#: Chunks from which a key's windows go by themselves.
-HOT_CHUNKS = 64
+#: Chunks from which a key's windows go by themselves; strings of fewer chunks fit in a task.
+HOT_CHUNKS = 2048
+#: Strings that are sorted at a time (more where one key has more), so that a round's arrays stay in the cache.
+BATCH = 4096
+#: Windows whose keys are found at a time.
+BLOCK = 1 << 15
 CHUNK_BYTES = 2 << 20
 _BASE = 0xD1342543DE82EF95
 _INVERSE = pow(_BASE, -1, 1 << 64)
 
 
+@cache
+def _scales(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Powers of the base and of its inverse."""
+    up, down = np.full(n, _BASE, np.uint64), np.full(n, _INVERSE, np.uint64)
+    up[:1] = down[:1] = 1
+    return np.multiply.accumulate(up), np.multiply.accumulate(down)
+
+
 def gram_hashes(data: np.ndarray, gram: int) -> np.ndarray:
     n = len(data)
-    up, down = np.full(n, _BASE, np.uint64), np.full(n, _INVERSE, np.uint64)
-    up[0] = down[0] = 1
+    up, down = (x[:n] for x in _scales(max(n, BLOCK + 256)))
     total = np.zeros(n + 1, np.uint64)
-    np.cumsum((data.astype(np.uint64) + np.uint64(0x51)) * np.multiply.accumulate(up), out=total[1:])
-    return mixed((total[gram:] - total[: n - gram + 1]) * np.multiply.accumulate(down)[: n - gram + 1])
+    np.cumsum((data.astype(np.uint64) + np.uint64(0x51)) * up, out=total[1:])
+    return mixed((total[gram:] - total[: n - gram + 1]) * down[: n - gram + 1])
 
 
 def window_keys(data: np.ndarray, length: int, gram: int) -> np.ndarray:
-    """The least gram hash in each window of length bytes."""
-    least, have, want = gram_hashes(data, gram), 1, length - gram + 1
-    while have * 2 <= want:
-        least = np.minimum(least[:-have], least[have:])
-        have *= 2
-    return np.minimum(least[: len(least) - (want - have)], least[want - have :]) if want > have else least
+    """The least gram hash in each window of length bytes, a block of windows at a time."""
+    out = np.empty(max(0, len(data) - length + 1), np.uint64)
+    for a in range(0, len(out), BLOCK):
+        least, have, want = gram_hashes(data[a : a + BLOCK + length - 1], gram), 1, length - gram + 1
+        while have * 2 <= want:
+            least = np.minimum(least[:-have], least[have:])
+            have *= 2
+        rest = want - have
+        out[a : a + BLOCK] = np.minimum(least[: len(least) - rest], least[rest:])
+    return out
 
 
 class Runs:
@@ -78,14 +96,13 @@ class Runs:
         self.begin, self.end, self.text, self.key = none, none, none, np.zeros(0, np.uint64)
         if len(data) >= length and (size >= length).any():
             keys = window_keys(data, length, min(GRAM, length))
-            text = np.repeat(np.arange(len(size)), size)[: len(keys)]
-            inside = np.arange(len(keys)) + length <= offsets[text + 1]
-            first = inside.copy()
-            first[1:] &= (keys[1:] != keys[:-1]) | (text[1:] != text[:-1]) | ~inside[:-1]
-            last = inside.copy()
-            last[:-1] &= (keys[1:] != keys[:-1]) | (text[1:] != text[:-1]) | ~inside[1:]
-            self.begin, self.end = np.flatnonzero(first), np.flatnonzero(last) + 1
-            self.text, self.key = text[self.begin], keys[self.begin]
+            long = size >= length
+            change = np.flatnonzero(keys[1:] != keys[:-1]) + 1
+            edge = np.unique(np.concatenate((change, offsets[:-1][long], offsets[1:][long] - length + 1)))
+            text = np.searchsorted(offsets, edge[:-1], side="right") - 1
+            inside = edge[:-1] + length <= offsets[text + 1]
+            self.begin, self.end, self.text = edge[:-1][inside], edge[1:][inside], text[inside]
+            self.key = keys[self.begin]
 
     def distinct(self, buckets: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """(bucket, 31 bits of the key, whether several texts have it) of the distinct keys, by bucket and bits; and each run's place there."""
@@ -151,7 +168,7 @@ class Strings:
         # Rows come in any order; both visits must number strings alike.
         self.ids, self.data, self.offsets = _frame(docs.sort_by([("doc_id", "ascending"), ("text", "ascending")]))
         runs = Runs(self.data, self.offsets, length)
-        bucket, _, _, at = runs.distinct(buckets)
+        bucket, bits, _, at = runs.distinct(buckets)
         shared, hot = np.zeros(len(bucket), bool), np.zeros(len(bucket), bool)
         for b, blob in answers.items():
             i, j = np.searchsorted(bucket, [b, b + 1])
@@ -160,18 +177,22 @@ class Strings:
             hot[i:j] = np.unpackbits(np.frombuffer(blob[half:], np.uint8), count=j - i)
         raw = self.data.tobytes()
         number: dict[bytes, int] = {}
-        where, place, string = [], [], []
+        where, key, place, string = [], [], [], []
         keep = np.flatnonzero(shared[at])
         step = np.where(hot[at[keep]], 1, RUN)
-        for a, e, b, by in zip(runs.begin[keep].tolist(), runs.end[keep].tolist(), bucket[at[keep]].tolist(), step.tolist(), strict=True):
+        for a, e, b, k, by in zip(*(x.tolist() for x in (runs.begin[keep], runs.end[keep], bucket[at[keep]], bits[at[keep]], step)), strict=True):
             for w in range(a, e, by):
                 text = raw[w : min(w + by, e) + length - 1]
                 s = number.setdefault(text, len(number))
                 if s == len(where):
-                    where.append(zlib.crc32(text) % buckets if by == 1 else b)
+                    if by == 1:
+                        k = zlib.crc32(text)
+                        k, b = k | 1 << 31, k % buckets
+                    where.append(b)
+                    key.append(k)
                 place.append(w)
                 string.append(s)
-        self.strings, self.where = list(number), np.array(where, np.int64)
+        self.strings, self.where, self.key = list(number), np.array(where, np.int64), np.array(key, np.uint32)
         self.place, self.string = np.array(place, np.int64), np.array(string, np.int64)
         self.text = np.searchsorted(self.offsets, self.place, side="right") - 1
         self.least = np.full(len(self.strings), np.iinfo(np.int64).max)
@@ -199,61 +220,69 @@ def _cut(buckets: int, length: int):
         rows = []
         for i, j in zip(edge[:-1], edge[1:], strict=True):
             some = order[i:j]
-            rows.append((chunk, int(have.where[some[0]]), _pack((some.astype(np.int32), have.least[some], [have.strings[s] for s in some.tolist()]))))
+            rows.append((chunk, int(have.where[some[0]]), _pack((some.astype(np.int32), have.least[some], have.key[some], [have.strings[s] for s in some.tolist()]))))
         return _table(rows, _ROWS)
 
     return run
 
 
+def _alike(data: np.ndarray, a: np.ndarray, b: np.ndarray, length: int) -> np.ndarray:
+    """Whether length bytes from a and from b are equal."""
+    if length < 8:
+        return np.all([data[a + i] == data[b + i] for i in range(length)], axis=0)
+    words = as_strided(data[:8].view(np.uint64), (len(data) - 7,), (1,))
+    out = np.ones(len(a), bool)
+    for i in (*range(0, length - 7, 8), length - 8):
+        out &= words[a + i] == words[b + i]
+    return out
+
+
 def column_sort(strings: list[bytes], length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(string, offset, class) of every suffix of at least length bytes, in order; suffixes of one class share length bytes.
 
-    Round r inserts the suffix of r bytes of each string into the collection's transform."""
+    Round r inserts the suffix of r bytes of each string into the collection. Each
+    suffix is one word: its symbol of the transform, whether it shares length bytes
+    with the one before it, its own length, its string."""
     n, size = len(strings), np.array([len(s) for s in strings], np.int64)
+    word, of_owner = (np.uint32, 16) if n <= 1 << 16 and size.max(initial=0) < 128 else (np.uint64, 32)
+    wide, top = np.dtype(word).itemsize, 8 * np.dtype(word).itemsize - 8
+    flag, owners, lengths = word(1 << (top - 1)), word((1 << of_owner) - 1), word((1 << (top - 1 - of_owner)) - 1)
     # Bytes of UTF-8 stay below 0xF6, so one more each leaves 0 for the ends.
     data = np.frombuffer(b"".join(strings), np.uint8) + np.uint8(1)
     end = np.cumsum(size)
-    transform = np.where(size > 0, data[np.maximum(end - 1, 0)], 0).astype(np.uint8)
-    owner, reach = np.arange(n, dtype=np.int32), np.zeros(n, np.uint8)
-    same = np.zeros(n, bool)
-    at, active = np.arange(n), np.arange(n)
-    span = np.arange(length)
+
+    def words(active, r):
+        ahead = data[np.maximum(end[active] - r - 1, 0)] if len(data) else np.zeros(len(active), np.uint8)
+        symbol = np.where(size[active] > r, ahead, 0).astype(word)
+        return symbol << word(top) | word(r << of_owner) | active.astype(word)
+
+    def reach(x):
+        return (x >> word(of_owner) & lengths).astype(np.int64)
+
+    state, fresh = words(np.arange(n), 0), np.ones(n, bool)
     for r in range(1, int(size.max(initial=0)) + 1):
-        live = size[active] >= r
-        at, active = at[live], active[live]
-        order = np.argsort(transform, kind="stable")
+        transform = np.ascontiguousarray(state.view(np.uint8)[wide - 1 :: wide])
         ends = len(transform) - int(np.count_nonzero(transform))
-        rank = np.empty(len(order), np.int64)
-        rank[order] = np.arange(len(order))
-        at = n + rank[at] - ends
-        by = np.argsort(at)
-        at, active = at[by], active[by]
-        mask = np.zeros(len(transform) + len(at), bool)
-        mask[at] = True
-        ahead = end[active] - r - 1
-        symbols = np.where(size[active] > r, data[np.maximum(ahead, 0)], 0).astype(np.uint8)
-        transform, owner, reach = (_inserted(mask, x, y) for x, y in ((transform, symbols), (owner, active.astype(np.int32)), (reach, np.uint8(r))))
-        if r >= length:
-            same = _inserted(mask, same, False)
-            for lower in (at - 1, at):  # each new suffix with the one before it, and the one after with it
-                lower = lower[lower + 1 < len(owner)]
-                both = (reach[lower] >= length) & (reach[lower + 1] >= length)
-                same[lower + 1] = False
-                lower = lower[both]
-                a, b = (end[owner[x]] - reach[x] for x in (lower, lower + 1))
-                same[lower + 1] = (data[a[:, None] + span] == data[b[:, None] + span]).all(axis=1)
-        elif r == length - 1:
-            same = np.zeros(len(owner), bool)
-    long = reach >= length
-    string, klass = owner[long], np.cumsum(~same[long]) - 1
-    return string, size[string] - reach[long], klass
-
-
-def _inserted(mask: np.ndarray, old: np.ndarray, new) -> np.ndarray:
-    out = np.empty(len(mask), old.dtype)
-    out[~mask] = old
-    out[mask] = new
-    return out
+        order = np.argsort(transform, kind="stable")
+        # Of the last round's suffixes those go on that have a symbol in front of them.
+        rank = ends + np.flatnonzero(fresh[order[ends:]])
+        at = n + rank - ends
+        fresh = np.zeros(len(state) + len(at), bool)
+        fresh[at] = True
+        grown = np.empty(len(fresh), word)
+        grown[fresh] = words((state[order[rank]] & owners).astype(np.int64), r)
+        grown[~fresh] = state
+        state = grown
+        if r >= length:  # each new suffix with the one before it, and the one after with it
+            upper = np.union1d(at, at + 1)
+            upper = upper[upper < len(state)]
+            a, b = state[upper - 1], state[upper]
+            both = (reach(a) >= length) & (reach(b) >= length)
+            both[both] = _alike(data, *(end[(x[both] & owners).astype(np.int64)] - reach(x[both]) for x in (a, b)), length)
+            state[upper] = np.where(both, b | flag, b & ~flag)
+    state = state[reach(state) >= length]
+    string = (state & owners).astype(np.int64)
+    return string, size[string] - reach(state), np.cumsum(state & flag == 0) - 1
 
 
 def _sort(length: int):
@@ -263,25 +292,39 @@ def _sort(length: int):
         bucket = group.column("bucket")[0].as_py()
         messages = [(c, *_unpack(b)) for c, b in zip(group.column("chunk").to_pylist(), group.column("blob").to_pylist(), strict=True)]
         number: dict[bytes, int] = {}
-        for _, _, _, strings in messages:
+        for *_, strings in messages:
             for s in strings:
                 number.setdefault(s, len(number))
-        least = np.full(len(number), np.iinfo(np.int64).max)
-        for _, _, low, strings in messages:
-            np.minimum.at(least, [number[s] for s in strings], low)
-        string, offset, klass = column_sort(list(number), length)
-        smallest = np.full(klass[-1] + 1 if len(klass) else 0, np.iinfo(np.int64).max)
-        np.minimum.at(smallest, klass, least[string])
-        windows = np.array([len(s) - length + 1 for s in number], np.int64)
+        numbers = [np.array([number[s] for s in strings], np.int64) for *_, strings in messages]
+        least, key = np.full(len(number), np.iinfo(np.int64).max), np.empty(len(number), np.uint32)
+        for (_, _, low, keys, _), at in zip(messages, numbers, strict=True):
+            np.minimum.at(least, at, low)
+            key[at] = keys
+        known, order = list(number), np.argsort(key, kind="stable")
+        windows = np.array([len(s) - length + 1 for s in known], np.int64)
         begin = np.concatenate(([0], np.cumsum(windows)))
-        of_window = np.empty(begin[-1], np.int64)
-        of_window[begin[string] + offset] = smallest[klass]
+        # A string alone with its key shares its windows with no other.
+        of_window = np.repeat(least, windows)
+        first = np.flatnonzero(np.diff(key[order].astype(np.int64), prepend=-1))
+        several = np.diff(first, append=len(order)) > 1
+        order = order[np.repeat(several, np.diff(first, append=len(order)))]
+        first = np.flatnonzero(np.diff(key[order].astype(np.int64), prepend=-1))
+        cuts = np.append(first[np.flatnonzero(np.diff(first // BATCH, prepend=-1))], len(order))
+        for i, j in zip(cuts[:-1], cuts[1:], strict=True):
+            some = order[i:j]
+            string, offset, klass = column_sort([known[i] for i in some.tolist()], length)
+            string = some[string]
+            smallest = np.full(klass[-1] + 1, np.iinfo(np.int64).max)
+            np.minimum.at(smallest, klass, least[string])
+            of_window[begin[string] + offset] = smallest[klass]
         lowest = np.minimum.reduceat(of_window, begin[:-1])
         rows = []
-        for chunk, at, low, strings in messages:
-            told = [(i, number[s]) for i, l, s in zip(at.tolist(), low.tolist(), strings, strict=True) if lowest[number[s]] < l]
-            if told:
-                rows.append((chunk, bucket, _pack((np.array([i for i, _ in told], np.int32), np.concatenate([of_window[begin[g] : begin[g + 1]] for _, g in told])))))
+        for (chunk, at, low, _, _), g in zip(messages, numbers, strict=True):
+            told = np.flatnonzero(lowest[g] < low)
+            if len(told):
+                n = windows[g[told]]
+                where = np.repeat(begin[g[told]] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+                rows.append((chunk, bucket, _pack((at[told], of_window[where]))))
         return _table(rows, _ROWS)
 
     return run
