@@ -64,6 +64,26 @@ def stream_tumbling(s, d):
     return window_counts(load(s, d, "events"), "1 day").select(F.date_format("window.start", "yyyy-MM-dd").alias("day"), "n")
 
 
+def stream_sliding(s, d):
+    return window_counts(load(s, d, "events"), "1 day", "12 hours").select(F.date_format("window.start", "yyyy-MM-dd HH").alias("begins"), "n")
+
+
+def stream_session(s, d):
+    """Sessions of a user's events: a stream in complete mode, its last state."""
+    path, e = scratch_path(s), load(s, d, "events").select("user_id", "ts")
+    e.write.parquet(f"{path}/in")
+    stream = s.readStream.schema(e.schema).parquet(f"{path}/in").withColumn("ts", F.col("ts").cast("timestamp"))
+    found = stream.withWatermark("ts", "2 hours").groupBy("user_id", F.session_window("ts", "1 hour")).agg(F.count("*").alias("n"))
+    held: list[str] = []
+
+    def one(rows: DataFrame, batch: int) -> None:
+        rows.select("user_id", "n").write.mode("overwrite").parquet(f"{path}/out/batch={batch}")
+        held.append(f"{path}/out/batch={batch}")
+
+    found.writeStream.outputMode("complete").foreachBatch(one).option("checkpointLocation", f"{path}-checkpoint").trigger(availableNow=True).start().awaitTermination()
+    return s.read.schema("user_id long, n long").parquet(held[-1]) if held else s.createDataFrame([], "user_id long, n long")
+
+
 def stream_static_join(s, d):
     path, e = scratch_path(s), load(s, d, "events")
     e.write.parquet(f"{path}/in")
@@ -75,6 +95,14 @@ for _f, _sql in (
     (stream_shell_count, counts_sql("u")),
     (stream_dedup, "SELECT event_id, user_id FROM events"),
     (stream_tumbling, "SELECT strftime(ts, '%Y-%m-%d') AS day, count(*) AS n FROM events GROUP BY day"),
+    (
+        stream_sliding,
+        "SELECT strftime(s, '%Y-%m-%d %H') AS begins, count(*) AS n FROM (SELECT unnest([time_bucket(INTERVAL 12 HOURS, ts), time_bucket(INTERVAL 12 HOURS, ts) - INTERVAL 12 HOURS]) AS s FROM events) GROUP BY begins",
+    ),
+    (
+        stream_session,
+        "SELECT user_id, count(*) AS n FROM (SELECT user_id, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS g FROM (SELECT user_id, ts, event_id, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) <= INTERVAL 1 HOUR THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, g",
+    ),
     (stream_static_join, "SELECT event_id, c_mktsegment FROM events JOIN customer ON user_id = c_custkey"),
 ):
     QUERIES[_f.__name__] = _f
