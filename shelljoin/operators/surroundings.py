@@ -5,14 +5,19 @@ a table, or hu, hk, pu, pk for halos and particles of the uniform and clumped se
 
 from __future__ import annotations
 
+import pickle
 import re
 
+import pyarrow as pa
 from pyspark.sql import functions as F
 
 from ..session import scratch_path
-from ..shells import THREE
+from ..shells import FORTY, THREE
+from ..sources import point_dump
+from . import tiles
 from .catalog import CELL, R, d2_sql, halos, halos_sql, load, particles, points_sql
 from .joins import grid_pairs
+from .periodic import query_images
 
 QUERIES: dict = {}
 SQL: dict = {}
@@ -162,3 +167,45 @@ query("fn_map_counts", f"SELECT halo_id, [x, y, z][1 + halo_id % 3] AS v FROM ({
 )
 query("fn_struct", f"SELECT halo_id, x - {R} AS lo, x + {R} AS hi FROM ({halos_sql('u')})")(lambda s, d: halos(s, d).select("halo_id", F.struct((F.col("x") - R).alias("lo"), (F.col("x") + R).alias("hi")).alias("b")).select("halo_id", "b.lo", "b.hi"))
 query("fn_explode", "SELECT n_nationkey, CAST(unnest(range(n_regionkey + 1)) AS INTEGER) AS i FROM nation")(lambda s, d: load(s, d, "nation").select("n_nationkey", F.explode(F.expr("sequence(0, CAST(n_regionkey AS INT))")).alias("i")))
+
+# --- binary points; the kernels of the tile methods by themselves -------------------------------
+
+
+@query("scan_point_dump", f"SELECT halo_id AS id, x, y, z FROM ({halos_sql('u')})")
+def scan_point_dump(s, d):
+    """Halos through flat binary files; the lattice is exact in 32-bit floats."""
+    point_dump.register(s)
+    path = scratch_path(s)
+    halos(s, d).select(F.col("halo_id").alias("id"), *[F.col(a).cast("float").alias(a) for a in "xyz"]).write.format("point_dump").mode("append").save(path)
+    return s.read.format("point_dump").load(path).select("id", *[F.col(a).cast("long").alias(a) for a in "xyz"])
+
+
+_NEAR = f"WITH h AS ({halos_sql('k')}), p AS ({points_sql('k')}) SELECT halo_id, count(*) AS n FROM h, p WHERE {d2_sql()} < {R * R} GROUP BY halo_id"
+
+
+@query("grouped_map_tiles", "SELECT count(*) AS n FROM lineitem")
+def grouped_map_tiles(s, d):
+    """Trees of the tiles, one a task: the points at their roots."""
+    p = particles(s, d, "k")
+    trees = tiles.build_trees(p, tiles.sampled_tiles(p, tile_points=5000))
+
+    def roots(batches):
+        for batch in batches:
+            found = [int(pickle.loads(x).levels[0].n.sum()) for x in batch.column(0).to_pylist()]
+            yield pa.RecordBatch.from_arrays([pa.array(found, pa.int64())], ["n"])
+
+    return trees.select("tree").mapInArrow(roots, "n long").agg(F.sum("n").alias("n"))
+
+
+@query("cogroup_tiles", _NEAR)
+def cogroup_tiles(s, d):
+    p = particles(s, d, "k")
+    edges = tiles.sampled_tiles(p, tile_points=5000)
+    found = tiles.search_trees(tiles.build_trees(p, edges), query_images(halos(s, d, "k"), R, CELL), FORTY, edges)
+    return found.groupBy("halo_id").agg(F.sum("n").alias("n"))
+
+
+@query("map_arrow_halo_index", _NEAR)
+def map_arrow_halo_index(s, d):
+    found = tiles.count_over_halo_tree(particles(s, d, "k"), query_images(halos(s, d, "k"), R, CELL), FORTY)
+    return found.groupBy("halo_id").agg(F.sum("n").alias("n"))
