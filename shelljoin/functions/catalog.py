@@ -10,7 +10,7 @@ from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..operators.catalog import CELL, R, halos, halos_sql, particles, points_sql
+from ..operators.catalog import CELL, EVERY, R, halos, halos_sql, particles, points_sql
 from ..shells import FORTY, ShellSpec
 
 QUERIES: dict = {}
@@ -70,20 +70,20 @@ _NEAR = " + ".join(f"least({a}, {CELL.side} - {a}) * least({a}, {CELL.side} - {a
 
 
 @_add("sqludf_sq_dist", f"SELECT halo_id, {_D2} AS d2, {_NEAR} AS wrapped FROM {_H}")
-def sqludf_sq_dist(s, d):
+def sqludf_sq_dist(s, d, every=EVERY):
     register(s)
-    return s.sql(f"SELECT halo_id, sq_dist3(x, y, z, 500000, 500000, 500000) AS d2, sq_dist3_periodic(x, y, z, 0, 0, 0, {CELL.side}) AS wrapped FROM {{h}}", h=halos(s, d))
+    return s.sql(f"SELECT halo_id, sq_dist3(x, y, z, 500000, 500000, 500000) AS d2, sq_dist3_periodic(x, y, z, 0, 0, 0, {CELL.side}) AS wrapped FROM {{h}}", h=halos(s, d, every=every))
 
 
 @_add("udf_arrow", f"SELECT halo_id, CAST(CASE WHEN d2 >= {FORTY.int_r2[-1]} THEN -1 ELSE len([e for e in {list(FORTY.int_r2)} if e <= d2]) END AS INTEGER) AS shell FROM (SELECT halo_id, ({_NEAR}) // 16 AS d2 FROM {_H})")
-def udf_arrow(s, d):
-    return halos(s, d).select("halo_id", shell_of_vec(FORTY)(F.expr(f"({_NEAR}) div 16")).alias("shell"))
+def udf_arrow(s, d, every=EVERY):
+    return halos(s, d, every=every).select("halo_id", shell_of_vec(FORTY)(F.expr(f"({_NEAR}) div 16")).alias("shell"))
 
 
 @_add("udf_scalar", f"SELECT halo_id, (x // 250000) * 16 + (y // 250000) * 4 + z // 250000 AS tile FROM {_H}")
-def udf_scalar(s, d):
+def udf_scalar(s, d, every=EVERY):
     tile = F.udf(lambda x, y, z: (x // 250000) * 16 + (y // 250000) * 4 + z // 250000, "long", useArrow=True)
-    return halos(s, d).select("halo_id", tile("x", "y", "z").alias("tile"))
+    return halos(s, d, every=every).select("halo_id", tile("x", "y", "z").alias("tile"))
 
 
 @_add("udaf_box", f"SELECT x // 10000 AS slab, max(y) - min(y) AS wide FROM ({points_sql('u')}) GROUP BY slab")
@@ -92,6 +92,6 @@ def udaf_box(s, d):
 
 
 @_add("udtf_images", f"WITH h AS {_H} SELECT halo_id, CAST(0 AS INTEGER) AS shift, x AS place FROM h UNION ALL SELECT halo_id, CAST(1 AS INTEGER), x + {CELL.side} FROM h WHERE x < {R} UNION ALL SELECT halo_id, CAST(-1 AS INTEGER), x - {CELL.side} FROM h WHERE x > {CELL.side - R}")
-def udtf_images(s, d):
+def udtf_images(s, d, every=EVERY):
     register(s)
-    return s.sql(f"SELECT halo_id, shift, place FROM {{h}} h, LATERAL axis_images(x, CAST({R} AS BIGINT), CAST({CELL.side} AS BIGINT))", h=halos(s, d))
+    return s.sql(f"SELECT halo_id, shift, place FROM {{h}} h, LATERAL axis_images(x, CAST({R} AS BIGINT), CAST({CELL.side} AS BIGINT))", h=halos(s, d, every=every))

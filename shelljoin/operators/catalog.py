@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from functools import partial
+from inspect import signature
+
 from pyspark.sql import functions as F
 
 from .. import geometry, metrics
@@ -14,6 +17,8 @@ from .shell_count import rollup_counts, shell_count, to_array, to_cumulative
 R = 59_282
 S = CELL.side
 OPEN = Box(periodic=False)
+#: The queries with SQL take one order in so many for halos, as their SQL does; with_all_halos gives each a query over all orders.
+EVERY = 25
 
 
 def load(spark, sf_dir, name):
@@ -25,9 +30,14 @@ def particles(spark, sf_dir, kind="u"):
     return make(load(spark, sf_dir, "lineitem"))
 
 
-def halos(spark, sf_dir, kind="u", every=25):
+def halos(spark, sf_dir, kind="u", every=EVERY):
     make = uniform_halos if kind == "u" else clumped_halos
-    return make(load(spark, sf_dir, "orders"), F.col("o_orderkey") % every == 0)
+    return make(load(spark, sf_dir, "orders"), F.col("o_orderkey") % every == 0 if every > 1 else None)
+
+
+def with_all_halos(queries: dict) -> dict:
+    """queries, and NAME_all_halos for each that selects halos: the same over every order, without SQL."""
+    return queries | {f"{name}_all_halos": partial(f, every=1) for name, f in queries.items() if "every" in signature(f).parameters}
 
 
 # --- SQL pieces -------------------------------------------------------------------------------
@@ -116,14 +126,14 @@ def query(name: str, sql: str | None = None):
 
 for _kind, _word in (("u", "uniform"), ("k", "clumped")):
     query(f"particles_{_word}", points_sql(_kind))(lambda s, d, k=_kind: particles(s, d, k))
-    query(f"halos_{_word}", halos_sql(_kind))(lambda s, d, k=_kind: halos(s, d, k))
+    query(f"halos_{_word}", halos_sql(_kind))(lambda s, d, every=EVERY, k=_kind: halos(s, d, k, every))
 
 query("shell_table", "SELECT CAST(k AS INTEGER) AS shell, CAST(a AS BIGINT) AS r2_in, CAST(b AS BIGINT) AS r2_out FROM (VALUES " + ", ".join(f"({k}, {a}, {b})" for k, (a, b) in enumerate(zip((0, *FORTY.int_r2), FORTY.int_r2, strict=False))) + ") t(k, a, b)")(lambda s, d: shell_frame(s, FORTY))
 
 
 def counted(name: str, kind: str, wrapped: bool = True, every: int = 25, shells: ShellSpec = FORTY, keep_empty: bool = True, **options) -> None:
     query(name, counts_sql(kind, wrapped, every, shells, keep_empty))(
-        lambda s, d: shell_count(particles(s, d, kind), halos(s, d, kind, every), shells, keep_empty=keep_empty, **({} if wrapped else {"periodic": None}), **options)
+        lambda s, d, every=every: shell_count(particles(s, d, kind), halos(s, d, kind, every), shells, keep_empty=keep_empty, **({} if wrapped else {"periodic": None}), **options)
     )
 
 
@@ -150,20 +160,20 @@ counted("shell_count_per_shell_joins", "k", False, shells=THREE, method="per_she
 
 _three = list(zip((0, *THREE.int_r2), THREE.int_r2, strict=False))
 query("shell_count_per_shell_inner", f"{pairs_sql('k', False)} SELECT * FROM " + " JOIN ".join(f"(SELECT halo_id, count(*) AS c0{i} FROM pairs WHERE d2 >= {a} AND d2 < {b} GROUP BY halo_id)" + (" USING (halo_id)" if i else "") for i, (a, b) in enumerate(_three)))(
-    lambda s, d: shell_count(particles(s, d, "k"), halos(s, d, "k"), THREE, periodic=None, method="per_shell_joins", keep_empty=False)
+    lambda s, d, every=EVERY: shell_count(particles(s, d, "k"), halos(s, d, "k", every), THREE, periodic=None, method="per_shell_joins", keep_empty=False)
 )
-query("shell_count_long", f"{long_sql('u')} SELECT * FROM long")(lambda s, d: shell_count(particles(s, d), halos(s, d), FORTY, method="cell_grid", output="long"))
+query("shell_count_long", f"{long_sql('u')} SELECT * FROM long")(lambda s, d, every=EVERY: shell_count(particles(s, d), halos(s, d, every=every), FORTY, method="cell_grid", output="long"))
 _cumulative = ", ".join(" + ".join(FORTY.names[: k + 1]) + f" AS s{k:02d}" for k in range(40))
 query("shell_count_cumulative", f"SELECT halo_id, {', '.join(f's{k:02d} AS c{k:02d}' for k in range(40))} FROM (SELECT halo_id, {_cumulative} FROM ({counts_sql('u')}))")(
-    lambda s, d: shell_count(particles(s, d), halos(s, d), FORTY, method="cell_grid", output="cumulative")
+    lambda s, d, every=EVERY: shell_count(particles(s, d), halos(s, d, every=every), FORTY, method="cell_grid", output="cumulative")
 )
 query("shell_count_array", f"SELECT halo_id, concat_ws(',', {', '.join(FORTY.names)}) AS counts FROM ({counts_sql('u')})")(
-    lambda s, d: shell_count(particles(s, d), halos(s, d), FORTY, method="cell_grid", output="array").select("halo_id", F.array_join(F.transform("counts", lambda c: c.cast("string")), ",").alias("counts"))
+    lambda s, d, every=EVERY: shell_count(particles(s, d), halos(s, d, every=every), FORTY, method="cell_grid", output="array").select("halo_id", F.array_join(F.transform("counts", lambda c: c.cast("string")), ",").alias("counts"))
 )
 
 
-def _segmented(schedule, method="packed_tree", every=25, n=10, **options):
-    return lambda s, d: segments.segmented_shell_count(particles(s, d, "k"), halos(s, d, "k", every), FORTY, n_segments=n, schedule=schedule, segment_by="column", column="l_orderkey", method=method, **options)
+def _segmented(schedule, method="packed_tree", every=EVERY, n=10, **options):
+    return lambda s, d, every=every: segments.segmented_shell_count(particles(s, d, "k"), halos(s, d, "k", every), FORTY, n_segments=n, schedule=schedule, segment_by="column", column="l_orderkey", method=method, **options)
 
 
 for _schedule in segments.SCHEDULES:
@@ -172,14 +182,14 @@ query("segments_insertion", counts_sql("k", every=100))(_segmented("two_ahead",
 _shell = "CASE " + " ".join(f"WHEN d2 < {b} THEN {k}" for k, b in enumerate(FORTY.int_r2)) + " END"
 query("segment_partials", f"{pairs_sql('k', keep='l_orderkey')} SELECT CAST(l_orderkey % 10 AS INTEGER) AS segment, halo_id, CAST({_shell} AS INTEGER) AS shell, count(*) AS n FROM pairs GROUP BY ALL")(_segmented("one_ahead", partials=True))
 
-query("range_search_pairs", f"{pairs_sql('u', keep=_KEYS)} SELECT * FROM pairs")(lambda s, d: joins.distance_join(halos(s, d), particles(s, d), R, CELL, keep=KEY))
-query("distance_join_inner", f"{pairs_sql('k', keep=_KEYS)} SELECT * FROM pairs")(lambda s, d: joins.distance_join(halos(s, d, "k"), particles(s, d, "k"), R, CELL, keep=KEY))
+query("range_search_pairs", f"{pairs_sql('u', keep=_KEYS)} SELECT * FROM pairs")(lambda s, d, every=EVERY: joins.distance_join(halos(s, d, every=every), particles(s, d), R, CELL, keep=KEY))
+query("distance_join_inner", f"{pairs_sql('k', keep=_KEYS)} SELECT * FROM pairs")(lambda s, d, every=EVERY: joins.distance_join(halos(s, d, "k", every), particles(s, d, "k"), R, CELL, keep=KEY))
 _NEAR = 20_000
-query("distance_join_left", f"{pairs_sql('u')} SELECT h.halo_id, d2 FROM h LEFT JOIN (SELECT * FROM pairs WHERE d2 < {_NEAR**2}) USING (halo_id)")(lambda s, d: joins.distance_join(halos(s, d), particles(s, d), _NEAR, CELL, "left"))
+query("distance_join_left", f"{pairs_sql('u')} SELECT h.halo_id, d2 FROM h LEFT JOIN (SELECT * FROM pairs WHERE d2 < {_NEAR**2}) USING (halo_id)")(lambda s, d, every=EVERY: joins.distance_join(halos(s, d, every=every), particles(s, d), _NEAR, CELL, "left"))
 for _how, _word in (("semi", ""), ("anti", "NOT ")):
-    query(f"distance_join_{_how}", f"{pairs_sql('u')} SELECT * FROM h WHERE {_word}EXISTS (SELECT 1 FROM pairs WHERE pairs.halo_id = h.halo_id AND d2 < {_NEAR**2})")(lambda s, d, how=_how: joins.distance_join(halos(s, d), particles(s, d), _NEAR, CELL, how))
+    query(f"distance_join_{_how}", f"{pairs_sql('u')} SELECT * FROM h WHERE {_word}EXISTS (SELECT 1 FROM pairs WHERE pairs.halo_id = h.halo_id AND d2 < {_NEAR**2})")(lambda s, d, every=EVERY, how=_how: joins.distance_join(halos(s, d, every=every), particles(s, d), _NEAR, CELL, how))
 query("nearest_k", f"{pairs_sql('k', keep=_KEYS)} SELECT halo_id, {_KEYS}, d2, CAST(rank AS INTEGER) AS rank FROM (SELECT *, row_number() OVER (PARTITION BY halo_id ORDER BY d2, {_KEYS}) AS rank FROM pairs) WHERE rank <= 3")(
-    lambda s, d: joins.nearest_k(halos(s, d, "k"), particles(s, d, "k"), 3, R, CELL, KEY)
+    lambda s, d, every=EVERY: joins.nearest_k(halos(s, d, "k", every), particles(s, d, "k"), 3, R, CELL, KEY)
 )
 
 
@@ -244,7 +254,7 @@ query("node_overlap_stats", f"{tree_sql('k', levels=2)} SELECT count(*) AS pairs
     lambda s, d: packing.node_overlap_stats(packing.build_packed_tree(particles(s, d, "k")).nodes, 2)
 )
 query("box_overlap_pairs", f"{tree_sql('k', levels=3).replace('WITH p AS', f'WITH h AS ({halos_sql("k")}), p AS', 1)} SELECT node_id, halo_id FROM l3 JOIN h ON " + " AND ".join(f"lo_{x} <= {x} + {R} AND {x} - {R} <= hi_{x}" for x in AXES))(
-    lambda s, d: packing.build_packed_tree(particles(s, d, "k")).nodes.filter("level = 3").join(halos(s, d, "k").withColumns(geometry.query_box(R, prefix="q_")), geometry.boxes_overlap("", "q_")).select("node_id", "halo_id")
+    lambda s, d, every=EVERY: packing.build_packed_tree(particles(s, d, "k")).nodes.filter("level = 3").join(halos(s, d, "k", every).withColumns(geometry.query_box(R, prefix="q_")), geometry.boxes_overlap("", "q_")).select("node_id", "halo_id")
 )
 _SIZES = (1, 10, 11, 6_000, 60_000, 600_000, 10**8, 8 * 10**9)
 
@@ -261,13 +271,13 @@ query("tile_plan", "SELECT CAST(100000000 AS BIGINT) AS n, CAST(216 AS BIGINT) A
 
 # --- periodic cells ---------------------------------------------------------------------------
 
-query("query_boxes", f"WITH h AS ({halos_sql('k')}) SELECT halo_id, " + ", ".join(f"{a} - {R} AS lo_{a}, {a} + {R} AS hi_{a}" for a in AXES) + " FROM h")(lambda s, d: halos(s, d, "k").select("halo_id", *[c.alias(n) for n, c in geometry.query_box(R).items()]))
+query("query_boxes", f"WITH h AS ({halos_sql('k')}) SELECT halo_id, " + ", ".join(f"{a} - {R} AS lo_{a}, {a} + {R} AS hi_{a}" for a in AXES) + " FROM h")(lambda s, d, every=EVERY: halos(s, d, "k", every).select("halo_id", *[c.alias(n) for n, c in geometry.query_box(R).items()]))
 query("out_of_bound_flags", f"WITH h AS ({halos_sql('k')}) SELECT halo_id, " + ", ".join(f"{a} < {R} AS below_{a}, {a} > {S - R} AS above_{a}" for a in AXES) + " FROM h")(
-    lambda s, d: halos(s, d, "k").withColumns(geometry.query_box(R)).select("halo_id", *[c.alias(n) for n, c in geometry.out_of_bound(CELL).items()])
+    lambda s, d, every=EVERY: halos(s, d, "k", every).withColumns(geometry.query_box(R)).select("halo_id", *[c.alias(n) for n, c in geometry.out_of_bound(CELL).items()])
 )
 _IMAGES = f"WITH h AS ({halos_sql('k')}), v(s) AS (VALUES (0), (1), (-1)), i AS (SELECT h.*, a.s AS sx, b.s AS sy, c.s AS sz FROM h, v a, v b, v c WHERE " + " AND ".join(f"({t}.s = 0 OR ({t}.s = 1 AND {x} < {R}) OR ({t}.s = -1 AND {x} > {S - R}))" for t, x in zip("abc", AXES, strict=True)) + ")"
-query("query_images", f"{_IMAGES} SELECT *, " + ", ".join(f"{a} + s{a} * {S} AS q{a}" for a in AXES) + " FROM i")(lambda s, d: periodic.query_images(halos(s, d, "k"), R, CELL))
-query("image_count_histogram", f"{_IMAGES} SELECT CAST(n AS INTEGER) AS searches, count(*) AS halos FROM (SELECT count(*) AS n FROM i GROUP BY halo_id) GROUP BY n")(lambda s, d: periodic.image_count_histogram(halos(s, d, "k"), R, CELL))
+query("query_images", f"{_IMAGES} SELECT *, " + ", ".join(f"{a} + s{a} * {S} AS q{a}" for a in AXES) + " FROM i")(lambda s, d, every=EVERY: periodic.query_images(halos(s, d, "k", every), R, CELL))
+query("image_count_histogram", f"{_IMAGES} SELECT CAST(n AS INTEGER) AS searches, count(*) AS halos FROM (SELECT count(*) AS n FROM i GROUP BY halo_id) GROUP BY n")(lambda s, d, every=EVERY: periodic.image_count_histogram(halos(s, d, "k", every), R, CELL))
 _GHOSTS = f"WITH p AS ({points_sql('k')}), v(s) AS (VALUES (0), (1), (-1)), g AS (SELECT {_KEYS}, x + a.s * {S} AS x, y + b.s * {S} AS y, z + c.s * {S} AS z, a.s AS gx, b.s AS gy, c.s AS gz FROM p, v a, v b, v c WHERE " + " AND ".join(f"({t}.s = 0 OR ({t}.s = 1 AND {x} < {R}) OR ({t}.s = -1 AND {x} >= {S - R}))" for t, x in zip("abc", AXES, strict=True)) + ")"
 query("ghost_points", f"{_GHOSTS} SELECT * FROM g")(lambda s, d: periodic.ghost_points(particles(s, d, "k"), R, CELL))
 query("ghost_count", f"{_GHOSTS} SELECT count(*) AS ghosts, CAST(26 AS INTEGER) AS cells, CAST(8 AS INTEGER) AS searches FROM g")(
@@ -300,5 +310,5 @@ def _dims(s, d):
 _DIMS_SQL = long_sql("u", ", dims AS (SELECT o_orderkey AS halo_id, n_regionkey, c_mktsegment FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey)")
 for _name in ("cube", "rollup"):
     query(f"agg_{_name}", f"{_DIMS_SQL} SELECT n_regionkey, c_mktsegment, CAST(sum(n) AS BIGINT) AS n FROM long JOIN dims USING (halo_id) GROUP BY {_name}(n_regionkey, c_mktsegment)")(
-        lambda s, d, cube=_name == "cube": rollup_counts(shell_count(particles(s, d), halos(s, d), FORTY, method="cell_grid", output="long"), _dims(s, d), ["n_regionkey", "c_mktsegment"], cube)
+        lambda s, d, every=EVERY, cube=_name == "cube": rollup_counts(shell_count(particles(s, d), halos(s, d, every=every), FORTY, method="cell_grid", output="long"), _dims(s, d), ["n_regionkey", "c_mktsegment"], cube)
     )

@@ -6,7 +6,7 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from ..geometry import morton3
-from .catalog import halos, halos_sql, load, particles, points_sql
+from .catalog import EVERY, halos, halos_sql, load, particles, points_sql
 from .joins import asof_join, range_bucket_join
 
 QUERIES: dict = {}
@@ -37,7 +37,7 @@ query("join_sort_merge", "SELECT o_orderpriority, count(*) AS n FROM lineitem JO
     lambda s, d: load(s, d, "lineitem").join(load(s, d, "orders").hint("merge"), F.col("l_orderkey") == F.col("o_orderkey")).groupBy("o_orderpriority").agg(F.count("*").alias("n"))
 )
 query("join_band", f"WITH h AS ({halos_sql('u')}) SELECT a.halo_id AS a, b.halo_id AS b FROM h a JOIN h b ON abs(a.x - b.x) < 2000 AND a.halo_id < b.halo_id")(
-    lambda s, d: (lambda h: range_bucket_join(h.select(F.col("halo_id").alias("a"), F.col("x").alias("ax")), h.select(F.col("halo_id").alias("b"), F.col("x").alias("bx")), "ax", "bx", 2000).filter("a < b").select("a", "b"))(halos(s, d))
+    lambda s, d, every=EVERY: (lambda h: range_bucket_join(h.select(F.col("halo_id").alias("a"), F.col("x").alias("ax")), h.select(F.col("halo_id").alias("b"), F.col("x").alias("bx")), "ax", "bx", 2000).filter("a < b").select("a", "b"))(halos(s, d, every=every))
 )
 _TS = "TIMESTAMP '2024-01-01 00:00:00' + (o_orderkey % 2592000) * INTERVAL 1 SECOND"
 query("join_asof", f"WITH o AS (SELECT o_orderkey, {_TS} AS at FROM orders) SELECT o_orderkey, event_id FROM o ASOF LEFT JOIN events e ON o.at >= e.ts")(

@@ -15,7 +15,7 @@ from ..session import scratch_path
 from ..shells import FORTY, THREE
 from ..sources import point_dump
 from . import tiles
-from .catalog import CELL, R, d2_sql, halos, halos_sql, load, particles, points_sql
+from .catalog import CELL, EVERY, R, d2_sql, halos, halos_sql, load, particles, points_sql
 from .joins import grid_pairs
 from .periodic import query_images
 
@@ -28,12 +28,13 @@ _POINTS = {"hu": halos_sql, "hk": halos_sql, "pu": points_sql, "pk": points_sql}
 def both(name: str, statement: str) -> None:
     inputs = sorted(set(re.findall(r"{(\w+)}", statement)))
 
-    def frame(spark, sf_dir, of):
+    def frame(spark, sf_dir, of, every):
         if of not in _POINTS:
             return load(spark, sf_dir, of)
-        return (halos if of[0] == "h" else particles)(spark, sf_dir, of[1])
+        return halos(spark, sf_dir, of[1], every) if of[0] == "h" else particles(spark, sf_dir, of[1])
 
-    QUERIES[name] = lambda s, d: s.sql(statement, **{x: frame(s, d, x) for x in inputs})
+    run = lambda s, d, every=EVERY: s.sql(statement, **{x: frame(s, d, x, every) for x in inputs})
+    QUERIES[name] = run if {"hu", "hk"} & set(inputs) else lambda s, d: run(s, d)
     SQL[name] = statement.format(**{x: f"({_POINTS[x](x[1])})" if x in _POINTS else x for x in inputs})
 
 
@@ -54,8 +55,8 @@ both("project_points", "SELECT o_orderkey, o_custkey + 1 AS next_customer, CAST(
 
 
 def _roundtrip(fmt: str):
-    def run(s, d):
-        path, h = scratch_path(s), halos(s, d)
+    def run(s, d, every=EVERY):
+        path, h = scratch_path(s), halos(s, d, every=every)
         h.write.format(fmt).save(path)
         return s.read.schema(h.schema).format(fmt).load(path)
 
@@ -67,9 +68,9 @@ for _fmt in ("csv", "json", "orc"):
 
 
 @query("scan_text", f"SELECT CAST(halo_id AS VARCHAR) || ' ' || CAST(x AS VARCHAR) AS line FROM ({halos_sql('u')})")
-def scan_text(s, d):
+def scan_text(s, d, every=EVERY):
     path = scratch_path(s)
-    halos(s, d).select(F.concat_ws(" ", F.col("halo_id").cast("string"), F.col("x").cast("string"))).write.text(path)
+    halos(s, d, every=every).select(F.concat_ws(" ", F.col("halo_id").cast("string"), F.col("x").cast("string"))).write.text(path)
     return s.read.text(path).withColumnRenamed("value", "line")
 
 
@@ -98,9 +99,9 @@ _EDGES = [0, *[int(x) for x in THREE.int_r2]]
     "join_shell_lookup",
     f"WITH h AS ({halos_sql('u')}), p AS ({points_sql('u')}), d AS (SELECT {d2_sql()} AS d2 FROM h, p), s(shell, lo, hi) AS (VALUES {', '.join(f'({i}, {a}, {b})' for i, (a, b) in enumerate(zip(_EDGES[:-1], _EDGES[1:], strict=True)))}) SELECT CAST(shell AS INTEGER) AS shell, count(*) AS n FROM d JOIN s ON d2 >= lo AND d2 < hi GROUP BY shell",
 )
-def join_shell_lookup(s, d):
+def join_shell_lookup(s, d, every=EVERY):
     shells = s.createDataFrame([(i, a, b) for i, (a, b) in enumerate(zip(_EDGES[:-1], _EDGES[1:], strict=True))], "shell int, lo long, hi long")
-    pairs = grid_pairs(halos(s, d), particles(s, d), R, CELL)
+    pairs = grid_pairs(halos(s, d, every=every), particles(s, d), R, CELL)
     return pairs.join(F.broadcast(shells), (F.col("d2") >= F.col("lo")) & (F.col("d2") < F.col("hi"))).groupBy("shell").agg(F.count("*").alias("n"))
 
 
@@ -131,8 +132,8 @@ both("win_nth", f"SELECT c_custkey, nth_value(c_custkey, 2) {_ALL} AS second_one
 
 
 @query("topk_dense_halos", f"WITH h AS ({halos_sql('k')}), p AS ({points_sql('k')}) SELECT halo_id, count(*) AS n FROM h, p WHERE {d2_sql()} < {R * R} GROUP BY halo_id ORDER BY n DESC, halo_id LIMIT 10")
-def topk_dense_halos(s, d):
-    return grid_pairs(halos(s, d, "k"), particles(s, d, "k"), R, CELL).groupBy("halo_id").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "halo_id").limit(10)
+def topk_dense_halos(s, d, every=EVERY):
+    return grid_pairs(halos(s, d, "k", every), particles(s, d, "k"), R, CELL).groupBy("halo_id").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "halo_id").limit(10)
 
 
 both("sort_multi", "SELECT p_partkey, CASE WHEN p_size > 40 THEN NULL ELSE p_size END AS size FROM {part} ORDER BY size DESC NULLS LAST, p_partkey NULLS FIRST")
@@ -157,26 +158,26 @@ both("fn_decimal", "SELECT o_orderkey, CAST(CAST(o_totalprice AS DECIMAL(18, 2))
 query("fn_pages", "SELECT regexp_extract(url, '://([^/:?#]+)', 1) AS host, count(*) AS n FROM pages GROUP BY host")(lambda s, d: load(s, d, "pages").groupBy(F.parse_url("url", F.lit("HOST")).alias("host")).agg(F.count("*").alias("n")))
 query("fn_json_struct", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events")(lambda s, d: load(s, d, "events").select("event_id", F.from_json("props", "k BIGINT").k.alias("k")))
 query("fn_array_hof", f"SELECT halo_id, CAST(list_sum([v * v for v in [x // 1000, y // 1000, z // 1000] if v > 100]) AS BIGINT) AS s FROM ({halos_sql('u')})")(
-    lambda s, d: halos(s, d).select("halo_id", F.expr("aggregate(transform(filter(array(x div 1000, y div 1000, z div 1000), v -> v > 100), v -> v * v), CAST(NULL AS BIGINT), (a, v) -> coalesce(a, 0) + v)").alias("s"))
+    lambda s, d, every=EVERY: halos(s, d, every=every).select("halo_id", F.expr("aggregate(transform(filter(array(x div 1000, y div 1000, z div 1000), v -> v > 100), v -> v * v), CAST(NULL AS BIGINT), (a, v) -> coalesce(a, 0) + v)").alias("s"))
 )
 query("fn_array_counts", f"SELECT halo_id, list_max([x, y, z]) AS hi, list_min([x, y, z]) AS lo, CAST(list_position([x, y, z], least(x, y, z)) AS BIGINT) AS axis FROM ({halos_sql('u')})")(
-    lambda s, d: halos(s, d).select("halo_id", F.array_max(F.array("x", "y", "z")).alias("hi"), F.array_min(F.array("x", "y", "z")).alias("lo"), F.array_position(F.array("x", "y", "z"), F.least("x", "y", "z")).alias("axis"))
+    lambda s, d, every=EVERY: halos(s, d, every=every).select("halo_id", F.array_max(F.array("x", "y", "z")).alias("hi"), F.array_min(F.array("x", "y", "z")).alias("lo"), F.array_position(F.array("x", "y", "z"), F.least("x", "y", "z")).alias("axis"))
 )
 query("fn_map_counts", f"SELECT halo_id, [x, y, z][1 + halo_id % 3] AS v FROM ({halos_sql('u')})")(
-    lambda s, d: halos(s, d).select("halo_id", F.expr("element_at(map_from_arrays(array(0L, 1L, 2L), array(x, y, z)), halo_id % 3)").alias("v"))
+    lambda s, d, every=EVERY: halos(s, d, every=every).select("halo_id", F.expr("element_at(map_from_arrays(array(0L, 1L, 2L), array(x, y, z)), halo_id % 3)").alias("v"))
 )
-query("fn_struct", f"SELECT halo_id, x - {R} AS lo, x + {R} AS hi FROM ({halos_sql('u')})")(lambda s, d: halos(s, d).select("halo_id", F.struct((F.col("x") - R).alias("lo"), (F.col("x") + R).alias("hi")).alias("b")).select("halo_id", "b.lo", "b.hi"))
+query("fn_struct", f"SELECT halo_id, x - {R} AS lo, x + {R} AS hi FROM ({halos_sql('u')})")(lambda s, d, every=EVERY: halos(s, d, every=every).select("halo_id", F.struct((F.col("x") - R).alias("lo"), (F.col("x") + R).alias("hi")).alias("b")).select("halo_id", "b.lo", "b.hi"))
 query("fn_explode", "SELECT n_nationkey, CAST(unnest(range(n_regionkey + 1)) AS INTEGER) AS i FROM nation")(lambda s, d: load(s, d, "nation").select("n_nationkey", F.explode(F.expr("sequence(0, CAST(n_regionkey AS INT))")).alias("i")))
 
 # --- binary points; the kernels of the tile methods by themselves -------------------------------
 
 
 @query("scan_point_dump", f"SELECT halo_id AS id, x, y, z FROM ({halos_sql('u')})")
-def scan_point_dump(s, d):
+def scan_point_dump(s, d, every=EVERY):
     """Halos through flat binary files; the lattice is exact in 32-bit floats."""
     point_dump.register(s)
     path = scratch_path(s)
-    halos(s, d).select(F.col("halo_id").alias("id"), *[F.col(a).cast("float").alias(a) for a in "xyz"]).write.format("point_dump").mode("append").save(path)
+    halos(s, d, every=every).select(F.col("halo_id").alias("id"), *[F.col(a).cast("float").alias(a) for a in "xyz"]).write.format("point_dump").mode("append").save(path)
     return s.read.format("point_dump").load(path).select("id", *[F.col(a).cast("long").alias(a) for a in "xyz"])
 
 
@@ -198,14 +199,14 @@ def grouped_map_tiles(s, d):
 
 
 @query("cogroup_tiles", _NEAR)
-def cogroup_tiles(s, d):
+def cogroup_tiles(s, d, every=EVERY):
     p = particles(s, d, "k")
     edges = tiles.sampled_tiles(p, tile_points=5000)
-    found = tiles.search_trees(tiles.build_trees(p, edges), query_images(halos(s, d, "k"), R, CELL), FORTY, edges)
+    found = tiles.search_trees(tiles.build_trees(p, edges), query_images(halos(s, d, "k", every), R, CELL), FORTY, edges)
     return found.groupBy("halo_id").agg(F.sum("n").alias("n"))
 
 
 @query("map_arrow_halo_index", _NEAR)
-def map_arrow_halo_index(s, d):
-    found = tiles.count_over_halo_tree(particles(s, d, "k"), query_images(halos(s, d, "k"), R, CELL), FORTY)
+def map_arrow_halo_index(s, d, every=EVERY):
+    found = tiles.count_over_halo_tree(particles(s, d, "k"), query_images(halos(s, d, "k", every), R, CELL), FORTY)
     return found.groupBy("halo_id").agg(F.sum("n").alias("n"))

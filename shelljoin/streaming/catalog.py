@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..operators.catalog import FORTY, counts_sql, halos, load, particles
+from ..operators.catalog import EVERY, FORTY, counts_sql, halos, load, particles
 from ..operators.shell_count import long_to_wide, shell_count
 from ..points import CELL, Box
 from ..session import scratch_path
@@ -45,8 +45,8 @@ def _drained(stream: DataFrame, path: str) -> DataFrame:
     return stream.sparkSession.read.schema(stream.schema).parquet(path)
 
 
-def stream_shell_count(s, d):
-    path, h = scratch_path(s), halos(s, d)
+def stream_shell_count(s, d, every=EVERY):
+    path, h = scratch_path(s), halos(s, d, every=every)
     particles(s, d).withColumn("part", F.col("l_orderkey") % 4).repartition(4, "part").drop("part").write.parquet(f"{path}/in")
     stream = s.readStream.schema(particles(s, d).schema).option("maxFilesPerTrigger", 1).parquet(f"{path}/in")
     stream_segments(stream, h, FORTY, f"{path}/out").awaitTermination()
