@@ -15,6 +15,8 @@ from shelljoin.llm.queries import vocabulary
 
 #: A text whose n-grams are this far from every language is none; clean texts stay above 0.39.
 LEAST_LANGUAGE_SCORE = 0.2
+#: Documents of this similarity are copies.
+LEAST_SIMILARITY = (80, 100)
 
 
 def _sized(docs: DataFrame) -> DataFrame:
@@ -31,7 +33,7 @@ def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group stays, the one with the smallest id."""
-    gone = neardup.groups(docs).filter(~F.col("kept")).select("doc_id").distinct()
+    gone = neardup.groups(docs, least=LEAST_SIMILARITY).filter(~F.col("kept")).select("doc_id").distinct()
     return docs.join(gone, "doc_id", "left_anti").select(docs.columns)
 
 

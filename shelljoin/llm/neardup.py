@@ -2,8 +2,9 @@
 
 Two collections of band hashes are made, A and B, each of some bands of three
 minhashes; table (i, j) has the key (A_i, B_j). So m * m tables cost 2 * m bands
-of minhashes, not m * m. Documents meet if any table has them together. At a
-similarity of 0.85 and m = 10 a link is overlooked once in 7000, and less above.
+of minhashes, not m * m. Documents meet if any table has them together. m follows
+from the least similarity: 10 at 0.85, where a link is overlooked once in 7000, and
+13 at 0.80, once in 5600; less above.
 
 1. Signatures of whole texts; documents with equal sets become one class.
 2. Only bands that two classes share form table keys; the first class of each
@@ -23,6 +24,7 @@ and copies: the smallest id stands for all. Extra columns are left out."""
 from __future__ import annotations
 
 import hashlib
+from functools import partial
 
 import numpy as np
 import pyarrow as pa
@@ -36,8 +38,9 @@ from .words import find, shingles
 WIDTH = 5
 #: Numerator and denominator of the least similarity.
 LEAST = (85, 100)
-BANDS = 10
 ROWS = 3
+#: Links of the least similarity that may be overlooked.
+OVERLOOKED = 1 / 5000
 BLOCK = 256
 #: Clusters of more classes are first joined by their hubs.
 LARGE = 1024
@@ -45,7 +48,15 @@ PART_BYTES = 8 << 20
 #: Bits of the matrix of a block pair's sets.
 MATRIX_BYTES = 64 << 20
 
-_FACTORS = np.random.default_rng(11).integers(1, 1 << 63, 2 * BANDS * ROWS, dtype=np.uint64) | np.uint64(1)
+
+def band_count(least: tuple[int, int]) -> int:
+    """Bands in each collection, as few as keep to OVERLOOKED."""
+    missed = 1 - (least[0] / least[1]) ** ROWS
+    return next(m for m in range(1, 1000) if 2 * missed**m <= OVERLOOKED)
+
+
+def _factors(bands: int) -> np.ndarray:
+    return np.random.default_rng(11).integers(1, 1 << 63, 2 * bands * ROWS, dtype=np.uint64) | np.uint64(1)
 
 
 def sets_of(column: pa.Array) -> list[np.ndarray]:
@@ -54,19 +65,20 @@ def sets_of(column: pa.Array) -> list[np.ndarray]:
     return shingles(hashes, text, len(column), WIDTH)
 
 
-def bands_of(sets: list[np.ndarray]) -> np.ndarray:
-    """2 * BANDS band hashes of each non-empty set: first A's, then B's."""
+def bands_of(sets: list[np.ndarray], factors: np.ndarray) -> np.ndarray:
+    """The band hashes of each non-empty set, one for ROWS factors: first A's, then B's."""
     flat = np.concatenate(sets)
     begin = np.concatenate(([0], np.cumsum([len(s) for s in sets])[:-1]))
-    out = np.zeros((len(sets), 2 * BANDS), np.uint64)
-    for k, factor in enumerate(_FACTORS):
+    out = np.zeros((len(sets), len(factors) // ROWS), np.uint64)
+    for k, factor in enumerate(factors):
         least = np.minimum.reduceat(((flat ^ (flat >> np.uint64(31))) * factor) >> np.uint64(8), begin)
         out[:, k // ROWS] = (out[:, k // ROWS] * np.uint64(0x9E3779B97F4A7C15)) ^ least ^ (least >> np.uint64(23))
     return out.view(np.int64)
 
 
-def signatures(docs: DataFrame) -> DataFrame:
+def signatures(docs: DataFrame, bands_each: int) -> DataFrame:
     """doc_id, n, fp (a hash of the whole set), bands."""
+    factors = _factors(bands_each)
 
     def sign(batches):
         for whole in batches:
@@ -75,7 +87,7 @@ def signatures(docs: DataFrame) -> DataFrame:
                 full = [i for i, s in enumerate(sets) if len(s)]
                 bands = [None] * len(sets)
                 if full:
-                    for i, row in zip(full, bands_of([sets[i] for i in full]), strict=True):
+                    for i, row in zip(full, bands_of([sets[i] for i in full], factors), strict=True):
                         bands[i] = row
                 yield pa.RecordBatch.from_arrays(
                     [
@@ -90,13 +102,13 @@ def signatures(docs: DataFrame) -> DataFrame:
     return docs.mapInArrow(sign, "doc_id long, n long, fp binary, bands array<long>")
 
 
-def _table_edges(classes: DataFrame) -> DataFrame:
+def _table_edges(classes: DataFrame, bands_each: int) -> DataFrame:
     """(u, v): class and hub, for each table bucket of two classes or more."""
     keys = classes.select("rep", F.posexplode("bands").alias("at", "band"))
     shared = keys.groupBy("at", "band").agg(F.count("*").alias("k")).filter("k > 1").select("at", "band")
     mine = keys.join(shared, ["at", "band"]).groupBy("rep").agg(
-        F.collect_list(F.when(F.col("at") < BANDS, F.struct("at", "band"))).alias("a"),
-        F.collect_list(F.when(F.col("at") >= BANDS, F.struct("at", "band"))).alias("b"),
+        F.collect_list(F.when(F.col("at") < bands_each, F.struct("at", "band"))).alias("a"),
+        F.collect_list(F.when(F.col("at") >= bands_each, F.struct("at", "band"))).alias("b"),
     )
     tables = mine.select("rep", F.explode("a").alias("a"), "b").select("rep", "a", F.explode("b").alias("b")).select("rep", F.xxhash64("a.at", "a.band", "b.at", "b.band").alias("key"))
     tables = materialize(tables)
@@ -104,11 +116,11 @@ def _table_edges(classes: DataFrame) -> DataFrame:
     return tables.join(hubs, "key").filter("rep <> hub").select(F.col("rep").alias("u"), F.col("hub").alias("v")).distinct()
 
 
-def _linked(a: int, b: int, both: np.ndarray) -> np.ndarray:
-    return both * LEAST[1] >= (a + b - both) * LEAST[0]
+def _linked(a: int, b: int, both: np.ndarray, least: tuple[int, int]) -> np.ndarray:
+    return both * least[1] >= (a + b - both) * least[0]
 
 
-def _hub_links(batches):
+def _hub_links(batches, least: tuple[int, int]):
     """(doc, hub) where the texts of (doc, text, hub, hub text) are similar enough."""
     for whole in batches:
         for batch in slices(whole, 1, PART_BYTES):
@@ -119,7 +131,7 @@ def _hub_links(batches):
                 hubs[h] = s
             for doc, h, s in zip(batch.column(0).to_pylist(), hub_ids, sets_of(batch.column(1)), strict=True):
                 both = len(np.intersect1d(s, hubs[h], assume_unique=True))
-                if _linked(len(s), len(hubs[h]), both):
+                if _linked(len(s), len(hubs[h]), both, least):
                     out.append((doc, h))
             yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in out], pa.int64()) for i in (0, 1)], ["u", "v"])
 
@@ -141,7 +153,7 @@ def _intersections(sets: list[np.ndarray]):
     return lambda i, others: np.bitwise_count(packed[others] & packed[i]).sum(axis=1, dtype=np.int64)
 
 
-def _block_links(group: pa.Table) -> pa.Table:
+def _block_links(group: pa.Table, least: tuple[int, int], bands_each: int) -> pa.Table:
     """Links that join the documents of a pair of blocks, as far as they are not joined."""
     group = group.combine_chunks()
     reps, part, known = (group.column(c).to_numpy() for c in ("rep", "part", "known"))
@@ -157,24 +169,25 @@ def _block_links(group: pa.Table) -> pa.Table:
         if one is None:
             later = later[part[later] != part[i]]
         later = later[root[later] != root[i]]
-        later = later[np.minimum(size[later], size[i]) * LEAST[1] >= np.maximum(size[later], size[i]) * LEAST[0]]
+        later = later[np.minimum(size[later], size[i]) * least[1] >= np.maximum(size[later], size[i]) * least[0]]
         if len(later):
             same = bands[later] == bands[i]
-            later = later[same[:, :BANDS].any(axis=1) & same[:, BANDS:].any(axis=1)]
+            later = later[same[:, :bands_each].any(axis=1) & same[:, bands_each:].any(axis=1)]
         if len(later):
-            for j in later[_linked(size[i], size[later], shared(i, later))]:
+            for j in later[_linked(size[i], size[later], shared(i, later), least)]:
                 if root[i] != root[j]:
                     out.append((reps[i], reps[j]))
                     root[root == root[j]] = root[i]
     return pa.table({"u": pa.array([a for a, _ in out], pa.int64()), "v": pa.array([b for _, b in out], pa.int64())})
 
 
-def groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, n_shingles, component_id, kept of every row."""
+def groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: tuple[int, int] = LEAST) -> DataFrame:
+    """doc_id, n_shingles, component_id, kept of every row; least is the least similarity of a link, as a fraction."""
+    bands_each = band_count(least)
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    signed = materialize(signatures(rows))
+    signed = materialize(signatures(rows, bands_each))
     classes = signed.filter("n > 0 AND doc_id IS NOT NULL").groupBy("fp").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"))
-    edges = materialize(_table_edges(classes))
+    edges = materialize(_table_edges(classes, bands_each))
     clusters = components(edges).withColumnRenamed("node", "rep").withColumnRenamed("root", "cluster")
     members = materialize(clusters.join(classes.groupBy("rep").agg(F.first("bands").alias("bands")), "rep"))
     sizes = members.groupBy("cluster").agg(F.count("*").alias("size"))
@@ -184,12 +197,12 @@ def groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
     large = members.join(sizes.filter(F.col("size") > LARGE), "cluster").select(F.col("rep").alias("u"))
     to_hub = edges.join(large, "u").groupBy("u").agg(F.min("v").alias("v"))
     pairs = to_hub.join(texts.withColumnsRenamed({"doc_id": "u", "text": "t"}), "u").join(texts.withColumnsRenamed({"doc_id": "v", "text": "hub_text"}), "v")
-    hub_links = materialize(pairs.select("u", "t", "v", "hub_text").mapInArrow(_hub_links, "u long, v long"))
+    hub_links = materialize(pairs.select("u", "t", "v", "hub_text").mapInArrow(partial(_hub_links, least=least), "u long, v long"))
 
     known = components(hub_links).withColumnsRenamed({"node": "rep", "root": "known"})
     placed = members.join(known, "rep", "left").withColumn("known", F.coalesce("known", "rep"))
     parts = placed.groupBy("cluster").agg(F.count("*").alias("size"), F.min("known").alias("a"), F.max("known").alias("b")).filter("a <> b").select("cluster", "size")
-    links = hub_links.union(_links_in_blocks(placed.join(parts, "cluster"), texts)) if not parts.isEmpty() else hub_links
+    links = hub_links.union(_links_in_blocks(placed.join(parts, "cluster"), texts, least, bands_each)) if not parts.isEmpty() else hub_links
     roots = components(links).withColumnsRenamed({"node": "rep", "root": "component"})
     of_class = classes.select("fp", "rep").join(roots, "rep", "left").select("fp", F.coalesce("component", "rep").alias("component"))
     out = signed.select("doc_id", "n", "fp").join(of_class, "fp", "left")
@@ -197,7 +210,7 @@ def groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
     return out.select("doc_id", F.col("n").alias("n_shingles"), whose.alias("component_id"), F.coalesce(whose == F.col("doc_id"), F.lit(True)).alias("kept"))
 
 
-def _links_in_blocks(placed: DataFrame, texts: DataFrame) -> DataFrame:
+def _links_in_blocks(placed: DataFrame, texts: DataFrame, least: tuple[int, int], bands_each: int) -> DataFrame:
     """Links of clusters that are not yet joined, from tasks of two blocks each.
 
     What is joined already, if large, has blocks of its own, so that two blocks within it
@@ -215,4 +228,4 @@ def _links_in_blocks(placed: DataFrame, texts: DataFrame) -> DataFrame:
     halves = tasks.select("cluster", "i", "j", F.explode(F.array_distinct(F.array("i", "j"))).alias("bucket"))
     data = blocks.join(texts.withColumnRenamed("doc_id", "rep"), "rep").select("cluster", "bucket", "rep", "known", "bands", "text")
     dealt = halves.join(data, ["cluster", "bucket"]).withColumnRenamed("bucket", "part")
-    return materialize(dealt.groupBy("cluster", "i", "j").applyInArrow(_block_links, "u long, v long"))
+    return materialize(dealt.groupBy("cluster", "i", "j").applyInArrow(lambda group: _block_links(group, least, bands_each), "u long, v long"))
