@@ -40,7 +40,8 @@ class WordIds(dict):
     """Numbers of distinct words; ids of numbered words, encoded in batches as they come up.
 
     A blank or line feed ends every token of this vocabulary, so a text's ids are those of
-    the stretches between them, in order."""
+    the stretches between them, in order. The string of a special token is such a stretch
+    wherever it stands."""
 
     def __init__(self, vocabulary: bytes):
         super().__init__()
@@ -56,6 +57,8 @@ class WordIds(dict):
         if len(self) > REMEMBERED:
             self.clear()
             self.ids = []
+        special, alone = self.bpe.special, self.bpe.find_special
+        texts = [alone.sub(r" \g<0> ", t) if any(s in t for s in special) else t for t in texts]
         at = [list(map(self.__getitem__, t.replace("\n", " ").split(" "))) for t in texts]
         self.ids += self.bpe.encode(self.fresh, REMEMBERED)
         self.fresh = []

@@ -26,8 +26,9 @@ class MatrixBpe:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_str(file.decode())
-        self.library.encode_special_tokens = True
-        self.special = [t.content for t in self.library.get_added_tokens_decoder().values()]
+        #: Strings that the library takes for one token wherever a text has them.
+        self.special = frozenset(t.content for t in self.library.get_added_tokens_decoder().values())
+        self.find_special = re.compile("|".join(map(re.escape, sorted(self.special, key=len, reverse=True))) or "(?!)")
         spec = json.loads(file)
         model, split = spec["model"], spec["pre_tokenizer"]["pretokenizers"][0]
         vocab, end = model["vocab"], model["end_of_word_suffix"]
@@ -92,7 +93,7 @@ class MatrixBpe:
         return [np.array(e.ids, "<u4").tobytes() for e in self.library.encode_batch(words, add_special_tokens=False)]
 
     def encode(self, words: list[str], remembered: int) -> list[bytes]:
-        """Ids of words without blanks or line feeds."""
+        """Ids of words without blanks or line feeds; a special string is a word of its own."""
         if len(self.known) > remembered:
             self.known.clear()
         known, fresh, odd, split = self.known, set(), [], []
@@ -106,7 +107,7 @@ class MatrixBpe:
                 put(w.lower())
             elif tail in _STOPS and head.isalpha() and (head.isascii() or max(head) <= "ÿ"):
                 put((head.lower(), tail))
-            elif _PLAIN.fullmatch(w):
+            elif w not in self.special and _PLAIN.fullmatch(w):
                 put(self.parts.findall(w.lower()))
             else:
                 put(())
