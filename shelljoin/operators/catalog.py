@@ -195,10 +195,8 @@ query("nearest_k", f"{pairs_sql('k', keep=_KEYS)} SELECT halo_id, {_KEYS}, d2, C
 
 @query("distance_join_embeddings")
 def distance_join_embeddings(s, d):
-    """Close vectors in all 64 dimensions: too many axes for a tree, so a nested loop over a small table."""
-    e = load(s, d, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("v"))
-    a, b = e.filter("vec_id % 50 = 0").select(F.col("vec_id").alias("a"), F.col("v").alias("va")), e.select(F.col("vec_id").alias("b"), F.col("v").alias("vb"))
-    return a.join(b, F.col("a") != F.col("b")).withColumn("d2", geometry.sq_dist_nd("va", "vb")).filter("d2 < 1.5").select("a", "b", "d2")
+    """Close vectors in all 64 dimensions, all with all."""
+    return joins.close_vectors(load(s, d, "embeddings").select("vec_id", "embedding"), 1.5)
 
 
 # --- packing ----------------------------------------------------------------------------------

@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -82,6 +86,79 @@ def nearest_k(halos: DataFrame, points: DataFrame, k: int, r, box: Box, keep: tu
     return grid_pairs(halos, points, r, box, keep).withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= k)
 
 
+#: Vectors in one broadcast, and sides of the tiles of pairs that are looked at together.
+VECTORS, TILE = 65_536, (256, 8192)
+
+
+def _matrices(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(ids, matrix) for each vector length; rows with a null or a component that isn't finite are close to nothing."""
+    batch = batch.filter(pa.array(np.asarray(batch.column(0).is_valid()) & np.asarray(batch.column(1).is_valid())))
+    ids, v = batch.column(0).to_numpy(zero_copy_only=False), batch.column(1)
+    size, flat = v.value_lengths().to_numpy(zero_copy_only=False), v.flatten().to_numpy(zero_copy_only=False)
+    start = np.cumsum(size) - size
+    for n in np.unique(size).tolist():
+        at = np.flatnonzero(size == n)
+        m = flat[start[at][:, None] + np.arange(n)].astype(np.float64)
+        good = np.isfinite(m).all(axis=1)
+        yield ids[at[good]], m[good]
+
+
+def _close(ids, m, others, n, limit: float) -> Iterator[pa.RecordBatch]:
+    """Rows of pairs closer than limit: products of whole tiles leave few, whose components are then summed in order."""
+    with np.errstate(over="ignore"):
+        own, theirs = (m * m).sum(axis=1), (n * n).sum(axis=1)
+    for i in range(0, len(m), TILE[0]):
+        for j in range(0, len(n), TILE[1]):
+            rows, columns = slice(i, i + TILE[0]), slice(j, j + TILE[1])
+            size = own[rows, None] + theirs[columns]
+            with np.errstate(over="ignore", invalid="ignore"):
+                far = size - 2 * (m[rows] @ n[columns].T) >= limit + 1e-12 * m.shape[1] * size
+            p, q = np.nonzero(~far)
+            p, q = p + i, q + j
+            keep = ids[p] != others[q]
+            p, q, d2 = p[keep], q[keep], np.zeros(int(keep.sum()))
+            with np.errstate(over="ignore"):
+                for x, y in zip(m.T, n.T, strict=True):
+                    d2 += (x[p] - y[q]) ** 2
+            keep = d2 < limit
+            yield pa.RecordBatch.from_arrays([pa.array(ids[p[keep]], pa.int64()), pa.array(others[q[keep]], pa.int64()), pa.array(d2[keep], pa.float64())], ["a", "b", "d2"])
+
+
+def close_vectors(vectors: DataFrame, limit: float) -> DataFrame:
+    """(a, b, d2) of all pairs of rows (id, array of double) with a squared distance below limit, both ways round.
+
+    Too many axes for a tree: every pair is looked at, in tiles. One side is broadcast in groups of
+    a bounded size, a pass over the other side each."""
+    spark, rows = vectors.sparkSession, vectors.select(F.col(vectors.columns[0]).cast("long"), F.col(vectors.columns[1]).cast("array<double>"))
+
+    def blocks(batches):
+        for batch in batches:
+            for ids, m in _matrices(batch):
+                packed = [pa.array([x.tobytes()], pa.binary()) for x in (ids.astype(np.int64), m)]
+                yield pa.RecordBatch.from_arrays([pa.array([len(ids)], pa.int64()), *packed], ["n", "ids", "m"])
+
+    def one_pass(group: list) -> DataFrame:
+        held = spark.sparkContext.broadcast(group)
+
+        def run(batches):
+            others = [(np.frombuffer(i, np.int64), np.frombuffer(m).reshape(n, -1)) for n, i, m in held.value]
+            for batch in batches:
+                for ids, m in _matrices(batch):
+                    for their_ids, n in others:
+                        if m.shape[1] == n.shape[1]:
+                            yield from _close(ids, m, their_ids, n, limit)
+
+        return rows.mapInArrow(run, "a long, b long, d2 double")
+
+    out, group = spark.createDataFrame([], "a long, b long, d2 double"), []
+    for row in rows.mapInArrow(blocks, "n long, ids binary, m binary").toLocalIterator():
+        if row.n:
+            group.append((row.n, bytes(row.ids), bytes(row.m)))
+        if sum(x[0] for x in group) >= VECTORS:
+            out, group = out.union(one_pass(group)), []
+    return out.union(one_pass(group)) if group else out
+
+
 def range_bucket_join(left: DataFrame, right: DataFrame, lkey: str, rkey: str, width: int) -> DataFrame:
     """Rows with abs(lkey - rkey) < width, as an equi-join on buckets of that width."""
     a = left.withColumn("_b", F.explode(F.array(*[F.floor(F.col(lkey) / width) + d for d in (-1, 0, 1)])))
