@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -40,6 +42,34 @@ def materialize(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def discard(spark: SparkSession, path: str) -> None:
+    """Deletes a scratch table that nothing reads any more."""
+    place = spark._jvm.org.apache.hadoop.fs.Path(path)
+    place.getFileSystem(spark._jsc.hadoopConfiguration()).delete(place, True)
+
+
+def sweep(spark: SparkSession) -> None:
+    """Lets the cluster delete shuffle files and broadcasts of plans that are gone; it does so when the driver collects its garbage."""
+    gc.collect()
+    spark._jvm.System.gc()
+
+
+#: A key is hot with more than this share of the rows, so there are fewer hot keys than its inverse.
+SHARE = 1000
+
+
+def join_by_share(left: DataFrame, right: DataFrame, keys: list[str], total: int) -> DataFrame:
+    """left joined with right on keys, without right's k.
+
+    right has one row for each key, and in k how many rows left has of it; total is the
+    number of left's rows. Rows with a hot key stay where they are and get right's row by
+    a broadcast of fewer than SHARE rows, so that no task gets all of a key."""
+    hot = F.col("k") * SHARE > total
+    often, seldom = right.filter(hot).drop("k"), right.filter(~hot).drop("k")
+    here = left.join(F.broadcast(often), keys)
+    return here.unionByName(left.join(F.broadcast(often.select(*keys)), keys, "left_anti").join(seldom, keys))
+
+
 #: Estimated bytes from which an estimate is checked.
 UNLIKELY = 1 << 44
 
@@ -57,7 +87,27 @@ def chunk_count(df: DataFrame, bytes_per_chunk: int = 2 << 20, least: int = 8) -
     if size >= UNLIKELY:
         text = [F.coalesce(F.octet_length(f.name), F.lit(0)).cast("long") for f in df.schema if f.dataType.simpleString() == "string"]
         size = (df.agg(F.sum(sum(text, F.lit(0).cast("long")))).first()[0] or 0) // 2
-    return int(min(max(least, size // bytes_per_chunk), 1 << 20))
+    return int(max(least, size // bytes_per_chunk))
+
+
+def task_count(df: DataFrame, bytes_per_task: int = 16 << 20, least: int = 12) -> int:
+    """Tasks for a shuffle of about what df stores, so that no task's share grows with the input."""
+    return max(least, chunk_count(df, bytes_per_task, 1))
+
+
+def release() -> None:
+    """Gives a worker's free memory back, for workers go on to other tasks."""
+    pa.default_memory_pool().release_unused()
+    if _trim is not None:
+        _trim(0)
+
+
+_libc = ctypes.CDLL(None)
+_trim = getattr(_libc, "malloc_trim", None)
+if hasattr(_libc, "mallopt"):  # large arrays go back to the system as soon as they are freed
+    _libc.mallopt(-3, 4 << 20)  # M_MMAP_THRESHOLD
+    _libc.mallopt(-1, 16 << 20)  # M_TRIM_THRESHOLD
+    pa.set_memory_pool(pa.system_memory_pool())
 
 
 def utf8_view(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:

@@ -12,14 +12,17 @@ from the least similarity: 10 at 0.85, where a link is overlooked once in 7000,
    meets in some table is in one cluster. No pairs are made.
 3. In a large cluster, each class is compared with one of its hubs; a cluster that
    this joins is done.
-4. The other clusters are dealt into blocks of bounded size and the pairs of
-   blocks into tasks. A task compares, on full sets, the pairs that share a table
-   and aren't joined yet, and returns no more links than join its documents.
-5. Components of the links.
-
-Defined results: no text or no word: an empty set, linked with nothing. Repeated
-ids are one node; a null id takes no part and keeps its row, component null. Ties
-and copies: the smallest id stands for all. Extra columns are left out."""
+4. The other clusters are dealt into blocks of a bounded number of classes and
+   shingles, by steps of the sets' size, and the pairs of blocks whose sizes allow a
+   link into tasks. A task compares, on full sets, the pairs that share a table and
+   aren't joined yet, and returns no more links than join its documents.
+5. Components of the links; nodes are document ids.
+
+Defined results: no text or no word: an empty set, linked with nothing. Repeated ids
+are one node: rows of one id belong together whatever their texts, and each row is
+returned; a row without words goes by itself even so. A null id takes no part and
+keeps its row, component null, kept true. Ties and copies: the smallest id stands for
+all. Extra columns are left out. No rows: no rows."""
 
 from __future__ import annotations
 
@@ -31,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize, slices, utf8_view
+from .common import join_by_share, materialize, release, slices, utf8_view
 from .components import components
 from .words import find, shingles
 
@@ -41,10 +44,12 @@ LEAST = (85, 100)
 ROWS = 3
 #: Links of the least similarity that may be overlooked.
 OVERLOOKED = 1 / 5000
+#: Classes in a block, and shingles.
 BLOCK = 256
+BLOCK_SHINGLES = 1 << 20
 #: Clusters of more classes are first joined by their hubs.
 LARGE = 1024
-PART_BYTES = 8 << 20
+PART_BYTES = 2 << 20
 #: Bits of the matrix of a block pair's sets.
 MATRIX_BYTES = 64 << 20
 
@@ -77,7 +82,7 @@ def bands_of(sets: list[np.ndarray], factors: np.ndarray) -> np.ndarray:
 
 
 def signatures(docs: DataFrame, bands_each: int) -> DataFrame:
-    """doc_id, n, fp (a hash of the whole set), bands."""
+    """doc_id, n, fp (a hash of the whole set), bands, and what tells the texts of one id apart, of (doc_id, text, tells)."""
     factors = _factors(bands_each)
 
     def sign(batches):
@@ -95,25 +100,27 @@ def signatures(docs: DataFrame, bands_each: int) -> DataFrame:
                         pa.array([len(s) for s in sets], pa.int64()),
                         pa.array([hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None for s in sets], pa.binary()),
                         pa.array(bands, pa.list_(pa.int64())),
+                        batch.column(2),
                     ],
-                    ["doc_id", "n", "fp", "bands"],
+                    ["doc_id", "n", "fp", "bands", "tells"],
                 )
+        release()
 
-    return docs.mapInArrow(sign, "doc_id long, n long, fp binary, bands array<long>")
+    return docs.mapInArrow(sign, "doc_id long, n long, fp binary, bands array<long>, tells long")
 
 
 def _table_edges(classes: DataFrame, bands_each: int) -> DataFrame:
     """(u, v): class and hub, for each table bucket of two classes or more."""
-    keys = classes.select("rep", F.posexplode("bands").alias("at", "band"))
-    shared = keys.groupBy("at", "band").agg(F.count("*").alias("k")).filter("k > 1").select("at", "band")
-    mine = keys.join(shared, ["at", "band"]).groupBy("rep").agg(
+    keys = classes.select("class", F.posexplode("bands").alias("at", "band"))
+    shared = keys.groupBy("at", "band").agg(F.count("*").alias("k")).filter("k > 1")
+    mine = join_by_share(keys, shared, ["at", "band"], classes.count() * 2 * bands_each).groupBy("class").agg(
         F.collect_list(F.when(F.col("at") < bands_each, F.struct("at", "band"))).alias("a"),
         F.collect_list(F.when(F.col("at") >= bands_each, F.struct("at", "band"))).alias("b"),
     )
-    tables = mine.select("rep", F.explode("a").alias("a"), "b").select("rep", "a", F.explode("b").alias("b")).select("rep", F.xxhash64("a.at", "a.band", "b.at", "b.band").alias("key"))
+    tables = mine.select("class", F.explode("a").alias("a"), "b").select("class", "a", F.explode("b").alias("b")).select("class", F.xxhash64("a.at", "a.band", "b.at", "b.band").alias("key"))
     tables = materialize(tables)
-    hubs = tables.groupBy("key").agg(F.min("rep").alias("hub"), F.count("*").alias("k")).filter("k > 1").select("key", "hub")
-    return tables.join(hubs, "key").filter("rep <> hub").select(F.col("rep").alias("u"), F.col("hub").alias("v")).distinct()
+    hubs = tables.groupBy("key").agg(F.min("class").alias("hub"), F.count("*").alias("k")).filter("k > 1")
+    return join_by_share(tables, hubs, ["key"], tables.count()).filter("class <> hub").select(F.col("class").alias("u"), F.col("hub").alias("v")).distinct()
 
 
 def _linked(a: int, b: int, both: np.ndarray, least: tuple[int, int]) -> np.ndarray:
@@ -121,18 +128,18 @@ def _linked(a: int, b: int, both: np.ndarray, least: tuple[int, int]) -> np.ndar
 
 
 def _hub_links(batches, least: tuple[int, int]):
-    """(doc, hub) where the texts of (doc, text, hub, hub text) are similar enough."""
+    """(id, hub's id) where the texts of (id, text, hub, hub's text, hub's id) are similar enough."""
     for whole in batches:
         for batch in slices(whole, 1, PART_BYTES):
             out, hubs = [], {}
-            hub_ids, hub_text = batch.column(2).to_pylist(), batch.column(3)
+            hub_ids, hub_text, hub_docs = batch.column(2).to_pylist(), batch.column(3), batch.column(4).to_pylist()
             first = {h: i for i, h in reversed(list(enumerate(hub_ids)))}
             for h, s in zip(first, sets_of(hub_text.take(pa.array(list(first.values())))), strict=True):
                 hubs[h] = s
-            for doc, h, s in zip(batch.column(0).to_pylist(), hub_ids, sets_of(batch.column(1)), strict=True):
+            for doc, h, hub_doc, s in zip(batch.column(0).to_pylist(), hub_ids, hub_docs, sets_of(batch.column(1)), strict=True):
                 both = len(np.intersect1d(s, hubs[h], assume_unique=True))
                 if _linked(len(s), len(hubs[h]), both, least):
-                    out.append((doc, h))
+                    out.append((doc, hub_doc))
             yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in out], pa.int64()) for i in (0, 1)], ["u", "v"])
 
 
@@ -184,48 +191,65 @@ def _block_links(group: pa.Table, least: tuple[int, int], bands_each: int) -> pa
 def groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: tuple[int, int] = LEAST) -> DataFrame:
     """doc_id, n_shingles, component_id, kept of every row; least is the least similarity of a link, as a fraction."""
     bands_each = band_count(least)
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).withColumn("tells", F.xxhash64("text"))
     signed = materialize(signatures(rows, bands_each))
-    classes = signed.filter("n > 0 AND doc_id IS NOT NULL").groupBy("fp").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"))
+    some = signed.filter("n > 0 AND doc_id IS NOT NULL")
+    classes = some.groupBy("fp").agg(F.min(F.struct("doc_id", "tells")).alias("first"), F.first("bands").alias("bands"), F.first("n").alias("n"), F.count("*").alias("k"))
+    classes = materialize(classes.select(F.monotonically_increasing_id().alias("class"), "fp", "k", F.col("first.doc_id").alias("rep"), F.col("first.tells").alias("tells"), "n", "bands"))
     edges = materialize(_table_edges(classes, bands_each))
-    clusters = components(edges).withColumnRenamed("node", "rep").withColumnRenamed("root", "cluster")
-    members = materialize(clusters.join(classes.groupBy("rep").agg(F.first("bands").alias("bands")), "rep"))
-    sizes = members.groupBy("cluster").agg(F.count("*").alias("size"))
-    texts = materialize(rows.join(members.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi").dropDuplicates(["doc_id"]))
-
-    # Large clusters: one hub for each class, the hub's text joined to the class's.
-    large = members.join(sizes.filter(F.col("size") > LARGE), "cluster").select(F.col("rep").alias("u"))
-    to_hub = edges.join(large, "u").groupBy("u").agg(F.min("v").alias("v"))
-    pairs = to_hub.join(texts.withColumnsRenamed({"doc_id": "u", "text": "t"}), "u").join(texts.withColumnsRenamed({"doc_id": "v", "text": "hub_text"}), "v")
-    hub_links = materialize(pairs.select("u", "t", "v", "hub_text").mapInArrow(partial(_hub_links, least=least), "u long, v long"))
-
-    known = components(hub_links).withColumnsRenamed({"node": "rep", "root": "known"})
+    clusters = components(edges).withColumnRenamed("node", "class").withColumnRenamed("root", "cluster")
+    members = materialize(clusters.join(classes.drop("fp", "k"), "class"))
+    sizes = members.groupBy("cluster").agg(F.count("*").alias("k"))
+    of_class = members.select("class", F.col("rep").alias("doc_id"), "tells")
+    texts = materialize(rows.join(of_class, ["doc_id", "tells"]).dropDuplicates(["doc_id", "tells"]).select("class", F.col("doc_id").alias("rep"), "text"))
+
+    # Large clusters: one hub for each class, the hub's text dealt to some of its classes at a time.
+    large = join_by_share(members, sizes.filter(F.col("k") > LARGE), ["cluster"], members.count()).select(F.col("class").alias("u"), "n")
+    to_hub = materialize(edges.join(large, "u").groupBy("u", "n").agg(F.min("v").alias("v")))
+    parts = F.ceil(F.greatest(F.col("k") / BLOCK, F.col("shingles") / BLOCK_SHINGLES)).alias("parts")
+    hubs = to_hub.groupBy("v").agg(F.count("*").alias("k"), F.sum("n").alias("shingles")).select("v", "k", parts)
+    dealt = join_by_share(to_hub, hubs, ["v"], to_hub.count()).select("u", "v", F.pmod(F.xxhash64("u"), "parts").alias("part"))
+    hub_texts = dealt.select("v", "part").distinct().join(texts.withColumnsRenamed({"class": "v", "text": "hub_text", "rep": "hub_rep"}), "v")
+    pairs = dealt.join(texts.withColumnsRenamed({"class": "u", "text": "t"}), "u").join(hub_texts, ["v", "part"])
+    hub_links = pairs.select("rep", "t", "v", "hub_text", "hub_rep").mapInArrow(partial(_hub_links, least=least), "u long, v long")
+    # An id with several texts may be in several classes, which it joins.
+    ids = some.groupBy("doc_id").agg(F.min("tells").alias("a"), F.max("tells").alias("b")).filter("a <> b").select("doc_id")
+    own_links = some.join(ids, "doc_id").select("doc_id", "fp").distinct().join(classes.select("fp", "rep"), "fp").select(F.col("doc_id").alias("u"), F.col("rep").alias("v"))
+    first_links = materialize(hub_links.union(own_links).filter("u <> v").distinct())
+
+    known = components(first_links).withColumnsRenamed({"node": "rep", "root": "known"})
     placed = members.join(known, "rep", "left").withColumn("known", F.coalesce("known", "rep"))
-    parts = placed.groupBy("cluster").agg(F.count("*").alias("size"), F.min("known").alias("a"), F.max("known").alias("b")).filter("a <> b").select("cluster", "size")
-    links = hub_links.union(_links_in_blocks(placed.join(parts, "cluster"), texts, least, bands_each)) if not parts.isEmpty() else hub_links
-    roots = components(links).withColumnsRenamed({"node": "rep", "root": "component"})
-    of_class = classes.select("fp", "rep").join(roots, "rep", "left").select("fp", F.coalesce("component", "rep").alias("component"))
-    out = signed.select("doc_id", "n", "fp").join(of_class, "fp", "left")
-    whose = F.when(F.col("doc_id").isNull(), F.lit(None)).otherwise(F.coalesce("component", "doc_id"))
-    return out.select("doc_id", F.col("n").alias("n_shingles"), whose.alias("component_id"), F.coalesce(whose == F.col("doc_id"), F.lit(True)).alias("kept"))
+    apart = placed.groupBy("cluster").agg(F.count("*").alias("k"), F.sum("n").alias("shingles"), F.min("known").alias("a"), F.max("known").alias("b")).filter("a <> b").select("cluster", "k", F.col("k").alias("size"), "shingles")
+    links = first_links
+    if not apart.isEmpty():
+        links = links.union(_links_in_blocks(materialize(join_by_share(placed, apart, ["cluster"], members.count())), texts.drop("rep"), least, bands_each))
+    roots = components(links).withColumnRenamed("root", "component")
+    by_class = classes.select("fp", "k", F.col("rep").alias("node")).join(roots, "node", "left").select("fp", "k", F.coalesce("component", "node").alias("component_id"))
+    out = join_by_share(some.select("doc_id", "n", "fp"), by_class, ["fp"], some.count()).select("doc_id", F.col("n").alias("n_shingles"), "component_id")
+    bare = signed.filter("n = 0 OR doc_id IS NULL").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"))
+    return out.unionByName(bare).withColumn("kept", F.coalesce(F.col("component_id") == F.col("doc_id"), F.lit(True)))
 
 
 def _links_in_blocks(placed: DataFrame, texts: DataFrame, least: tuple[int, int], bands_each: int) -> DataFrame:
     """Links of clusters that are not yet joined, from tasks of two blocks each.
 
+    Sets whose sizes are more than a step apart can't link; a step is the least similarity.
     What is joined already, if large, has blocks of its own, so that two blocks within it
     need no task; the rest is dealt by hash. No task holds a whole cluster."""
-    joined = placed.groupBy("known").agg(F.count("*").alias("own"))
-    of_own = F.ceil(F.col("own") / BLOCK).cast("int")
-    of_rest = F.ceil(F.col("size") / BLOCK).cast("int")
-    spread = lambda n: F.pmod(F.xxhash64("rep"), n)
-    bucket = F.when(F.col("own") >= BLOCK, F.concat_ws("/", "known", spread(of_own))).otherwise(spread(of_rest).cast("string"))
-    blocks = placed.join(joined, "known").withColumn("bucket", bucket)
-    kinds = blocks.groupBy("cluster", "bucket").agg(F.count("*").alias("k"), F.min("known").alias("a"), F.max("known").alias("b"))
-    left = kinds.select("cluster", F.col("bucket").alias("i"), F.col("a").alias("a1"), F.col("b").alias("b1"))
-    right = kinds.select("cluster", F.col("bucket").alias("j"), F.col("a").alias("a2"), F.col("b").alias("b2"))
-    tasks = left.join(right, "cluster").filter("i <= j AND NOT (a1 = b1 AND a2 = b2 AND a1 = a2)").select("cluster", "i", "j")
+    step = F.floor(F.log(F.col("n").cast("double")) / float(np.log(least[1] / least[0]))).cast("int")
+    blocks_of = lambda count, shingles: F.ceil(F.greatest(count / BLOCK, shingles / BLOCK_SHINGLES)).cast("int")
+    joined = placed.groupBy("known").agg(F.count("*").alias("k"), F.count("*").alias("own"), F.sum("n").alias("own_shingles"))
+    spread = lambda n: F.pmod(F.xxhash64("class"), n)
+    apart = (F.col("own") >= BLOCK) | (F.col("own_shingles") >= BLOCK_SHINGLES)
+    bucket = F.when(apart, F.concat_ws("/", "known", spread(blocks_of(F.col("own"), F.col("own_shingles"))))).otherwise(spread(blocks_of(F.col("size"), F.col("shingles"))).cast("string"))
+    few = (F.col("size") <= BLOCK) & (F.col("shingles") <= BLOCK_SHINGLES)  # one block whatever the sizes
+    stepped = join_by_share(placed, joined, ["known"], placed.count()).withColumn("step", F.when(few, F.lit(0)).otherwise(step))
+    blocks = stepped.withColumn("bucket", F.when(few, F.lit("0")).otherwise(F.concat_ws(":", "step", bucket)))
+    kinds = blocks.groupBy("cluster", "step", "bucket").agg(F.min("known").alias("a"), F.max("known").alias("b"))
+    left = kinds.select("cluster", F.col("step").alias("s1"), F.col("bucket").alias("i"), F.col("a").alias("a1"), F.col("b").alias("b1"))
+    right = kinds.select("cluster", F.col("step").alias("s2"), F.col("bucket").alias("j"), F.col("a").alias("a2"), F.col("b").alias("b2"))
+    tasks = left.join(right, "cluster").filter("i <= j AND abs(s1 - s2) <= 1 AND NOT (a1 = b1 AND a2 = b2 AND a1 = a2)").select("cluster", "i", "j")
     halves = tasks.select("cluster", "i", "j", F.explode(F.array_distinct(F.array("i", "j"))).alias("bucket"))
-    data = blocks.join(texts.withColumnRenamed("doc_id", "rep"), "rep").select("cluster", "bucket", "rep", "known", "bands", "text")
+    data = blocks.join(texts, "class").select("cluster", "bucket", "rep", "known", "bands", "text")
     dealt = halves.join(data, ["cluster", "bucket"]).withColumnRenamed("bucket", "part")
     return materialize(dealt.groupBy("cluster", "i", "j").applyInArrow(lambda group: _block_links(group, least, bands_each), "u long, v long"))
