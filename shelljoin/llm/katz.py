@@ -1,41 +1,49 @@
-"""Language-model scores by Katz backoff over words and pairs of words.
+"""Language-model scores by Katz backoff over word sequences of up to `order` words.
 
-Counts of up to `k` are discounted by Good-Turing; what they give up goes to unseen
-successors in proportion to the lower order, with backoff weights that make each
-context's probabilities add to one. The last order keeps a share for all unknown
-words together.
+Counts of up to `k` are discounted by Good-Turing, each order with its own counts of
+counts; what they give up goes to unseen successors in proportion to the order below,
+with backoff weights that make each context's probabilities add to one. The last order
+keeps a share for all unknown words together. Histories are padded with a start mark.
 
 The count tables are partitioned by hash and never leave their partitions. A chunk
 is some megabytes of a task's texts, stored as word numbers. It sends its distinct
-words, then its distinct pairs, each to the partition that holds it, and gets the
-counts back: so each order costs messages of distinct entries, however often they
-occur. Word counts come first, since they place the pairs: pairs are kept by context,
-and a frequent context is spread over several partitions by successor. A context's
-sums (how many successors of each small count, the lower order's mass of the seen
-ones) come back with the pairs and give its backoff weight. Each token is then
-evaluated from the pair down.
-
-Words are known by 64-bit hashes. Only counts of counts reach the driver.
+words, then, order by order, its distinct sequences, each to the partition that holds
+it, and gets the counts back: so each order costs messages of distinct entries, however
+often they occur. Sequences are kept by context, and a frequent context is spread over
+several partitions by successor. A context's sums (how many successors of each small
+count, the lower order's mass of the seen ones) come back where a chunk has an unseen
+successor, and give the backoff weight. Each token is then evaluated from the highest
+order down.
+
+Words are known by 64-bit hashes, sequences by their words' numbers. Counts of counts
+are added up by Spark; the driver gets one row for each.
+
+Good-Turing needs counts of counts that fall evenly. Where a factor is not between 0
+and 1, counts of counts are smoothed by a straight line in logarithms; where they allow
+none that falls steeply enough, half a count goes. A context whose counts all exceed `k`
+gives up nothing; then one is added to its size.
 
 Defined results: null text is empty: one end. Empty training set: every token is
 unknown and has probability 1. Repeated rows count and are returned each. A null id
-is returned as such."""
+is returned as such; a null in the training column is held out. No rows: no rows.
+Other columns are left out."""
 
 from __future__ import annotations
 
 import pickle
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute
 import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import chunk_count, scratch_path, slices, utf8_view
+from .common import chunk_count, discard, release, scratch_path, slices, sweep, task_count, utf8_view
 from .words import find, mixed
 
 K = 5
+ORDER = 3
 CHUNK_BYTES = 16 << 20
 PART_BYTES = 2 << 20
 #: Tokens of a context for each partition that holds it.
@@ -59,6 +67,17 @@ def _slim(x: np.ndarray) -> np.ndarray:
     return x.astype(np.uint8 if most < 1 << 8 else np.uint16 if most < 1 << 16 else np.uint32 if most < 1 << 32 else np.int64)
 
 
+def _squeezed(x: np.ndarray) -> tuple[str, bytes]:
+    """Numbers from 0 on, in as few bytes as the largest needs, byte by byte."""
+    x = _slim(x)
+    return x.dtype.char, x.view(np.uint8).reshape(-1, x.itemsize).T.tobytes()
+
+
+def _whole(x: tuple[str, bytes]) -> np.ndarray:
+    kind = np.dtype(x[0])
+    return np.ascontiguousarray(np.frombuffer(x[1], np.uint8).reshape(kind.itemsize, -1).T).view(kind).reshape(-1).astype(np.int64)
+
+
 def _table(rows: list[tuple], kinds: dict[str, pa.DataType] = _ROWS) -> pa.Table:
     columns = list(zip(*rows, strict=True)) or [()] * len(kinds)
     return pa.table([pa.array(c, k) for c, k in zip(columns, kinds.values(), strict=True)], names=list(kinds))
@@ -72,15 +91,22 @@ class Discounts:
     """Good-Turing factors of the counts 1 to k, from counts of counts n[1] to n[k + 1]."""
 
     def __init__(self, n: np.ndarray, k: int = K):
-        n = np.asarray(n, float)
-        self.factor = np.ones(k + 2)
+        n, r = np.asarray(n, float), np.arange(1, k + 1)
+        self.k, self.factor = k, np.ones(k + 2)
         with np.errstate(divide="ignore", invalid="ignore"):
             common = (k + 1) * n[k + 1] / n[1]
-            r = np.arange(1, k + 1)
             d = ((r + 1) * n[2 : k + 2] / (r * n[1 : k + 1]) - common) / (1 - common)
-        # Where counts of counts are too few or uneven for Good-Turing, half a count goes.
-        self.factor[1 : k + 1] = np.where(np.isfinite(d) & (d > 0) & (d < 1), d, (r - 0.5) / r)
-        self.k = k
+        if not (np.isfinite(d) & (d > 0) & (d < 1)).all():
+            d = self._smoothed(n, r)
+        self.factor[1 : k + 1] = d
+
+    @staticmethod
+    def _smoothed(n: np.ndarray, r: np.ndarray) -> np.ndarray:
+        """Factors from a straight line through log n of log r."""
+        some = np.arange(1, len(r) + 2)
+        some = some[n[some] > 0]
+        slope = np.polyfit(np.log(some), np.log(n[some]), 1)[0] if len(some) > 1 else 0.0
+        return ((r + 1) / r) ** (slope + 1) if slope < -1 else (r - 0.5) / r
 
     def of(self, counts: np.ndarray) -> np.ndarray:
         return self.factor[np.minimum(counts, self.k + 1)]
@@ -111,6 +137,8 @@ def _chunks(batches):
             size += n
     if held:
         yield held
+    held = []
+    release()
 
 
 def _store(buckets: int):
@@ -125,8 +153,7 @@ def _store(buckets: int):
                 data, offsets = utf8_view(part.column(2))
                 _, _, text, h = find(data, offsets)
                 n = np.bincount(text, minlength=part.num_rows)
-                ends = np.cumsum(n)
-                hashes.append(np.insert(h, ends, _END))  # an end behind each text's words
+                hashes.append(np.insert(h, np.cumsum(n), _END))  # an end behind each text's words
                 lengths.append(n + 1)
             hashes, lengths, train = np.concatenate(hashes), np.concatenate(lengths), np.array(train, bool)
             words, code = np.unique(hashes, return_inverse=True)
@@ -139,124 +166,237 @@ def _store(buckets: int):
             often = np.argsort(-np.bincount(code, minlength=len(words)), kind="stable")
             rank = np.empty_like(often)
             rank[often] = np.arange(len(often))
-            planes = rank[code].astype("<u4").view(np.uint8).reshape(-1, 4).T.tobytes()
             chunk = int(np.frombuffer(np.random.bytes(8), np.int64)[0])  # stored with what it names
             edge = _edges(bucket)
-            state = _pack((ids, _slim(lengths), train, _slim(often), planes, bucket[edge[:-1]], _slim(np.diff(edge))))
+            state = _pack((ids, _slim(lengths), train, _slim(often), _squeezed(rank[code]), bucket[edge[:-1]], _slim(np.diff(edge))))
             rows = [(_STATE, chunk, chunk, state)]
             rows += [(_ASK, int(bucket[a]), chunk, _pack((words[a:b], _slim(seen[a:b])))) for a, b in zip(edge[:-1], edge[1:], strict=True)]
-            rows.append((_STAT, 0, chunk, _pack((int(lengths[train].sum()), int(train.sum())))))
+            rows.append(_stat([int(lengths[train].sum()), int(train.sum())]))
             yield from _table(rows).to_batches()
 
     return run
 
 
+def _stat(numbers) -> tuple:
+    return _STAT, 0, 0, np.asarray(numbers, "<i8").tobytes()
+
+
 def _count_words(buckets: int):
-    """Each asking chunk's counts and numbers of its words, and counts of counts."""
+    """Each asking chunk's counts and numbers of its words, and counts of counts. Frequent words get small numbers."""
 
     def run(group: pa.Table) -> pa.Table:
         bucket = group.column("key")[0].as_py()
         asked = [_unpack(b) for b in group.column("blob").to_pylist()]
         words, at = np.unique(np.concatenate([w for w, _ in asked]), return_inverse=True)
         count = np.bincount(at, np.concatenate([n for _, n in asked]).astype(float), minlength=len(words)).astype(np.int64)
+        often = np.argsort(-count, kind="stable")
+        number = np.empty_like(often)
+        number[often] = np.arange(len(often))
         cut = np.cumsum([len(w) for w, _ in asked])[:-1]
-        rows = [(_TELL, bucket, c, _pack((_slim(i), _slim(count[i])))) for c, i in zip(group.column("chunk").to_pylist(), np.split(at, cut), strict=True)]
-        rows.append((_STAT, bucket, 0, _pack((np.bincount(np.minimum(count, K + 2), minlength=K + 3), int((count > 0).sum())))))
+        rows = [(_TELL, bucket, c, _pack((_slim(number[i]), _slim(count[i])))) for c, i in zip(group.column("chunk").to_pylist(), np.split(at, cut), strict=True)]
+        rows.append(_stat([*np.bincount(np.minimum(count, K + 2), minlength=K + 3), int((count > 0).sum())]))
         return _table(rows)
 
     return run
 
 
+def _bucket_of(numbers: list[np.ndarray], share: np.ndarray, buckets: int) -> np.ndarray:
+    """The partition of a context's share, from the words' numbers."""
+    x = share.astype(np.uint64)
+    for n in numbers:
+        x = mixed(x + n.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+    return (x % np.uint64(buckets)).astype(np.int64)
+
+
+class Level:
+    """A chunk's distinct sequences of one length, in the order of their context and last word.
+
+    context and last: which of the chunk's contexts (0 is that of text starts alone) and words;
+    at: each token's sequence; below: the sequence without its first word, one level lower."""
+
+    def __init__(self, chunk: Chunk, lower: Level | None, numbers: list[np.ndarray], context_count: np.ndarray, buckets: int):
+        n = len(chunk.number)
+        before = np.concatenate(([0], (chunk.code if lower is None else lower.at)[:-1] + 1))
+        before[chunk.begin] = 0
+        key, first, self.at = np.unique(before * n + chunk.code, return_index=True, return_inverse=True)
+        self.last, which = key % n, key // n
+        self.below = chunk.code[first] if lower is None else lower.at[first]
+        self.seen = np.bincount(self.at[chunk.in_train], minlength=len(key))
+        edge = _edges(which)
+        some = which[edge[:-1]]  # the contexts that occur
+        self.context = np.repeat(np.arange(len(some)), np.diff(edge))
+        self.first = edge[:-1]
+        self.numbers, self.context_count = [x[some] for x in numbers], context_count[some]
+        spread = 1 + self.context_count // SPREAD
+        share = chunk.number[self.last] % spread[self.context]
+        self.bucket = _bucket_of([x[self.context] for x in self.numbers], share, buckets)
+        self.order = np.argsort(self.bucket, kind="stable")
+        # A frequent context asks all its partitions, whether it has sequences there or not.
+        self.hot = spread > 1
+        hot = np.flatnonzero(self.hot)
+        self.mark = np.repeat(hot, spread[hot])
+        share = np.arange(len(self.mark)) - np.repeat(np.cumsum(spread[hot]) - spread[hot], spread[hot])
+        self.mark_bucket = _bucket_of([x[self.mark] for x in self.numbers], share, buckets)
+        self.count = self.probability = None
+
+    def parts(self) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+        """(bucket, sequences, contexts) in the order of buckets."""
+        marks: dict[int, np.ndarray] = {b: self.mark[self.mark_bucket == b] for b in np.unique(self.mark_bucket).tolist()}
+        edge = _edges(self.bucket[self.order])
+        spans = {int(self.bucket[self.order[a]]): self.order[a:b] for a, b in zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True)}
+        none = np.zeros(0, np.int64)
+        for b in sorted(set(spans) | set(marks)):
+            some = spans.get(b, none)
+            own = self.context[some]
+            contexts = own[_edges(own)[:-1]] if len(own) else none
+            yield b, some, np.union1d(contexts, marks[b]) if b in marks else contexts
+
+    def hear(self, told: dict[int, bytes], discounts: Discounts) -> None:
+        """Takes in the partitions' answers: counts, sizes of contexts, and backoff weights where they are needed."""
+        self.count, found = np.zeros(len(self.last), np.int64), []
+        alone = np.zeros(len(self.context_count), bool)  # nothing is given up
+        for b, some, contexts in self.parts():
+            count, nothing, wanted, small, large, mass = _unpack(told[b])
+            self.count[some] = _whole(count)
+            alone[contexts] |= np.unpackbits(nothing, count=len(contexts)).astype(bool)
+            found.append((contexts[_whole(wanted)], _whole(small).reshape(-1, K), _whole(large), mass))
+        contexts, at = np.unique(np.concatenate([c for c, *_ in found]), return_inverse=True)
+        add = lambda x: np.bincount(at, x, minlength=len(contexts))
+        small, r, d = np.concatenate([s for _, s, _, _ in found]), np.arange(1, K + 1), discounts.factor[1 : K + 1]
+        kept = add(small @ (r * d) + np.concatenate([x for *_, x, _ in found]))
+        alone[contexts] = add(small.sum(axis=1)) == 0
+        self.size = np.maximum(self.context_count + alone, 1).astype(float)
+        mass = add(np.concatenate([m for *_, m in found]))
+        self.backoff = np.ones(len(self.context_count))  # of a context that was not seen
+        self.backoff[contexts] = (self.size[contexts] - kept) / self.size[contexts] / (1 - mass)
+        self.discounts = discounts
+
+    def evaluate(self, lower: np.ndarray) -> np.ndarray:
+        """Each sequence's probability of its last word, from the probabilities one level lower."""
+        seen = self.discounts.of(self.count) * self.count / self.size[self.context]
+        return np.where(self.count > 0, seen, self.backoff[self.context] * lower[self.below])
+
+
 class Chunk:
-    """A stored chunk with its words' counts: tokens, contexts and distinct pairs, in the order of their partitions."""
+    """A stored chunk with what it has been told so far: {order: {bucket: answer}}, and its sequences of up to order words."""
 
-    def __init__(self, state: bytes, told: dict[int, bytes], buckets: int, train_texts: int):
-        self.ids, lengths, self.train, often, planes, parts, sizes = _unpack(state)
+    def __init__(self, state: bytes, told: dict[int, dict[int, bytes]], order: int, buckets: int, train_texts: int, discounts: list[Discounts]):
+        self.ids, lengths, self.train, often, code, parts, sizes = _unpack(state)
         self.lengths = lengths.astype(np.int64)
-        rank = np.ascontiguousarray(np.frombuffer(planes, np.uint8).reshape(4, -1).T).view("<u4").reshape(-1)
-        code = often.astype(np.int64)[rank]
         number, count = [], []
         for b in parts.tolist():
-            n, c = _unpack(told[b])
-            number.append(n.astype(np.int64) * buckets + b)
+            n, c = _unpack(told[1][b])
+            number.append(n.astype(np.int64) * buckets + b + 1)  # 0 is the start
             count.append(c.astype(np.int64))
         number, count = np.concatenate(number), np.concatenate(count)
+        by_number = np.argsort(number)
+        place = np.empty_like(by_number)
+        place[by_number] = np.arange(len(by_number))
+        self.number, self.count = number[by_number], count[by_number]
+        self.code = place[often.astype(np.int64)[_whole(code)]]
         self.begin = np.cumsum(self.lengths) - self.lengths
-        # One more word stands for the place before a text.
-        before = np.concatenate(([len(number)], code[:-1]))
-        before[self.begin] = len(number)
-        number, context_count = np.append(number, -1), np.append(count, train_texts)
-        self.token_count = count[code]
-        pairs, self.pair = np.unique(before * (len(number) + 1) + code, return_inverse=True)
-        first, second = pairs // (len(number) + 1), pairs % (len(number) + 1)
-        self.first, self.second = number[first], number[second]
-        self.first_count, self.second_count = context_count[first], count[second]
-        self.seen = np.bincount(self.pair[np.repeat(self.train, self.lengths)], minlength=len(pairs))
-        spread = 1 + self.first_count // SPREAD
-        self.bucket = _pair_bucket(self.first, self.second % spread, buckets)
-        order = np.lexsort((self.second, self.first, self.bucket))
-        place = np.empty(len(order), np.int64)
-        place[order] = np.arange(len(order))
-        self.pair = place[self.pair]
-        for name in ("first", "second", "first_count", "second_count", "seen", "bucket"):
-            setattr(self, name, getattr(self, name)[order])
-        # A frequent context asks all its partitions, whether it has pairs there or not.
-        many = np.unique(self.first[self.first_count >= SPREAD])
-        shares = [1 + int(self.first_count[np.searchsorted(self.first, x, sorter=np.argsort(self.first))]) // SPREAD for x in many]
-        self.mark_first = np.repeat(many, np.array(shares, np.int64)) if len(many) else np.zeros(0, np.int64)
-        mark_share = np.concatenate([np.arange(s) for s in shares]) if shares else np.zeros(0, np.int64)
-        self.mark_bucket = _pair_bucket(self.mark_first, mark_share, buckets)
-
-    def parts(self):
-        """(bucket, slice of the pairs, contexts asked for there) in order."""
-        marks = {b: np.unique(self.mark_first[self.mark_bucket == b]) for b in np.unique(self.mark_bucket).tolist()}
-        edge = _edges(self.bucket)
-        spans = {int(self.bucket[a]): slice(a, b) for a, b in zip(edge[:-1], edge[1:], strict=True)}
-        none = np.zeros(0, np.int64)
-        for b in sorted(set(spans) | set(marks)):
-            span = spans.get(b, slice(0, 0))
-            yield b, span, np.union1d(self.first[span], marks.get(b, none))
+        self.in_train = np.repeat(self.train, self.lengths)
+        self.levels: list[Level] = []
+        numbers, counts = [np.append(0, self.number)], np.append(train_texts, self.count)
+        for k in range(2, order + 1):
+            lower = self.levels[-1] if self.levels else None
+            level = Level(self, lower, numbers, counts, buckets)
+            self.levels.append(level)
+            if k in told:
+                level.hear(told[k], discounts[k - 2])
+                numbers = [np.append(0, x[level.context]) for x in level.numbers] + [np.append(0, self.number[level.last])]
+                counts = np.append(train_texts, level.count)
 
 
-def _pair_bucket(first: np.ndarray, share: np.ndarray, buckets: int) -> np.ndarray:
-    return (mixed(first.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + share.astype(np.uint64)) % np.uint64(buckets)).astype(np.int64)
+def _told(answers: pa.Table) -> dict[int, dict[int, bytes]]:
+    out: dict[int, dict[int, bytes]] = {}
+    for k, b, blob in zip(answers.column("kind").to_pylist(), answers.column("key").to_pylist(), answers.column("blob").to_pylist(), strict=True):
+        out.setdefault(k, {})[b] = blob
+    return out
 
 
-def _told(answers: pa.Table) -> dict[int, bytes]:
-    return dict(zip(answers.column("key").to_pylist(), answers.column("blob").to_pylist(), strict=True))
+def _ask(buckets: int, train_texts: int, discounts: list[Discounts]):
+    """A chunk's distinct sequences of the next order, by partition of their context."""
 
-
-def _ask_pairs(buckets: int, train_texts: int):
     def run(states: pa.Table, answers: pa.Table) -> pa.Table:
         rows = []
         for name, state in zip(states.column("chunk").to_pylist(), states.column("blob").to_pylist(), strict=True):
-            chunk = Chunk(state, _told(answers), buckets, train_texts)
-            for b, span, contexts in chunk.parts():
-                at = np.searchsorted(contexts, chunk.first[span])
-                rows.append((_ASK, b, name, _pack((contexts, _slim(np.diff(at, prepend=0)), _slim(chunk.second[span]), _slim(chunk.seen[span]), _slim(chunk.second_count[span])))))
+            told = _told(answers)
+            chunk = Chunk(state, told, len(told) + 1, buckets, train_texts, discounts)
+            level = chunk.levels[-1]
+            if len(chunk.levels) > 1:
+                below = chunk.levels[-2]
+                lower, size = below.count[level.below], below.size[below.context[level.below]]
+            else:
+                lower, size = chunk.count[level.below], None
+            for b, some, contexts in level.parts():
+                own = np.searchsorted(contexts, level.context[some])
+                numbers = [_squeezed(np.diff(level.numbers[0][contexts], prepend=0)), *(_squeezed(x[contexts]) for x in level.numbers[1:])]
+                seen = level.seen[some]
+                # The lower order's count and size matter only of what was seen in training.
+                asked = (numbers, _squeezed(np.bincount(own, minlength=len(contexts))), np.packbits(level.hot[contexts]), _squeezed(chunk.number[level.last[some]]), _squeezed(seen), _squeezed(lower[some][seen > 0]))
+                rows.append((_ASK, b, name, _pack((*asked, None if size is None else _squeezed(_by_context(size[some], own, len(contexts)).astype(np.int64))))))
+        release()
         return _table(rows)
 
     return run
 
 
-def _count_pairs(words: Unigrams):
+def _by_context(values: np.ndarray, own: np.ndarray, n: int) -> np.ndarray:
+    """The value that all of a context's sequences have; 0 without a sequence."""
+    out = np.zeros(n)
+    out[own] = values
+    return out
+
+
+def _count(lower_words: Unigrams | None, lower: Discounts | None):
+    """Each asking chunk's counts, and for the contexts that want them what their backoff weights need."""
+
     def run(group: pa.Table) -> pa.Table:
         asked = [_unpack(b) for b in group.column("blob").to_pylist()]
-        contexts = np.unique(np.concatenate([c for c, *_ in asked]))
-        first = np.concatenate([np.searchsorted(contexts, c)[np.cumsum(d.astype(np.int64))] if len(d) else np.zeros(0, np.int64) for c, d, *_ in asked])
-        second, other = np.unique(np.concatenate([s.astype(np.int64) for _, _, s, _, _ in asked]), return_inverse=True)
-        _, one, at = np.unique(first * max(len(second), 1) + other, return_index=True, return_inverse=True)
-        count = np.bincount(at, np.concatenate([n for *_, n, _ in asked]).astype(float), minlength=len(one)).astype(np.int64)
-        lower = np.concatenate([n for *_, n in asked]).astype(np.int64)[one]
-        owner, seen = first[one], count > 0
-        small = np.bincount(owner * (K + 2) + np.minimum(count, K + 1), minlength=len(contexts) * (K + 2)).reshape(-1, K + 2)
-        large = np.bincount(owner, np.where(count > K, count, 0), minlength=len(contexts)).astype(np.int64)
-        mass = np.bincount(owner, np.where(seen, words.of(lower), 0), minlength=len(contexts))
-        cut, rows = np.cumsum([len(s) for _, _, s, _, _ in asked])[:-1], []
-        for name, (c, *_), i in zip(group.column("chunk").to_pylist(), asked, np.split(at, cut), strict=True):
-            k = np.searchsorted(contexts, c)
-            rows.append((_TELL, group.column("key")[0].as_py(), name, _pack((_slim(count[i]), [_slim(small[k, r]) for r in range(1, K + 1)], _slim(large[k]), mass[k]))))
-        rows.append((_STAT, group.column("key")[0].as_py(), 0, _pack(np.bincount(np.minimum(count, K + 2), minlength=K + 3))))
+        columns = []
+        for c in range(len(asked[0][0])):
+            each = [_whole(numbers[c]) for numbers, *_ in asked]
+            columns.append(np.concatenate([np.cumsum(x) for x in each] if c == 0 else each))
+        name = columns[0]
+        for column in columns[1:]:  # one number for several, exactly
+            name = np.unique(name, return_inverse=True)[1]
+            values, inner = np.unique(column, return_inverse=True)
+            name = name * max(len(values), 1) + inner
+        name, of_context = np.unique(name, return_inverse=True)
+        n_contexts = [len(_whole(x[0][0])) for x in asked]
+        successors = np.concatenate([_whole(x[1]) for x in asked])
+        owner = np.repeat(of_context, successors)
+        last, inner = np.unique(np.concatenate([_whole(x[3]) for x in asked]), return_inverse=True)
+        _, one, at = np.unique(owner * max(len(last), 1) + inner, return_index=True, return_inverse=True)
+        seen = np.concatenate([_whole(x[4]) for x in asked])
+        count = np.bincount(at, seen.astype(float), minlength=len(one)).astype(np.int64)
+        below = np.zeros(len(one), np.int64)
+        below[at[seen > 0]] = np.concatenate([_whole(x[5]) for x in asked])
+        context = owner[one]
+        if lower_words is not None:
+            p = lower_words.of(below)
+        else:
+            size = np.zeros(len(name))
+            np.maximum.at(size, of_context, np.concatenate([_whole(x[6]) for x in asked]).astype(float))
+            p = lower.of(below) * below / np.maximum(size[context], 1)
+        small = np.bincount(context * (K + 2) + np.minimum(count, K + 1), minlength=len(name) * (K + 2)).reshape(-1, K + 2)[:, 1 : K + 1]
+        large = np.bincount(context, np.where(count > K, count, 0), minlength=len(name)).astype(np.int64)
+        mass = np.bincount(context, np.where(count > 0, p, 0), minlength=len(name))
+        nothing, known = small.sum(axis=1) == 0, np.bincount(context, count, minlength=len(name)) > 0
+        rows, key = [], group.column("key")[0].as_py()
+        a = i = 0
+        for chunk, message, n in zip(group.column("chunk").to_pylist(), asked, n_contexts, strict=True):
+            mine = of_context[a : a + n]
+            length = successors[a : a + n]
+            m = int(length.sum())
+            got = count[at[i : i + m]]
+            unseen = np.bincount(np.repeat(np.arange(n), length), got == 0, minlength=n) > 0
+            want = np.flatnonzero((unseen | np.unpackbits(message[2], count=n).astype(bool)) & known[mine])
+            about = mine[want]
+            rows.append((_TELL, key, chunk, _pack((_squeezed(got), np.packbits(nothing[mine] & known[mine]), _squeezed(want), _squeezed(small[about].reshape(-1)), _squeezed(large[about]), mass[about]))))
+            a, i = a + n, i + m
+        rows.append(_stat(np.bincount(np.minimum(count, K + 2), minlength=K + 3)))
         return _table(rows)
 
     return run
@@ -265,70 +405,72 @@ def _count_pairs(words: Unigrams):
 _SCORES = {"doc_id": pa.int64(), "held_out": pa.bool_(), "n_tokens": pa.int64(), "n_known": pa.int64(), "train_tokens": pa.int64(), "base_score": pa.float64(), "score": pa.float64()}
 
 
-def _evaluate(buckets: int, train_texts: int, types: int, words: Unigrams, pairs: Discounts):
+def _evaluate(buckets: int, train_texts: int, types: int, words: Unigrams, discounts: list[Discounts]):
     def run(states: pa.Table, answers: pa.Table) -> pa.Table:
-        counts, sums = answers.filter(pa.compute.equal(answers.column("kind"), 0)), answers.filter(pa.compute.equal(answers.column("kind"), 1))
         rows = []
         for state in states.column("blob").to_pylist():
-            chunk, told = Chunk(state, _told(counts), buckets, train_texts), _told(sums)
-            count, found = np.zeros(len(chunk.first), np.int64), []
-            for b, span, contexts in chunk.parts():
-                n, small, large, mass = _unpack(told[b])
-                count[span] = n
-                found.append((contexts, np.stack([x.astype(np.int64) for x in small], axis=1), large.astype(np.int64), mass))
-            contexts, at = np.unique(np.concatenate([c for c, *_ in found]), return_inverse=True)
-            total = lambda x: np.bincount(at, x, minlength=len(contexts))  # noqa: B023, E731
-            small = np.concatenate([s for _, s, _, _ in found])
-            r = np.arange(1, K + 1)
-            d = pairs.factor[1 : K + 1]
-            kept = sum(total(small[:, i]) * r[i] * d[i] for i in range(K)) + total(np.concatenate([x for *_, x, _ in found]))
-            lost = sum(total(small[:, i]) * r[i] * (1 - d[i]) for i in range(K))
-            mass = total(np.concatenate([m for *_, m in found]))
-            own = np.searchsorted(contexts, chunk.first)
-            size = kept + lost
-            size = np.where(lost > 0, size, size + 1)
-            backoff = np.where(kept + lost > 0, (size - kept) / size / np.maximum(1 - mass, 1e-12), 1.0)
-            low = words.of(chunk.second_count)
-            with np.errstate(divide="ignore"):
-                log = np.log10(np.where(count > 0, pairs.of(count) * count / size[own], backoff[own] * low))
-            base = np.log10((chunk.token_count + 0.1) / (words.tokens + 0.1 * (types + 1)))
+            told = _told(answers)
+            chunk = Chunk(state, told, len(told), buckets, train_texts, discounts)
+            p, at = words.of(chunk.count), chunk.code
+            for level in chunk.levels:
+                p, at = level.evaluate(p), level.at
+            n = chunk.count[chunk.code]
+            base = np.log10((n + 0.1) / (words.tokens + 0.1 * (types + 1)))
             add = lambda x: np.add.reduceat(x, chunk.begin)  # noqa: B023, E731
-            rows += zip(chunk.ids, (~chunk.train).tolist(), chunk.lengths.tolist(), add((chunk.token_count > 0).astype(np.int64)).tolist(), [words.tokens] * len(chunk.ids), add(base).tolist(), add(log[chunk.pair]).tolist(), strict=True)
+            rows += zip(chunk.ids, (~chunk.train).tolist(), chunk.lengths.tolist(), add((n > 0).astype(np.int64)).tolist(), [words.tokens] * len(chunk.ids), add(base).tolist(), add(np.log10(p)[at]).tolist(), strict=True)
+        release()
         return _table(rows, _SCORES)
 
     return run
 
 
-def scores(docs: DataFrame, train: str = "train", id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def _added(batches):
+    """One row for a task: the sum of its rows of numbers."""
+    total = None
+    for batch in batches:
+        for blob in batch.column(0).to_pylist():
+            x = np.frombuffer(blob, "<i8")
+            total = x if total is None else total + x
+    if total is not None:
+        yield pa.RecordBatch.from_arrays([pa.array([total.tolist()], pa.list_(pa.int64()))], ["n"])
+
+
+def scores(docs: DataFrame, train: str = "train", id_col: str = "doc_id", text_col: str = "text", order: int = ORDER) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score and score (log10) of every row.
 
-    Rows where the column train is true are learned from; all are scored."""
+    Rows where the column train is true are learned from; all are scored. order is the number of
+    words in the longest sequence that is counted, 1 at least."""
+    if order < 1:
+        raise ValueError("order must be 1 or more")
     spark = docs.sparkSession
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(train), F.lit(False)).alias("train"), F.col(text_col).alias("text"))
-    buckets = chunk_count(docs, 1 << 20, 16)
+    buckets, tasks = chunk_count(docs, 1 << 20, 16), task_count(docs)
 
-    def kept(df: DataFrame) -> DataFrame:
+    def kept(df: DataFrame) -> tuple[DataFrame, str]:
         path = scratch_path(spark)
         df.write.partitionBy("kind").option("compression", "none").parquet(path)
-        return spark.read.schema("key long, chunk long, blob binary, kind int").parquet(path)
+        sweep(spark)
+        return spark.read.schema("key long, chunk long, blob binary, kind int").parquet(path), path
 
-    def stats(df: DataFrame):
-        return (_unpack(r.blob) for r in df.filter(F.col("kind") == _STAT).select("blob").toLocalIterator())
+    def stats(df: DataFrame, size: int) -> list[int]:
+        parts = df.filter(F.col("kind") == _STAT).select("blob").mapInArrow(_added, "n array<long>")
+        sums = parts.select(F.posexplode("n").alias("i", "n")).groupBy("i").agg(F.sum("n").alias("n")).collect()  # a row for each of size numbers
+        return [next((r.n for r in sums if r.i == i), 0) for i in range(size)]
 
-    stored = kept(rows.mapInArrow(_store(buckets), _DDL))
-    tokens = texts = types = 0
-    for n, m in stats(stored):
-        tokens, texts = tokens + n, texts + m
     of_kind = lambda df, k: df.filter(F.col("kind") == k)
-    words_told = kept(of_kind(stored, _ASK).groupBy("key").applyInArrow(_count_words(buckets), _DDL))
-    n = np.zeros(K + 3, np.int64)
-    for x, v in stats(words_told):
-        n, types = n + x, types + v
-    words = Unigrams(n, tokens)
-    states, counts = of_kind(stored, _STATE), of_kind(words_told, _TELL)
-    asked = states.groupBy("chunk").cogroup(counts.groupBy("chunk")).applyInArrow(_ask_pairs(buckets, texts), _DDL)
-    pairs_told = kept(asked.groupBy("key").applyInArrow(_count_pairs(words), _DDL))
-    n = sum(stats(pairs_told), np.zeros(K + 3, np.int64))
-    told = counts.select("chunk", "key", "blob", F.lit(0).alias("kind")).union(of_kind(pairs_told, _TELL).select("chunk", "key", "blob", F.lit(1)))
+    by = lambda df, column: df.repartition(tasks, column).groupBy(column)
+    stored, path = kept(rows.mapInArrow(_store(buckets), _DDL))
+    tokens, texts = stats(stored, 2)
+    found, _ = kept(by(of_kind(stored, _ASK), "key").applyInArrow(_count_words(buckets), _DDL))
+    discard(spark, f"{path}/kind={_ASK}")
+    *n, types = stats(found, K + 4)
+    words, discounts = Unigrams(np.array(n), tokens), []
+    states = of_kind(stored, _STATE)
+    told = of_kind(found, _TELL).select("chunk", "key", "blob", F.lit(1).alias("kind"))
+    for k in range(2, order + 1):
+        asked = by(states, "chunk").cogroup(by(told, "chunk")).applyInArrow(_ask(buckets, texts, discounts), _DDL)
+        found, _ = kept(by(asked, "key").applyInArrow(_count(words if k == 2 else None, discounts[-1] if discounts else None), _DDL))
+        discounts = [*discounts, Discounts(np.array(stats(found, K + 3)))]
+        told = told.union(of_kind(found, _TELL).select("chunk", "key", "blob", F.lit(k)))
     schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
-    return states.groupBy("chunk").cogroup(told.groupBy("chunk")).applyInArrow(_evaluate(buckets, texts, types, words, Discounts(n)), schema)
+    return by(states, "chunk").cogroup(by(told, "chunk")).applyInArrow(_evaluate(buckets, texts, types, words, discounts), schema)

@@ -151,33 +151,73 @@ def test_bpe(docs, monkeypatch):
     assert {r.doc_id: bytes(r.decoded) for r in plain.collect()} == {i: t.encode() for i, t in texts_of(docs).items()}
 
 
-def test_katz(docs, monkeypatch):
-    monkeypatch.setattr(katz, "SPREAD", 40)
+def _factor(n, k=5):
+    """Katz's factor of each count, written plainly."""
+    def raw(r):
+        common = (k + 1) * n[k + 1] / n[1]
+        return ((r + 1) * n[r + 1] / (r * n[r]) - common) / (1 - common)
+
+    try:
+        d = [raw(r) for r in range(1, k + 1)]
+    except ZeroDivisionError:
+        d = [0]
+    if not all(0 < x < 1 for x in d):
+        x = [math.log(r) for r in range(1, k + 2) if n[r]]
+        y = [math.log(n[r]) for r in range(1, k + 2) if n[r]]
+        mx, my = sum(x) / len(x) if x else 0, sum(y) / len(y) if y else 0
+        b = sum((p - mx) * (q - my) for p, q in zip(x, y, strict=True)) / sum((p - mx) ** 2 for p in x) if len(x) > 1 else 0
+        d = [((r + 1) / r) ** (b + 1) if b < -1 else (r - 0.5) / r for r in range(1, k + 1)]
+    return lambda c: d[c - 1] if c <= k else 1.0
+
+
+class PlainKatz:
+    def __init__(self, texts, order):
+        self.order, self.counts = order, [Counter() for _ in range(order + 1)]
+        for words in texts:
+            padded = ["<s>"] * (order - 1) + words
+            for i in range(order - 1, len(padded)):
+                for k in range(1, order + 1):
+                    self.counts[k][tuple(padded[i - k + 1 : i + 1])] += 1
+        self.d = [None] + [_factor(Counter(c.values())) for c in self.counts[1:]]
+        self.after = defaultdict(dict)
+        for k in range(2, order + 1):
+            for gram, c in self.counts[k].items():
+                self.after[gram[:-1]][gram[-1]] = c
+        one = self.counts[1]
+        self.n = sum(one.values())
+        lost = sum((1 - self.d[1](c)) * c for c in one.values())
+        self.size, self.unknown = (self.n, lost / self.n) if lost > 0 else (self.n + 1, 1 / (self.n + 1))
+
+    def p(self, context, w):
+        if not context:
+            c = self.counts[1][w,]
+            return self.d[1](c) * c / self.size if c else self.unknown
+        seen, d = self.after.get(context), self.d[len(context) + 1]
+        if not seen:
+            return self.p(context[1:], w)
+        size = sum(seen.values()) + all(c > 5 for c in seen.values())
+        if w in seen:
+            return d(seen[w]) * seen[w] / size
+        left = 1 - sum(d(c) * c for c in seen.values()) / size
+        return left / (1 - sum(self.p(context[1:], x) for x in seen)) * self.p(context[1:], w)
+
+
+@pytest.mark.parametrize(("order", "spread"), [(3, 40), (3, 1 << 20), (2, 40), (4, 40), (1, 40)])
+def test_katz(docs, monkeypatch, order, spread):
+    monkeypatch.setattr(katz, "SPREAD", spread)
     monkeypatch.setattr(katz, "CHUNK_BYTES", 3000)
     tokens = {i: [*WORD.findall(t.translate(LOWER)), "</s>"] for i, t in texts_of(docs).items()}
-    train = [i for i in tokens if i % 4]
-    one, two, after = Counter(), Counter(), defaultdict(dict)
-    for i in train:
-        one.update(tokens[i])
-        two.update(zip(["<s>", *tokens[i]], tokens[i], strict=False))
-    for (a, b), n in two.items():
-        after[a][b] = n
-    counts = lambda c: np.bincount([min(n, 7) for n in c.values()], minlength=8)
-    low, d = katz.Unigrams(counts(one), sum(one.values())), katz.Discounts(counts(two)).factor
-    p1 = lambda w: float(low.of(np.array([one[w]]))[0])
-    model = {}
-    for a, seen in after.items():
-        size, kept = sum(seen.values()), sum(n * d[min(n, 6)] for n in seen.values())
-        size += size - kept < 1e-9
-        model[a] = size, (size - kept) / size / (1 - sum(map(p1, seen)))
-        mass = kept / size + model[a][1] * (sum(p1(w) for w in one if w not in seen) + low.unknown)
-        assert mass == pytest.approx(1)
-    got = {r.doc_id: r for r in katz.scores(docs.withColumn("train", F.col("doc_id") % 4 != 0)).collect()}
+    model = PlainKatz([w for i, w in tokens.items() if i % 4], order)
+    for context in [c for k in range(1, order) for c in list(model.after)[:40] if len(c) == k]:
+        assert sum(model.p(context, w) for (w,) in model.counts[1]) + model.p(context, "never seen") == pytest.approx(1)
+    got = {r.doc_id: r for r in katz.scores(docs.withColumn("train", F.col("doc_id") % 4 != 0), order=order).collect()}
+    one = model.counts[1]
     for i, words in tokens.items():
-        p = [d[min(after[a][b], 6)] * after[a][b] / model[a][0] if b in after.get(a, ()) else (model[a][1] if a in model else 1) * p1(b) for a, b in zip(["<s>", *words], words, strict=False)]
-        base = [(one[w] + 0.1) / (low.tokens + 0.1 * (len(one) + 1)) for w in words]
+        padded = ["<s>"] * (order - 1) + words
+        p = [model.p(tuple(padded[k - order + 1 : k]), padded[k]) for k in range(order - 1, len(padded))]
+        base = [(one[w,] + 0.1) / (model.n + 0.1 * (len(one) + 1)) for w in words]
         assert got[i].score == pytest.approx(sum(map(math.log10, p))) and got[i].base_score == pytest.approx(sum(map(math.log10, base)))
-        assert (got[i].n_tokens, got[i].n_known, got[i].train_tokens) == (len(words), sum(one[w] > 0 for w in words), low.tokens)
+        assert (got[i].n_tokens, got[i].n_known, got[i].train_tokens) == (len(words), sum(one[w,] > 0 for w in words), model.n)
 
 
 @pytest.mark.parametrize("hot", [64, 1])
