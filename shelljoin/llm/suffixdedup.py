@@ -13,8 +13,9 @@ to that, and lose nothing:
    can't matter; each chunk sends its distinct keys (4 bytes each), and gets back a
    bit for each.
 2. Runs of windows with one shared key become strings, each distinct one of a chunk
-   once, and meet by key. The sorter works on some keys of a bucket at a time, and on none
-   that has one string only. A key that very many chunks have comes with ever other
+   once, and meet by key. The sorter works on some keys of a bucket at a time, in memory
+   while they fit there, and otherwise on files that each round reads and writes from
+   front to back. A key that very many chunks have comes with ever other
    surroundings; its windows go by themselves, by hash, so that no bucket grows
    with one key.
 
@@ -30,13 +31,13 @@ from __future__ import annotations
 
 import hashlib
 import pickle
+import tempfile
 import zlib
 from functools import cache
 
 import numpy as np
 import pyarrow as pa
 import zstandard
-from numpy.lib.stride_tricks import as_strided
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -51,6 +52,9 @@ RUN = 64
 HOT_CHUNKS = 2048
 #: Strings that are sorted at a time (more where one key has more), so that a round's arrays stay in the cache.
 BATCH = 4096
+#: Bytes of sorted suffixes from which they stand in files, and suffixes of a file that are in memory at a time.
+SORT_BYTES = 64 << 20
+SEGMENT = 1 << 20
 #: Windows whose keys are found at a time.
 BLOCK = 1 << 15
 CHUNK_BYTES = 2 << 20
@@ -226,63 +230,161 @@ def _cut(buckets: int, length: int):
     return run
 
 
-def _alike(data: np.ndarray, a: np.ndarray, b: np.ndarray, length: int) -> np.ndarray:
-    """Whether length bytes from a and from b are equal."""
-    if length < 8:
-        return np.all([data[a + i] == data[b + i] for i in range(length)], axis=0)
-    words = as_strided(data[:8].view(np.uint64), (len(data) - 7,), (1,))
-    out = np.ones(len(a), bool)
-    for i in (*range(0, length - 7, 8), length - 8):
-        out &= words[a + i] == words[b + i]
-    return out
+class _Column:
+    """The suffixes in order, each a word and its common prefix with the one before, as a sequence of segments.
+
+    Beyond SORT_BYTES they stand in files that are read and written from front to back."""
+
+    def __init__(self, words: np.ndarray, common: np.ndarray):
+        self.size, self.kinds, self.held, self.files = 0, (words.dtype, common.dtype), [], None
+        self.add(words, common)
+
+    def add(self, words: np.ndarray, common: np.ndarray) -> None:
+        self.size += len(words)
+        self.held.append((words, common))
+        if self.files is None and self.size * sum(k.itemsize for k in self.kinds) > SORT_BYTES:
+            self.files = tempfile.TemporaryFile(), tempfile.TemporaryFile()
+        if self.files is not None:
+            for part in self.held:
+                for file, x in zip(self.files, part, strict=True):
+                    x.tofile(file)
+            self.held = []
+
+    def segments(self):
+        if self.files is None:
+            yield from self.held
+            return
+        for file in self.files:
+            file.seek(0)
+        for a in range(0, self.size, SEGMENT):
+            yield tuple(np.fromfile(file, kind, min(SEGMENT, self.size - a)) for file, kind in zip(self.files, self.kinds, strict=True))
+
+    def close(self) -> None:
+        for file in self.files or ():
+            file.close()
+
+
+class _Occurrences:
+    """What is known of each symbol while the transform is read from front to back: where its suffixes go, what the next has in common."""
+
+    def __init__(self, totals: np.ndarray, n: int):
+        before = np.concatenate(([0], np.cumsum(totals[1:])[:-1]))
+        self.next = np.concatenate(([0], n + before))  # the place of a symbol's next suffix
+        self.met, self.fresh, self.least = np.zeros(256, bool), np.zeros(256, bool), np.zeros(256, np.int64)
+
+    def read(self, words: np.ndarray, common: np.ndarray, fresh: np.ndarray, last: bool):
+        """(place, common prefix, word's index or -1) of every suffix that is new or follows a new one."""
+        symbol = np.ascontiguousarray(words.view(np.uint8)[words.itemsize - 1 :: words.itemsize])
+        often = np.bincount(symbol, minlength=256)
+        order = np.argsort(symbol, kind="stable")[int(often[0]) :]
+        group = np.flatnonzero(often[1:]) + 1
+        size = often[group]
+        edge = np.cumsum(size) - size
+        new = fresh[order]
+        begins = np.zeros(len(order) + 1, bool)
+        begins[edge] = True
+        touched = np.append(new, False)
+        touched[1:] |= new & ~begins[1:]
+        touched[edge[self.fresh[group]]] = True
+        at = np.flatnonzero(touched[:-1])
+        mine = np.searchsorted(edge, at, side="right") - 1
+        place, mine = self.next[group[mine]] + at - edge[mine], group[mine]
+        # The least common prefix since the symbol occurred last, and the symbol itself.
+        least, first = np.zeros(len(at), np.int64), begins[at]
+        inner = at[~first]
+        begin, end = order[inner - 1] + 1, order[inner] + 1
+        down = np.argsort(-begin)
+        pairs = np.empty(2 * len(inner), np.int64)
+        pairs[::2], pairs[1::2] = begin[down], end[down]
+        got = np.empty(len(inner), np.int64)
+        if len(inner):
+            got[down] = np.minimum.reduceat(np.append(common, common.dtype.type(0)), pairs)[::2]
+        least[~first] = got + 1
+        outer = at[first]
+        if len(outer) and self.met.any():
+            so_far = np.minimum.accumulate(common)[order[outer]]
+            least[first] = np.where(self.met[mine[first]], np.minimum(self.least[mine[first]], so_far) + 1, 0)
+        if not last:
+            behind = np.minimum.accumulate(common[::-1])[::-1]
+            self.least = np.minimum(self.least, int(behind[0])) if len(behind) else self.least
+            end = order[edge + size - 1]
+            beyond = np.append(behind, np.iinfo(common.dtype).max)
+            self.least[group] = beyond[end + 1]
+            self.met[group], self.fresh[group] = True, new[edge + size - 1]
+            self.next[group] += size
+        return place, least, np.where(new[at], order[at], -1)
 
 
 def column_sort(strings: list[bytes], length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(string, offset, class) of every suffix of at least length bytes, in order; suffixes of one class share length bytes.
 
-    Round r inserts the suffix of r bytes of each string into the collection. Each
-    suffix is one word: its symbol of the transform, whether it shares length bytes
-    with the one before it, its own length, its string."""
+    Round r inserts the suffix of r bytes of each string into the collection. The new
+    suffixes' places follow from how often each symbol stands in the transform up to their
+    predecessors; the common prefix of two neighbours that begin with one symbol is one
+    more than the least between their predecessors, so no text is compared. A suffix is
+    one word: its symbol of the transform, its own length, its string."""
     n, size = len(strings), np.array([len(s) for s in strings], np.int64)
-    word, of_owner = (np.uint32, 16) if n <= 1 << 16 and size.max(initial=0) < 128 else (np.uint64, 32)
-    wide, top = np.dtype(word).itemsize, 8 * np.dtype(word).itemsize - 8
-    flag, owners, lengths = word(1 << (top - 1)), word((1 << of_owner) - 1), word((1 << (top - 1 - of_owner)) - 1)
+    word, of_owner = (np.uint32, 16) if n <= 1 << 16 and size.max(initial=0) < 256 else (np.uint64, 32)
+    top = 8 * np.dtype(word).itemsize - 8
+    owners, lengths = word((1 << of_owner) - 1), word((1 << (top - of_owner)) - 1)
     # Bytes of UTF-8 stay below 0xF6, so one more each leaves 0 for the ends.
     data = np.frombuffer(b"".join(strings), np.uint8) + np.uint8(1)
     end = np.cumsum(size)
+    most = np.uint8 if size.max(initial=0) < 256 else np.uint32
 
     def words(active, r):
         ahead = data[np.maximum(end[active] - r - 1, 0)] if len(data) else np.zeros(len(active), np.uint8)
         symbol = np.where(size[active] > r, ahead, 0).astype(word)
         return symbol << word(top) | word(r << of_owner) | active.astype(word)
 
-    def reach(x):
-        return (x >> word(of_owner) & lengths).astype(np.int64)
+    def symbols(x):
+        return (x >> word(top)).astype(np.int64)
 
-    state, fresh = words(np.arange(n), 0), np.ones(n, bool)
+    first = words(np.arange(n), 0)
+    column, totals = _Column(first, np.zeros(n, most)), np.bincount(symbols(first), minlength=256)
     for r in range(1, int(size.max(initial=0)) + 1):
-        transform = np.ascontiguousarray(state.view(np.uint8)[wide - 1 :: wide])
-        ends = len(transform) - int(np.count_nonzero(transform))
-        order = np.argsort(transform, kind="stable")
-        # Of the last round's suffixes those go on that have a symbol in front of them.
-        rank = ends + np.flatnonzero(fresh[order[ends:]])
-        at = n + rank - ends
-        fresh = np.zeros(len(state) + len(at), bool)
-        fresh[at] = True
-        grown = np.empty(len(fresh), word)
-        grown[fresh] = words((state[order[rank]] & owners).astype(np.int64), r)
-        grown[~fresh] = state
-        state = grown
-        if r >= length:  # each new suffix with the one before it, and the one after with it
-            upper = np.union1d(at, at + 1)
-            upper = upper[upper < len(state)]
-            a, b = state[upper - 1], state[upper]
-            both = (reach(a) >= length) & (reach(b) >= length)
-            both[both] = _alike(data, *(end[(x[both] & owners).astype(np.int64)] - reach(x[both]) for x in (a, b)), length)
-            state[upper] = np.where(both, b | flag, b & ~flag)
-    state = state[reach(state) >= length]
-    string = (state & owners).astype(np.int64)
-    return string, size[string] - reach(state), np.cumsum(state & flag == 0) - 1
+        seen, found, at = _Occurrences(totals, n), [], 0
+        for state, common in column.segments():
+            at += len(state)
+            fresh = (state >> word(of_owner) & lengths) == r - 1
+            place, least, index = seen.read(state, common, fresh, at == column.size)
+            found.append((place, least, np.where(index < 0, -1, (state[index] & owners).astype(np.int64))))
+        place, least, owner = (np.concatenate(x) for x in zip(*found, strict=True))
+        order = np.argsort(place)
+        place, least, owner = place[order], least[order], owner[order]
+        new = owner >= 0
+        fresh, ahead = words(owner[new], r), place[new] - np.arange(int(new.sum()))  # ahead of which old suffix each goes
+        totals += np.bincount(symbols(fresh), minlength=256)
+        grown, at, done = None, 0, 0
+        for state, common in column.segments():
+            to = np.searchsorted(ahead, at + len(state), side="right" if at + len(state) == column.size else "left")
+            spot = ahead[done:to] - at
+            wider = len(state) + len(spot)
+            here = spot + np.arange(len(spot))
+            old = np.ones(wider, bool)
+            old[here] = False
+            both = np.empty(wider, word), np.zeros(wider, most)
+            both[0][old], both[0][here], both[1][old] = state, fresh[done:to], common
+            a, b = np.searchsorted(place, [at + done, at + done + wider])
+            both[1][place[a:b] - at - done] = least[a:b]
+            if grown is None:
+                grown = _Column(*both)
+            else:
+                grown.add(*both)
+            at, done = at + len(state), to
+        column.close()
+        column = grown
+    parts, classes = [], 0
+    for state, common in column.segments():
+        klass = np.cumsum(common < length) + classes
+        classes = int(klass[-1]) if len(klass) else classes
+        reach = (state >> word(of_owner) & lengths).astype(np.int64)
+        keep = reach >= length
+        string = (state[keep] & owners).astype(np.int64)
+        parts.append((string, size[string] - reach[keep], klass[keep]))
+    column.close()
+    string, offset, klass = (np.concatenate(x) for x in zip(*parts, strict=True))
+    return string, offset, np.unique(klass, return_inverse=True)[1]
 
 
 def _sort(length: int):
@@ -303,12 +405,8 @@ def _sort(length: int):
         known, order = list(number), np.argsort(key, kind="stable")
         windows = np.array([len(s) - length + 1 for s in known], np.int64)
         begin = np.concatenate(([0], np.cumsum(windows)))
-        # A string alone with its key shares its windows with no other.
         of_window = np.repeat(least, windows)
         first = np.flatnonzero(np.diff(key[order].astype(np.int64), prepend=-1))
-        several = np.diff(first, append=len(order)) > 1
-        order = order[np.repeat(several, np.diff(first, append=len(order)))]
-        first = np.flatnonzero(np.diff(key[order].astype(np.int64), prepend=-1))
         cuts = np.append(first[np.flatnonzero(np.diff(first // BATCH, prepend=-1))], len(order))
         for i, j in zip(cuts[:-1], cuts[1:], strict=True):
             some = order[i:j]
