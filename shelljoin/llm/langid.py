@@ -25,12 +25,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import extended, texts
+from .common import extended, release, slices, texts
 
 PROFILE_SIZE = 400
 SEGMENT = 1 << 20
+PART_BYTES = 2 << 20
 #: Entries of partial training counts that a task holds before it hands them on.
-HELD = 2_000_000
+HELD = 1_000_000
 
 
 @functools.cache
@@ -86,7 +87,7 @@ def _count_languages(batches):
             yield pa.RecordBatch.from_arrays([pa.array([lang] * len(keys), pa.string()), pa.array(keys), pa.array(n)], ["lang", "key", "n"])
         held.clear()
 
-    for batch in batches:
+    for batch in (part for whole in batches for part in slices(whole, 1, PART_BYTES)):
         by_lang: dict[str, list[str]] = {}
         for lang, text in zip(batch.column(0).to_pylist(), texts(batch.column(1)), strict=True):
             by_lang.setdefault(lang, []).append(text)
@@ -105,6 +106,7 @@ def _count_languages(batches):
         if sum(len(k) for parts in held.values() for k, _ in parts) > HELD:
             yield from out()
     yield from out()
+    release()
 
 
 class Profiles:
@@ -151,11 +153,12 @@ def classify(docs: DataFrame, profiles: Profiles, text_col: str = "text") -> Dat
 
     def predict(batches):
         model = held.value
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, at, PART_BYTES)):
             said = [model.predict(x) for x in texts(batch.column(at))]
             yield pa.RecordBatch.from_arrays(
                 [*batch.columns, pa.array([x for x, _ in said], pa.string()), pa.array([x for _, x in said], pa.float64())],
                 [*batch.schema.names, "lang_pred", "score"],
             )
+        release()
 
     return docs.mapInArrow(predict, extended(docs.schema, "lang_pred string, score double"))

@@ -26,14 +26,14 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialize, slices, texts
+from .common import materialize, release, slices, texts
 from .wordbpe import MatrixBpe
 
 CAPACITY = 4096
 END_ID = 1
 #: Distinct words whose ids a worker remembers; beyond, it starts anew.
-REMEMBERED = 700_000
-PART_BYTES = 4 << 20
+REMEMBERED = 250_000
+PART_BYTES = 2 << 20
 
 
 class WordIds(dict):
@@ -52,11 +52,15 @@ class WordIds(dict):
         self.fresh.append(word)
         return n
 
+    def clear(self) -> None:
+        super().clear()
+        self.ids = []
+        self.bpe.known.clear()
+
     def encode(self, texts: list[str]) -> list[bytes]:
         """Little-endian 32-bit ids of each text."""
         if len(self) > REMEMBERED:
             self.clear()
-            self.ids = []
         special, alone = self.bpe.special, self.bpe.find_special
         texts = [alone.sub(r" \g<0> ", t) if any(s in t for s in special) else t for t in texts]
         at = [list(map(self.__getitem__, t.replace("\n", " ").split(" "))) for t in texts]
@@ -85,6 +89,8 @@ def pieces(docs: DataFrame, vocabulary: bytes, capacity: int = CAPACITY, end_id:
             columns = list(zip(*out, strict=True)) or [()] * 7
             kinds = (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int64())
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], ["doc_id", "piece", "start", "length", "ids_crc32", "task", "nth"])
+        words.clear()
+        release()
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     return rows.mapInArrow(cut, "doc_id long, piece int, start long, length long, ids_crc32 long, task int, nth long")

@@ -23,11 +23,11 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import extended, slices, utf8_view
+from .common import extended, release, slices, utf8_view
 
 #: Lanes below which documents are walked one at a time.
 FEW = 96
-BATCH_BYTES = 16 << 20
+BATCH_BYTES = 4 << 20
 
 
 @dataclass(frozen=True)
@@ -324,6 +324,7 @@ def scan(docs: DataFrame, rules: tuple[Rule, ...] = BASE_RULES + MORE_RULES, tex
                 found = scanner.scan(*utf8_view(batch.column(at)))
                 spans = [[{"kind": k, "start": a, "stop": b} for k, a, b in found.get(i, ())] for i in range(batch.num_rows)]
                 yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(spans, kind)], [*batch.schema.names, "secrets"])
+        release()
 
     return docs.mapInArrow(run, extended(docs.schema, "secrets array<struct<kind:string,start:int,stop:int>>"))
 
@@ -356,5 +357,6 @@ def redact(docs: DataFrame, rules: tuple[Rule, ...] = BASE_RULES + MORE_RULES, t
                 columns = list(batch.columns)
                 columns[at] = pa.array(text, batch.column(at).type)
                 yield pa.RecordBatch.from_arrays(columns, batch.schema.names)
+        release()
 
     return docs.mapInArrow(run, docs.schema)
