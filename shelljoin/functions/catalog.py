@@ -10,8 +10,10 @@ from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..operators.catalog import CELL, EVERY, R, halos, halos_sql, particles, points_sql
-from ..shells import FORTY, ShellSpec
+from ..operators.catalog import _GHOSTS, _IMAGES, CELL, R, counts_sql, halos, halos_sql, particles, points_sql
+from ..operators.joins import grid_pairs
+from ..operators import tiles
+from ..shells import FORTY, THREE, ShellSpec, log_shells
 
 QUERIES: dict = {}
 SQL: dict = {}
@@ -27,12 +29,19 @@ def _add(name: str, sql: str):
 
 
 def register(spark: SparkSession) -> None:
-    """sq_dist3, sq_dist3_periodic (Catalyst inlines both) and the table function axis_images."""
+    """SQL functions sq_dist3, sq_dist3_periodic, shell_of and morton3 (Catalyst inlines them), and the table
+    functions axis_images, query_images, ghost_shifts and log_shell_radii."""
     plain = " + ".join(f"({a}1 - {a}2) * ({a}1 - {a}2)" for a in "xyz")
     near = " + ".join(f"least(abs({a}1 - {a}2), side - abs({a}1 - {a}2)) * least(abs({a}1 - {a}2), side - abs({a}1 - {a}2))" for a in "xyz")
+    bits = " | ".join(f"shiftleft(shiftright({a}, {i}) & 1, {3 * i + j})" for i in range(20) for j, a in enumerate("xyz"))
     spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION sq_dist3({_PAIR}) RETURNS BIGINT RETURN {plain}")
     spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION sq_dist3_periodic({_PAIR}, side BIGINT) RETURNS BIGINT RETURN {near}")
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION shell_of(d2 BIGINT, r2 ARRAY<BIGINT>) RETURNS INT RETURN CASE WHEN d2 < element_at(r2, -1) THEN size(filter(r2, e -> e <= d2)) END")
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION morton3(x BIGINT, y BIGINT, z BIGINT) RETURNS BIGINT RETURN {bits}")
     spark.udtf.register("axis_images", F.udtf(AxisImages, returnType="shift int, place long"))
+    spark.udtf.register("query_images", F.udtf(QueryImages, returnType="sx int, sy int, sz int, qx long, qy long, qz long"))
+    spark.udtf.register("ghost_shifts", F.udtf(GhostShifts, returnType="gx int, gy int, gz int"))
+    spark.udtf.register("log_shell_radii", F.udtf(LogShellRadii, returnType="shell int, r2_in long, r2_out long"))
 
 
 class AxisImages:
@@ -46,6 +55,73 @@ class AxisImages:
             yield -1, at - side
 
 
+class QueryImages:
+    """A centre and its copies that a query of radius r needs in a periodic cell."""
+
+    def eval(self, x: int, y: int, z: int, r: int, side: int):
+        axis = lambda at: [0] + [1] * (at - r < 0) + [-1] * (at + r > side)
+        for sx in axis(x):
+            for sy in axis(y):
+                for sz in axis(z):
+                    yield sx, sy, sz, x + sx * side, y + sy * side, z + sz * side
+
+
+class GhostShifts:
+    """The shifts of the cells around a cell, itself included."""
+
+    def eval(self):
+        for gx in (0, 1, -1):
+            for gy in (0, 1, -1):
+                for gz in (0, 1, -1):
+                    yield gx, gy, gz
+
+
+class LogShellRadii:
+    """Squared edges of k shells at equal ratios."""
+
+    def eval(self, k: int, r_min: float, r_max: float):
+        r2 = log_shells(k, r_min, r_max).int_r2
+        for i, (a, b) in enumerate(zip((0, *r2), r2, strict=False)):
+            yield i, a, b
+
+
+def shell_count_sql(particles_view: str, halos_view: str, shells: ShellSpec, side: int | None = None) -> str:
+    """A statement that counts shells over two views: one join on the outermost radius, then conditional sums.
+
+    With side the cell is periodic. A nested loop: for small views, and to read."""
+    d2 = f"sq_dist3_periodic(h.x, h.y, h.z, p.x, p.y, p.z, {side})" if side else "sq_dist3(h.x, h.y, h.z, p.x, p.y, p.z)"
+    edges = zip(shells.names, (0, *shells.int_r2), shells.int_r2, strict=False)
+    sums = ", ".join(f"count_if(d2 >= {a} AND d2 < {b}) AS {n}" for n, a, b in edges)
+    return f"SELECT h.halo_id, {sums} FROM {halos_view} h LEFT JOIN (SELECT h.halo_id, {d2} AS d2 FROM {halos_view} h JOIN {particles_view} p ON {d2} < {shells.int_r2[-1]}) USING (halo_id) GROUP BY h.halo_id"
+
+
+def tile_of(edges):
+    """The tile of points, by tile edges."""
+
+    @F.pandas_udf(T.LongType())
+    def of(x: pd.Series, y: pd.Series, z: pd.Series) -> pd.Series:
+        return pd.Series(edges.tile_of(np.column_stack((x, y, z))))
+
+    return of
+
+
+def shell_hist(shells: ShellSpec):
+    """Counts of each shell among squared distances, as an array."""
+    edges = np.array(shells.int_r2, np.int64)
+
+    @F.pandas_udf(T.ArrayType(T.LongType()))
+    def hist(d2: pd.Series) -> list:
+        return np.bincount(np.searchsorted(edges, d2.to_numpy(), side="right"), minlength=len(edges) + 1)[: len(edges)].tolist()
+
+    return hist
+
+
+@F.pandas_udf(T.ArrayType(T.LongType()))
+def box_union(lo: pd.Series, hi: pd.Series) -> list:
+    """The smallest box of one axis around boxes, as its two ends."""
+    return [int(lo.min()), int(hi.max())]
+
+
 def shell_of_vec(shells: ShellSpec):
     """The shell of whole squared distances; -1 beyond the last."""
     edges = np.array(shells.int_r2, np.int64)
@@ -70,20 +146,20 @@ _NEAR = " + ".join(f"least({a}, {CELL.side} - {a}) * least({a}, {CELL.side} - {a
 
 
 @_add("sqludf_sq_dist", f"SELECT halo_id, {_D2} AS d2, {_NEAR} AS wrapped FROM {_H}")
-def sqludf_sq_dist(s, d, every=EVERY):
+def sqludf_sq_dist(s, d):
     register(s)
-    return s.sql(f"SELECT halo_id, sq_dist3(x, y, z, 500000, 500000, 500000) AS d2, sq_dist3_periodic(x, y, z, 0, 0, 0, {CELL.side}) AS wrapped FROM {{h}}", h=halos(s, d, every=every))
+    return s.sql(f"SELECT halo_id, sq_dist3(x, y, z, 500000, 500000, 500000) AS d2, sq_dist3_periodic(x, y, z, 0, 0, 0, {CELL.side}) AS wrapped FROM {{h}}", h=halos(s, d))
 
 
 @_add("udf_arrow", f"SELECT halo_id, CAST(CASE WHEN d2 >= {FORTY.int_r2[-1]} THEN -1 ELSE len([e for e in {list(FORTY.int_r2)} if e <= d2]) END AS INTEGER) AS shell FROM (SELECT halo_id, ({_NEAR}) // 16 AS d2 FROM {_H})")
-def udf_arrow(s, d, every=EVERY):
-    return halos(s, d, every=every).select("halo_id", shell_of_vec(FORTY)(F.expr(f"({_NEAR}) div 16")).alias("shell"))
+def udf_arrow(s, d):
+    return halos(s, d).select("halo_id", shell_of_vec(FORTY)(F.expr(f"({_NEAR}) div 16")).alias("shell"))
 
 
 @_add("udf_scalar", f"SELECT halo_id, (x // 250000) * 16 + (y // 250000) * 4 + z // 250000 AS tile FROM {_H}")
-def udf_scalar(s, d, every=EVERY):
+def udf_scalar(s, d):
     tile = F.udf(lambda x, y, z: (x // 250000) * 16 + (y // 250000) * 4 + z // 250000, "long", useArrow=True)
-    return halos(s, d, every=every).select("halo_id", tile("x", "y", "z").alias("tile"))
+    return halos(s, d).select("halo_id", tile("x", "y", "z").alias("tile"))
 
 
 @_add("udaf_box", f"SELECT x // 10000 AS slab, max(y) - min(y) AS wide FROM ({points_sql('u')}) GROUP BY slab")
@@ -92,6 +168,63 @@ def udaf_box(s, d):
 
 
 @_add("udtf_images", f"WITH h AS {_H} SELECT halo_id, CAST(0 AS INTEGER) AS shift, x AS place FROM h UNION ALL SELECT halo_id, CAST(1 AS INTEGER), x + {CELL.side} FROM h WHERE x < {R} UNION ALL SELECT halo_id, CAST(-1 AS INTEGER), x - {CELL.side} FROM h WHERE x > {CELL.side - R}")
-def udtf_images(s, d, every=EVERY):
+def udtf_images(s, d):
+    register(s)
+    return s.sql(f"SELECT halo_id, shift, place FROM {{h}} h, LATERAL axis_images(x, CAST({R} AS BIGINT), CAST({CELL.side} AS BIGINT))", h=halos(s, d))
+
+
+_IN_SHELL = f"CASE WHEN d2 < {FORTY.int_r2[-1]} THEN CAST(len([e for e in {list(FORTY.int_r2)} if e <= d2]) AS INTEGER) END"
+_BITS = " | ".join(f"((({a} >> {i}) & 1) << {3 * i + j})" for i in range(20) for j, a in enumerate("xyz"))
+
+
+@_add("sqludf_shell_morton", f"SELECT halo_id, {_IN_SHELL} AS shell, CAST({_BITS} AS BIGINT) AS m FROM (SELECT *, ({_NEAR}) // 16 AS d2 FROM {_H})")
+def sqludf_shell_morton(s, d):
+    register(s)
+    r2 = ", ".join(f"{e}L" for e in FORTY.int_r2)
+    return s.sql(f"SELECT halo_id, shell_of(({_NEAR}) div 16, array({r2})) AS shell, morton3(x, y, z) AS m FROM {{h}}", h=halos(s, d))
+
+
+@_add("udf_tile", "SELECT count(*) AS n, count(*) AS placed FROM lineitem")
+def udf_tile(s, d):
+    """All points have a tile of the sampled edges."""
+    p = particles(s, d, "k")
+    edges = tiles.sampled_tiles(p, 5000)
+    return p.select(tile_of(edges)("x", "y", "z").alias("t")).agg(F.count("*").alias("n"), F.count_if(F.col("t").between(0, edges.tiles - 1)).alias("placed"))
+
+
+@_add("udaf_shell_hist", f"SELECT halo_id, concat_ws(',', {', '.join(THREE.names)}) AS counts FROM ({counts_sql('u', shells=THREE, keep_empty=False)})")
+def udaf_shell_hist(s, d):
+    pairs = grid_pairs(halos(s, d), particles(s, d), R, CELL)
+    return pairs.groupBy("halo_id").agg(shell_hist(THREE)("d2").alias("c")).select("halo_id", F.array_join(F.transform("c", lambda x: x.cast("string")), ",").alias("counts"))
+
+
+@_add("udaf_box_union", f"SELECT x // 100000 AS slab, min(y) AS lo, max(y + z) AS hi FROM ({points_sql('k')}) GROUP BY slab")
+def udaf_box_union(s, d):
+    boxes = particles(s, d, "k").select(F.expr("x div 100000").alias("slab"), F.col("y").alias("lo"), (F.col("y") + F.col("z")).alias("hi"))
+    return boxes.groupBy("slab").agg(box_union("lo", "hi").alias("b")).select("slab", F.element_at("b", 1).alias("lo"), F.element_at("b", 2).alias("hi"))
+
+
+@_add("udtf_query_images", f"{_IMAGES} SELECT halo_id, sx, sy, sz, " + ", ".join(f"{a} + s{a} * {CELL.side} AS q{a}" for a in "xyz") + " FROM i")
+def udtf_query_images(s, d):
+    register(s)
+    return s.sql(f"SELECT halo_id, i.* FROM {{h}} h, LATERAL query_images(x, y, z, CAST({R} AS BIGINT), CAST({CELL.side} AS BIGINT)) i", h=halos(s, d, "k"))
+
+
+@_add("udtf_ghost_shifts", "SELECT a.s AS gx, b.s AS gy, c.s AS gz FROM (VALUES (0), (1), (-1)) a(s), (VALUES (0), (1), (-1)) b(s), (VALUES (0), (1), (-1)) c(s)")
+def udtf_ghost_shifts(s, d):
+    register(s)
+    return s.sql("SELECT * FROM ghost_shifts()")
+
+
+@_add("udtf_shell_radii", "SELECT CAST(k AS INTEGER) AS shell, CAST(a AS BIGINT) AS r2_in, CAST(b AS BIGINT) AS r2_out FROM (VALUES " + ", ".join(f"({k}, {a}, {b})" for k, (a, b) in enumerate(zip((0, *FORTY.int_r2), FORTY.int_r2, strict=False))) + ") t(k, a, b)")
+def udtf_shell_radii(s, d):
+    register(s)
+    return s.sql(f"SELECT * FROM log_shell_radii(40, {R / 5000!r}D, {float(R)!r}D)")
+
+
+@_add("sql_macro_shell_count", counts_sql("u", shells=THREE))
+def sql_macro_shell_count(s, d):
     register(s)
-    return s.sql(f"SELECT halo_id, shift, place FROM {{h}} h, LATERAL axis_images(x, CAST({R} AS BIGINT), CAST({CELL.side} AS BIGINT))", h=halos(s, d, every=every))
+    particles(s, d).createOrReplaceTempView("macro_particles")
+    halos(s, d).createOrReplaceTempView("macro_halos")
+    return s.sql(shell_count_sql("macro_particles", "macro_halos", THREE, CELL.side))

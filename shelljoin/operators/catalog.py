@@ -2,23 +2,20 @@
 
 from __future__ import annotations
 
-from functools import partial
-from inspect import signature
-
 from pyspark.sql import functions as F
 
 from .. import geometry, metrics
 from ..plans import packing
 from ..points import AXES, CELL, KEY, Box, clumped_halos, clumped_particles, uniform_halos, uniform_particles
-from ..shells import FORTY, THREE, ShellSpec, shell_frame
-from . import joins, periodic, segments
-from .shell_count import rollup_counts, shell_count, to_array, to_cumulative
+from ..shells import FORTY, THREE, WIDE, ShellSpec, shell_frame
+from . import joins, periodic, segments, tiles
+from .shell_count import range_search, rollup_counts, shell_count, to_array, to_cumulative, to_long
 
 R = 59_282
 S = CELL.side
 OPEN = Box(periodic=False)
-#: The queries with SQL take one order in so many for halos, as their SQL does; with_all_halos gives each a query over all orders.
-EVERY = 25
+#: Cells along an axis in the SQL, each wider than R.
+N = S // R
 
 
 def load(spark, sf_dir, name):
@@ -30,14 +27,9 @@ def particles(spark, sf_dir, kind="u"):
     return make(load(spark, sf_dir, "lineitem"))
 
 
-def halos(spark, sf_dir, kind="u", every=EVERY):
+def halos(spark, sf_dir, kind="u"):
     make = uniform_halos if kind == "u" else clumped_halos
-    return make(load(spark, sf_dir, "orders"), F.col("o_orderkey") % every == 0 if every > 1 else None)
-
-
-def with_all_halos(queries: dict) -> dict:
-    """queries, and NAME_all_halos for each that selects halos: the same over every order, without SQL."""
-    return queries | {f"{name}_all_halos": partial(f, every=1) for name, f in queries.items() if "every" in signature(f).parameters}
+    return make(load(spark, sf_dir, "orders"))
 
 
 # --- SQL pieces -------------------------------------------------------------------------------
@@ -66,14 +58,13 @@ def points_sql(kind: str) -> str:
     return f"SELECT {_KEYS}, {xyz} FROM {base}"
 
 
-def halos_sql(kind: str, every: int = 25) -> str:
-    where = f" FROM orders WHERE o_orderkey % {every} = 0"
+def halos_sql(kind: str) -> str:
     if kind == "u":
         return (
             f"SELECT o_orderkey AS halo_id, (611953 * o_orderkey + 7919 * o_custkey + 31 * {_T}) % {S} AS x, "
-            f"(350377 * o_custkey + 104729 * {_T}) % {S} AS y, (48611 * o_orderkey + 7907 * {_T}) % {S} AS z{where}"
+            f"(350377 * o_custkey + 104729 * {_T}) % {S} AS y, (48611 * o_orderkey + 7907 * {_T}) % {S} AS z FROM orders"
         )
-    return "SELECT o_orderkey AS halo_id, " + ", ".join(f"{_clump_sql('o_custkey', _T, '1', a)} AS {n}" for a, n in enumerate(AXES)) + where
+    return "SELECT o_orderkey AS halo_id, " + ", ".join(f"{_clump_sql('o_custkey', _T, '1', a)} AS {n}" for a, n in enumerate(AXES)) + " FROM orders"
 
 
 def d2_sql(wrapped: bool = True) -> str:
@@ -85,19 +76,23 @@ def d2_sql(wrapped: bool = True) -> str:
     return " + ".join(one(a) for a in AXES)
 
 
-def with_sets(kind: str, every: int = 25) -> str:
-    return f"WITH p AS ({points_sql(kind)}), h AS ({halos_sql(kind, every)})"
+def with_sets(kind: str) -> str:
+    return f"WITH p AS ({points_sql(kind)}), h AS ({halos_sql(kind)})"
 
 
-def pairs_sql(kind: str, wrapped: bool = True, every: int = 25, keep: str = "") -> str:
+def pairs_sql(kind: str, wrapped: bool = True, keep: str = "") -> str:
+    """The pairs closer than R, looked for in the cells around each halo."""
     keep = f", {keep}" if keep else ""
-    return f"{with_sets(kind, every)}, pairs AS (SELECT * FROM (SELECT halo_id{keep}, {d2_sql(wrapped)} AS d2 FROM h, p) WHERE d2 < {R * R})"
+    cell = ", ".join(f"{a} * {N} // {S} AS c{a}" for a in AXES)
+    near = ", ".join((f"({a} * {N} // {S} + {t}.s + {N}) % {N}" if wrapped else f"{a} * {N} // {S} + {t}.s") + f" AS c{a}" for t, a in zip("abc", AXES, strict=True))
+    cells = f"v(s) AS (VALUES (-1), (0), (1)), hc AS (SELECT h.*, {near} FROM h, v a, v b, v c), pc AS (SELECT *, {cell} FROM p)"
+    return f"{with_sets(kind)}, {cells}, pairs AS (SELECT * FROM (SELECT halo_id{keep}, {d2_sql(wrapped)} AS d2 FROM hc h JOIN pc p USING (cx, cy, cz)) WHERE d2 < {R * R})"
 
 
-def counts_sql(kind: str, wrapped: bool = True, every: int = 25, shells: ShellSpec = FORTY, keep_empty: bool = True) -> str:
+def counts_sql(kind: str, wrapped: bool = True, shells: ShellSpec = FORTY, keep_empty: bool = True) -> str:
     edges = list(zip((0, *shells.int_r2), shells.int_r2, strict=False))
     sums = ", ".join(f"CAST(sum(CASE WHEN d2 >= {a} AND d2 < {b} THEN 1 ELSE 0 END) AS BIGINT) AS {n}" for (a, b), n in zip(edges, shells.names, strict=True))
-    counted = f"{pairs_sql(kind, wrapped, every)}, c AS (SELECT halo_id, {sums} FROM pairs GROUP BY halo_id)"
+    counted = f"{pairs_sql(kind, wrapped)}, c AS (SELECT halo_id, {sums} FROM pairs GROUP BY halo_id)"
     if not keep_empty:
         return f"{counted} SELECT * FROM c"
     return f"{counted} SELECT halo_id, " + ", ".join(f"coalesce({n}, 0) AS {n}" for n in shells.names) + " FROM h LEFT JOIN c USING (halo_id)"
@@ -126,14 +121,14 @@ def query(name: str, sql: str | None = None):
 
 for _kind, _word in (("u", "uniform"), ("k", "clumped")):
     query(f"particles_{_word}", points_sql(_kind))(lambda s, d, k=_kind: particles(s, d, k))
-    query(f"halos_{_word}", halos_sql(_kind))(lambda s, d, every=EVERY, k=_kind: halos(s, d, k, every))
+    query(f"halos_{_word}", halos_sql(_kind))(lambda s, d, k=_kind: halos(s, d, k))
 
 query("shell_table", "SELECT CAST(k AS INTEGER) AS shell, CAST(a AS BIGINT) AS r2_in, CAST(b AS BIGINT) AS r2_out FROM (VALUES " + ", ".join(f"({k}, {a}, {b})" for k, (a, b) in enumerate(zip((0, *FORTY.int_r2), FORTY.int_r2, strict=False))) + ") t(k, a, b)")(lambda s, d: shell_frame(s, FORTY))
 
 
-def counted(name: str, kind: str, wrapped: bool = True, every: int = 25, shells: ShellSpec = FORTY, keep_empty: bool = True, **options) -> None:
-    query(name, counts_sql(kind, wrapped, every, shells, keep_empty))(
-        lambda s, d, every=every: shell_count(particles(s, d, kind), halos(s, d, kind, every), shells, keep_empty=keep_empty, **({} if wrapped else {"periodic": None}), **options)
+def counted(name: str, kind: str, wrapped: bool = True, shells: ShellSpec = FORTY, keep_empty: bool = True, **options) -> None:
+    query(name, counts_sql(kind, wrapped, shells, keep_empty))(
+        lambda s, d: shell_count(particles(s, d, kind), halos(s, d, kind), shells, keep_empty=keep_empty, **({} if wrapped else {"periodic": None}), **options)
     )
 
 
@@ -145,51 +140,71 @@ counted("shell_count_grid_k", "k", method="cell_grid")
 counted("shell_count_packed_u", "u", method="packed_tree")
 counted("shell_count_packed_k", "k", method="packed_tree")
 counted("shell_count_packed_tiles", "k", method="packed_tree", tile_points=5000)
+counted("shell_count_ghosts_tiles", "k", method="packed_tree", periodic="ghosts", tile_points=5000)
+counted("shell_count_contained_tiles", "k", method="packed_tree", contained_shortcut=True, tile_points=5000)
+counted("shell_count_printed_many", "k", method="packed_tree", tile_rule="printed", tile_points=5000)
+counted("shell_count_radix_tiles", "u", method="packed_tree", sort_algo="radix", tile_points=5000)
+counted("shell_count_insertion_tiles", "u", method="insertion_tree", tile_points=5000)
 counted("shell_count_packed_open", "k", False, method="packed_tree")
 counted("shell_count_ghosts", "k", method="packed_tree", periodic="ghosts")
 counted("shell_count_halo_index", "k", method="packed_tree", index_side="halos")
 counted("shell_count_contained", "k", method="packed_tree", contained_shortcut=True)
 counted("shell_count_printed_tiles", "k", method="packed_tree", tile_rule="printed")
 counted("shell_count_radix", "u", method="packed_tree", sort_algo="radix")
-counted("shell_count_scalar_kernel", "u", every=100, method="packed_tree", kernel="scalar")
-counted("shell_count_insertion_tree", "u", every=100, method="insertion_tree")
-counted("shell_count_insertion_linear", "k", every=100, method="insertion_tree", split="linear")
-counted("shell_count_auto", "u", every=100, method="auto")
+counted("shell_count_scalar_kernel", "u", method="packed_tree", kernel="scalar")
+counted("shell_count_insertion_tree", "u", method="insertion_tree")
+counted("shell_count_insertion_linear", "k", method="insertion_tree", split="linear")
+counted("shell_count_auto", "u", method="auto")
 counted("shell_count_nonempty", "u", keep_empty=False, method="cell_grid")
 counted("shell_count_per_shell_joins", "k", False, shells=THREE, method="per_shell_joins")
 
-_three = list(zip((0, *THREE.int_r2), THREE.int_r2, strict=False))
-query("shell_count_per_shell_inner", f"{pairs_sql('k', False)} SELECT * FROM " + " JOIN ".join(f"(SELECT halo_id, count(*) AS c0{i} FROM pairs WHERE d2 >= {a} AND d2 < {b} GROUP BY halo_id)" + (" USING (halo_id)" if i else "") for i, (a, b) in enumerate(_three)))(
-    lambda s, d, every=EVERY: shell_count(particles(s, d, "k"), halos(s, d, "k", every), THREE, periodic=None, method="per_shell_joins", keep_empty=False)
+_wide = list(zip((0, *WIDE.int_r2), WIDE.int_r2, strict=False))
+query("shell_count_per_shell_inner", f"{pairs_sql('k', False)} SELECT * FROM " + " JOIN ".join(f"(SELECT halo_id, count(*) AS c0{i} FROM pairs WHERE d2 >= {a} AND d2 < {b} GROUP BY halo_id)" + (" USING (halo_id)" if i else "") for i, (a, b) in enumerate(_wide)))(
+    lambda s, d: shell_count(particles(s, d, "k"), halos(s, d, "k"), WIDE, periodic=None, method="per_shell_joins", keep_empty=False)
 )
-query("shell_count_long", f"{long_sql('u')} SELECT * FROM long")(lambda s, d, every=EVERY: shell_count(particles(s, d), halos(s, d, every=every), FORTY, method="cell_grid", output="long"))
+query("shell_count_long", f"{long_sql('u')} SELECT * FROM long")(lambda s, d: shell_count(particles(s, d), halos(s, d), FORTY, method="cell_grid", output="long"))
 _cumulative = ", ".join(" + ".join(FORTY.names[: k + 1]) + f" AS s{k:02d}" for k in range(40))
 query("shell_count_cumulative", f"SELECT halo_id, {', '.join(f's{k:02d} AS c{k:02d}' for k in range(40))} FROM (SELECT halo_id, {_cumulative} FROM ({counts_sql('u')}))")(
-    lambda s, d, every=EVERY: shell_count(particles(s, d), halos(s, d, every=every), FORTY, method="cell_grid", output="cumulative")
+    lambda s, d: shell_count(particles(s, d), halos(s, d), FORTY, method="cell_grid", output="cumulative")
+)
+query("shell_count_to_long", f"UNPIVOT ({counts_sql('u', shells=THREE)}) ON c00, c01, c02 INTO NAME shell VALUE n")(
+    lambda s, d: to_long(shell_count(particles(s, d), halos(s, d), THREE, method="cell_grid"), THREE).select("halo_id", F.format_string("c%02d", "shell").alias("shell"), "n")
 )
 query("shell_count_array", f"SELECT halo_id, concat_ws(',', {', '.join(FORTY.names)}) AS counts FROM ({counts_sql('u')})")(
-    lambda s, d, every=EVERY: shell_count(particles(s, d), halos(s, d, every=every), FORTY, method="cell_grid", output="array").select("halo_id", F.array_join(F.transform("counts", lambda c: c.cast("string")), ",").alias("counts"))
+    lambda s, d: shell_count(particles(s, d), halos(s, d), FORTY, method="cell_grid", output="array").select("halo_id", F.array_join(F.transform("counts", lambda c: c.cast("string")), ",").alias("counts"))
 )
 
 
-def _segmented(schedule, method="packed_tree", every=EVERY, n=10, **options):
-    return lambda s, d, every=every: segments.segmented_shell_count(particles(s, d, "k"), halos(s, d, "k", every), FORTY, n_segments=n, schedule=schedule, segment_by="column", column="l_orderkey", method=method, **options)
+def _segmented(schedule, method="packed_tree", n=10, **options):
+    return lambda s, d: segments.segmented_shell_count(particles(s, d, "k"), halos(s, d, "k"), FORTY, n_segments=n, schedule=schedule, segment_by="column", column="l_orderkey", method=method, **options)
 
 
 for _schedule in segments.SCHEDULES:
     query(f"segments_{_schedule}", counts_sql("k"))(_segmented(_schedule))
-query("segments_insertion", counts_sql("k", every=100))(_segmented("two_ahead", "insertion_tree", 100, 4))
+query("segments_by_hash", counts_sql("k"))(lambda s, d: segments.segmented_shell_count(particles(s, d, "k"), halos(s, d, "k"), FORTY, n_segments=4, schedule="one_ahead", segment_by="hash"))
+query("segments_by_range", counts_sql("k"))(lambda s, d: segments.segmented_shell_count(particles(s, d, "k"), halos(s, d, "k"), FORTY, n_segments=4, schedule="two_ahead", segment_by="range"))
+query("segments_by_files", counts_sql("k"))(lambda s, d: segments.segmented_files(particles(s, d, "k"), halos(s, d, "k"), FORTY, 4))
+query("segments_fifty", counts_sql("k"))(_segmented("two_ahead", n=50))
+query("segments_insertion", counts_sql("k"))(_segmented("two_ahead", "insertion_tree", 4))
 _shell = "CASE " + " ".join(f"WHEN d2 < {b} THEN {k}" for k, b in enumerate(FORTY.int_r2)) + " END"
 query("segment_partials", f"{pairs_sql('k', keep='l_orderkey')} SELECT CAST(l_orderkey % 10 AS INTEGER) AS segment, halo_id, CAST({_shell} AS INTEGER) AS shell, count(*) AS n FROM pairs GROUP BY ALL")(_segmented("one_ahead", partials=True))
 
-query("range_search_pairs", f"{pairs_sql('u', keep=_KEYS)} SELECT * FROM pairs")(lambda s, d, every=EVERY: joins.distance_join(halos(s, d, every=every), particles(s, d), R, CELL, keep=KEY))
-query("distance_join_inner", f"{pairs_sql('k', keep=_KEYS)} SELECT * FROM pairs")(lambda s, d, every=EVERY: joins.distance_join(halos(s, d, "k", every), particles(s, d, "k"), R, CELL, keep=KEY))
+query("range_search_pairs", f"{pairs_sql('u', keep=_KEYS)} SELECT * FROM pairs")(lambda s, d: range_search(particles(s, d), halos(s, d), R, CELL, KEY))
+query("range_search_tiles", f"{pairs_sql('u', keep=_KEYS)} SELECT * FROM pairs")(lambda s, d: tiles.tree_pairs(particles(s, d), periodic.query_images(halos(s, d), R, CELL), R, KEY, tile_points=5000))
+query("range_search_open", f"{pairs_sql('k', False, _KEYS)} SELECT * FROM pairs")(lambda s, d: range_search(particles(s, d, "k"), halos(s, d, "k"), R, OPEN, KEY))
+for _method, _end in (("packed_tree", "tree_inner"), ("cell_grid", "inner"), ("merged_theta", "theta")):
+    query(f"distance_join_{_end}", f"{pairs_sql('k', keep=_KEYS)} SELECT * FROM pairs")(lambda s, d, m=_method: joins.distance_join(halos(s, d, "k"), particles(s, d, "k"), R, CELL, method=m, keep=KEY))
 _NEAR = 20_000
-query("distance_join_left", f"{pairs_sql('u')} SELECT h.halo_id, d2 FROM h LEFT JOIN (SELECT * FROM pairs WHERE d2 < {_NEAR**2}) USING (halo_id)")(lambda s, d, every=EVERY: joins.distance_join(halos(s, d, every=every), particles(s, d), _NEAR, CELL, "left"))
-for _how, _word in (("semi", ""), ("anti", "NOT ")):
-    query(f"distance_join_{_how}", f"{pairs_sql('u')} SELECT * FROM h WHERE {_word}EXISTS (SELECT 1 FROM pairs WHERE pairs.halo_id = h.halo_id AND d2 < {_NEAR**2})")(lambda s, d, every=EVERY, how=_how: joins.distance_join(halos(s, d, every=every), particles(s, d), _NEAR, CELL, how))
+for _method, _end in (("packed_tree", "tree_"), ("cell_grid", "")):
+    query(f"distance_join_{_end}left", f"{pairs_sql('u')} SELECT h.halo_id, d2 FROM h LEFT JOIN (SELECT * FROM pairs WHERE d2 < {_NEAR**2}) USING (halo_id)")(
+        lambda s, d, m=_method: joins.distance_join(halos(s, d), particles(s, d), _NEAR, CELL, "left", m)
+    )
+    for _how, _word in (("semi", ""), ("anti", "NOT ")):
+        query(f"distance_join_{_end}{_how}", f"{pairs_sql('u')} SELECT * FROM h WHERE {_word}EXISTS (SELECT 1 FROM pairs WHERE pairs.halo_id = h.halo_id AND d2 < {_NEAR**2})")(
+            lambda s, d, how=_how, m=_method: joins.distance_join(halos(s, d), particles(s, d), _NEAR, CELL, how, m)
+        )
 query("nearest_k", f"{pairs_sql('k', keep=_KEYS)} SELECT halo_id, {_KEYS}, d2, CAST(rank AS INTEGER) AS rank FROM (SELECT *, row_number() OVER (PARTITION BY halo_id ORDER BY d2, {_KEYS}) AS rank FROM pairs) WHERE rank <= 3")(
-    lambda s, d, every=EVERY: joins.nearest_k(halos(s, d, "k", every), particles(s, d, "k"), 3, R, CELL, KEY)
+    lambda s, d: joins.nearest_k(halos(s, d, "k"), particles(s, d, "k"), 3, R, CELL, KEY)
 )
 
 
@@ -240,19 +255,24 @@ query("pack_leaf_order", f"{_leaves_sql('u')} SELECT node_id, slab, strip, posit
     lambda s, d: (lambda leaves: packing.packed_positions(leaves, leaves.count(), _C).select("node_id", "slab", "strip", "position"))(packing.make_leaves(particles(s, d)))
 )
 _ALL_LEVELS = " UNION ALL ".join(f"SELECT * FROM l{i}" for i in range(1, 8))
-query("pack_levels", f"{tree_sql('u')} {_ALL_LEVELS}")(lambda s, d: packing.build_packed_tree(particles(s, d)).nodes.filter("level > 0"))
-query("pack_levels_printed", f"{tree_sql('k', 'printed')} {_ALL_LEVELS}")(lambda s, d: packing.build_packed_tree(particles(s, d, "k"), tile_rule="printed").nodes.filter("level > 0"))
+query("pack_levels", f"{tree_sql('u')} {_ALL_LEVELS}")(lambda s, d: packing.build_packed_tree(particles(s, d)).nodes.filter("level > 0").drop("parent_id"))
+query("pack_levels_printed", f"{tree_sql('k', 'printed')} {_ALL_LEVELS}")(lambda s, d: packing.build_packed_tree(particles(s, d, "k"), tile_rule="printed").nodes.filter("level > 0").drop("parent_id"))
 query("pack_level1", f"{tree_sql('k', levels=1)} SELECT * FROM l1")(
     lambda s, d: (lambda leaves: packing.pack_level(packing.packed_positions(leaves, leaves.count(), _C), 1, _C))(packing.make_leaves(particles(s, d, "k")))
 )
 query("packed_tree_root", f"WITH p AS ({points_sql('k')}) SELECT {', '.join(f'min({a}) AS lo_{a}, max({a}) AS hi_{a}' for a in AXES)}, count(*) AS n_points FROM p")(
-    lambda s, d: (lambda t: t.nodes.filter(F.col("level") == len(t.size.levels) - 1).drop("level", "node_id"))(packing.build_packed_tree(particles(s, d, "k")))
+    lambda s, d: (lambda t: t.nodes.filter(F.col("level") == len(t.size.levels) - 1).drop("level", "node_id", "parent_id"))(packing.build_packed_tree(particles(s, d, "k")))
 )
-query("node_overlap_stats", f"{tree_sql('k', levels=2)} SELECT count(*) AS pairs FROM l2 a JOIN l2 b ON a.node_id < b.node_id AND " + " AND ".join(f"a.lo_{x} <= b.hi_{x} AND b.lo_{x} <= a.hi_{x}" for x in AXES))(
+_VOLUME = " * ".join(f"CAST(hi_{x} - lo_{x} AS HUGEINT)" for x in AXES)
+_SHARED = " * ".join(f"CAST(least(a.hi_{x}, b.hi_{x}) - greatest(a.lo_{x}, b.lo_{x}) AS HUGEINT)" for x in AXES)
+query("node_overlap_stats", f"{tree_sql('k', levels=2)} SELECT count(*) AS pairs, CAST(coalesce(sum({_SHARED}), 0) AS VARCHAR) AS shared_volume, (SELECT CAST(sum({_VOLUME}) AS VARCHAR) FROM l2) AS box_volume FROM l2 a JOIN l2 b ON a.node_id < b.node_id AND " + " AND ".join(f"a.lo_{x} <= b.hi_{x} AND b.lo_{x} <= a.hi_{x}" for x in AXES))(
     lambda s, d: packing.node_overlap_stats(packing.build_packed_tree(particles(s, d, "k")).nodes, 2)
 )
 query("box_overlap_pairs", f"{tree_sql('k', levels=3).replace('WITH p AS', f'WITH h AS ({halos_sql("k")}), p AS', 1)} SELECT node_id, halo_id FROM l3 JOIN h ON " + " AND ".join(f"lo_{x} <= {x} + {R} AND {x} - {R} <= hi_{x}" for x in AXES))(
-    lambda s, d, every=EVERY: packing.build_packed_tree(particles(s, d, "k")).nodes.filter("level = 3").join(halos(s, d, "k", every).withColumns(geometry.query_box(R, prefix="q_")), geometry.boxes_overlap("", "q_")).select("node_id", "halo_id")
+    lambda s, d: packing.build_packed_tree(particles(s, d, "k")).nodes.filter("level = 3").join(halos(s, d, "k").withColumns(geometry.query_box(R, prefix="q_")), geometry.boxes_overlap("", "q_")).select("node_id", "halo_id")
+)
+query("range_search_descent", f"{pairs_sql('u', False, _KEYS)}, ranked AS (SELECT {_KEYS}, row_number() OVER (ORDER BY {_KEYS}) - 1 AS node_id FROM p) SELECT halo_id, node_id, d2 FROM pairs JOIN ranked USING ({_KEYS})")(
+    lambda s, d: packing.range_search_descent(packing.build_packed_tree(particles(s, d)), halos(s, d).select("halo_id", *[F.col(a).alias(f"q{a}") for a in AXES]), R)
 )
 _SIZES = (1, 10, 11, 6_000, 60_000, 600_000, 10**8, 8 * 10**9)
 
@@ -269,15 +289,16 @@ query("tile_plan", "SELECT CAST(100000000 AS BIGINT) AS n, CAST(216 AS BIGINT) A
 
 # --- periodic cells ---------------------------------------------------------------------------
 
-query("query_boxes", f"WITH h AS ({halos_sql('k')}) SELECT halo_id, " + ", ".join(f"{a} - {R} AS lo_{a}, {a} + {R} AS hi_{a}" for a in AXES) + " FROM h")(lambda s, d, every=EVERY: halos(s, d, "k", every).select("halo_id", *[c.alias(n) for n, c in geometry.query_box(R).items()]))
+query("query_boxes", f"WITH h AS ({halos_sql('k')}) SELECT halo_id, " + ", ".join(f"{a} - {R} AS lo_{a}, {a} + {R} AS hi_{a}" for a in AXES) + " FROM h")(lambda s, d: halos(s, d, "k").select("halo_id", *[c.alias(n) for n, c in geometry.query_box(R).items()]))
 query("out_of_bound_flags", f"WITH h AS ({halos_sql('k')}) SELECT halo_id, " + ", ".join(f"{a} < {R} AS below_{a}, {a} > {S - R} AS above_{a}" for a in AXES) + " FROM h")(
-    lambda s, d, every=EVERY: halos(s, d, "k", every).withColumns(geometry.query_box(R)).select("halo_id", *[c.alias(n) for n, c in geometry.out_of_bound(CELL).items()])
+    lambda s, d: halos(s, d, "k").withColumns(geometry.query_box(R)).select("halo_id", *[c.alias(n) for n, c in geometry.out_of_bound(CELL).items()])
 )
 _IMAGES = f"WITH h AS ({halos_sql('k')}), v(s) AS (VALUES (0), (1), (-1)), i AS (SELECT h.*, a.s AS sx, b.s AS sy, c.s AS sz FROM h, v a, v b, v c WHERE " + " AND ".join(f"({t}.s = 0 OR ({t}.s = 1 AND {x} < {R}) OR ({t}.s = -1 AND {x} > {S - R}))" for t, x in zip("abc", AXES, strict=True)) + ")"
-query("query_images", f"{_IMAGES} SELECT *, " + ", ".join(f"{a} + s{a} * {S} AS q{a}" for a in AXES) + " FROM i")(lambda s, d, every=EVERY: periodic.query_images(halos(s, d, "k", every), R, CELL))
-query("image_count_histogram", f"{_IMAGES} SELECT CAST(n AS INTEGER) AS searches, count(*) AS halos FROM (SELECT count(*) AS n FROM i GROUP BY halo_id) GROUP BY n")(lambda s, d, every=EVERY: periodic.image_count_histogram(halos(s, d, "k", every), R, CELL))
+query("query_images", f"{_IMAGES} SELECT *, " + ", ".join(f"{a} + s{a} * {S} AS q{a}" for a in AXES) + " FROM i")(lambda s, d: periodic.query_images(halos(s, d, "k"), R, CELL))
+query("image_count_histogram", f"{_IMAGES} SELECT CAST(n AS INTEGER) AS searches, count(*) AS halos FROM (SELECT count(*) AS n FROM i GROUP BY halo_id) GROUP BY n")(lambda s, d: periodic.image_count_histogram(halos(s, d, "k"), R, CELL))
 _GHOSTS = f"WITH p AS ({points_sql('k')}), v(s) AS (VALUES (0), (1), (-1)), g AS (SELECT {_KEYS}, x + a.s * {S} AS x, y + b.s * {S} AS y, z + c.s * {S} AS z, a.s AS gx, b.s AS gy, c.s AS gz FROM p, v a, v b, v c WHERE " + " AND ".join(f"({t}.s = 0 OR ({t}.s = 1 AND {x} < {R}) OR ({t}.s = -1 AND {x} >= {S - R}))" for t, x in zip("abc", AXES, strict=True)) + ")"
 query("ghost_points", f"{_GHOSTS} SELECT * FROM g")(lambda s, d: periodic.ghost_points(particles(s, d, "k"), R, CELL))
+query("ghost_points_full", f"{_GHOSTS.split(', g AS')[0]} SELECT {_KEYS}, x + a.s * {S} AS x, y + b.s * {S} AS y, z + c.s * {S} AS z, a.s AS gx, b.s AS gy, c.s AS gz FROM p, v a, v b, v c")(lambda s, d: periodic.ghost_points(particles(s, d, "k"), R, CELL, full=True))
 query("ghost_count", f"{_GHOSTS} SELECT count(*) AS ghosts, CAST(26 AS INTEGER) AS cells, CAST(8 AS INTEGER) AS searches FROM g")(
     lambda s, d: periodic.ghost_points(particles(s, d, "k"), R, CELL).agg(F.count("*").alias("ghosts")).select("ghosts", F.lit(periodic.ghost_cell_count()).alias("cells"), F.lit(periodic.image_search_bound()).alias("searches"))
 )
@@ -308,5 +329,5 @@ def _dims(s, d):
 _DIMS_SQL = long_sql("u", ", dims AS (SELECT o_orderkey AS halo_id, n_regionkey, c_mktsegment FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey)")
 for _name in ("cube", "rollup"):
     query(f"agg_{_name}", f"{_DIMS_SQL} SELECT n_regionkey, c_mktsegment, CAST(sum(n) AS BIGINT) AS n FROM long JOIN dims USING (halo_id) GROUP BY {_name}(n_regionkey, c_mktsegment)")(
-        lambda s, d, every=EVERY, cube=_name == "cube": rollup_counts(shell_count(particles(s, d), halos(s, d, every=every), FORTY, method="cell_grid", output="long"), _dims(s, d), ["n_regionkey", "c_mktsegment"], cube)
+        lambda s, d, cube=_name == "cube": rollup_counts(shell_count(particles(s, d), halos(s, d), FORTY, method="cell_grid", output="long"), _dims(s, d), ["n_regionkey", "c_mktsegment"], cube)
     )

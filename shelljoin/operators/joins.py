@@ -8,10 +8,13 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..geometry import sq_dist, sq_dist_min_image
 from ..points import AXES, Box
-from .periodic import check_radius
+from ..session import materialize
+from .periodic import check_radius, query_images
+from .tiles import tree_pairs
 
 
 def _axes(prefix: str) -> list[str]:
@@ -28,9 +31,20 @@ def prefixed(df: DataFrame, prefix: str, keep: tuple[str, ...]) -> DataFrame:
     return df.select(*keep, *[F.col(a).alias(f"{prefix}{a}") for a in AXES])
 
 
+#: Pairs of a halo and a point that a nested loop may look at.
+NESTED_PAIRS = 10**11
+
+
+def nested_pairs(halos: DataFrame, points: DataFrame) -> None:
+    """Refuses a nested loop over more than NESTED_PAIRS pairs."""
+    if (n := halos.count() * points.count()) > NESTED_PAIRS:
+        raise ValueError(f"a nested loop would look at {n} pairs; take the grid or the tree")
+
+
 def theta_pairs(halos: DataFrame, points: DataFrame, r, box: Box | None, keep: tuple[str, ...] = ()) -> DataFrame:
     """All pairs closer than r, by a nested loop: for small inputs and as the yardstick."""
     check_radius(r, box)
+    nested_pairs(halos, points)
     h, p = prefixed(halos, "h", ("halo_id",)), prefixed(points, "p", keep)
     d2 = distance(box)
     return h.join(p, d2 < r * r).select("halo_id", *keep, d2.alias("d2"))
@@ -65,9 +79,17 @@ def grid_pairs(halos: DataFrame, points: DataFrame, r, box: Box, keep: tuple[str
     return h.join(p, [f"c{a}" for a in AXES]).withColumn("d2", d2).filter(F.col("d2") < r * r).select("halo_id", *keep, "d2")
 
 
-def distance_join(halos: DataFrame, points: DataFrame, r, box: Box, how: str = "inner", method: str = "cell_grid", keep: tuple[str, ...] = ()) -> DataFrame:
+def searched_pairs(halos: DataFrame, points: DataFrame, r, box: Box | None, keep: tuple[str, ...] = ()) -> DataFrame:
+    """The same pairs by one range search in the packed tree for each halo, and for its images in a periodic cell."""
+    check_radius(r, box)
+    periodic = box is not None and box.periodic
+    images = query_images(halos, r, box) if periodic else halos.select("halo_id", *[F.col(a).alias(f"q{a}") for a in AXES])
+    return tree_pairs(points, images, r, keep)
+
+
+def distance_join(halos: DataFrame, points: DataFrame, r, box: Box, how: str = "inner", method: str = "packed_tree", keep: tuple[str, ...] = ()) -> DataFrame:
     """Pairs closer than r; left keeps lone halos, semi and anti return halos with and without a pair."""
-    make = {"cell_grid": grid_pairs, "merged_theta": theta_pairs}.get(method)
+    make = {"packed_tree": searched_pairs, "cell_grid": grid_pairs, "merged_theta": theta_pairs}.get(method)
     if make is None:
         raise ValueError(f"unknown method {method}")
     pairs = make(halos, points, r, box, keep)
@@ -166,16 +188,26 @@ def range_bucket_join(left: DataFrame, right: DataFrame, lkey: str, rkey: str, w
     return a.join(b, "_b").filter(F.abs(F.col(lkey) - F.col(rkey)) < width).drop("_b")
 
 
-def asof_join(left: DataFrame, right: DataFrame, ltime: str, rtime: str, values: list[str]) -> DataFrame:
-    """left with the values of the last right row at or before its time; one sort, no pairs.
-
-    Time ranges are dealt out, and each range starts from what the ranges before it end with."""
-    rows = right.select(F.col(rtime).alias("_t"), F.lit(0).alias("_s"), F.struct(*values).alias("_v"), *[F.lit(None).cast(left.schema[c].dataType).alias(c) for c in left.columns])
-    asks = left.select(F.col(ltime).alias("_t"), F.lit(1).alias("_s"), F.lit(None).cast(rows.schema["_v"].dataType).alias("_v"), *left.columns)
-    both = rows.unionByName(asks).withColumn("_d", F.to_date("_t"))
-    within = both.withColumn("_own", F.last("_v", ignorenulls=True).over(Window.partitionBy("_d").orderBy("_t", "_s").rowsBetween(Window.unboundedPreceding, 0)))
-    days = rows.groupBy(F.to_date("_t").alias("_d")).agg(F.max_by("_v", "_t").alias("_end"))
-    ends = both.select("_d").distinct().join(days, "_d", "left")
-    before = ends.withColumn("_before", F.last("_end", ignorenulls=True).over(Window.orderBy("_d").rowsBetween(Window.unboundedPreceding, -1))).select("_d", "_before")
-    found = within.filter("_s = 1").join(before, "_d").withColumn("_f", F.coalesce("_own", "_before"))
-    return found.select(*left.columns, *[F.col(f"_f.{v}").alias(v) for v in values])
+def asof_join(left: DataFrame, right: DataFrame, ltime: str, rtime: str, values: list[str], ties: list[str] | None = None) -> DataFrame:
+    """left with the values of the last right row at or before its time; no pairs.
+
+    Of right rows of one time the last by ties (values, if none are given) counts. Rows are dealt by
+    ranges of time that follow their number, however many a day has, and each range starts from
+    what the ranges before it end with: one row a range reaches the driver."""
+    spark, order = left.sparkSession, ties or values
+    rows = right.select(F.col(rtime).alias("_t"), F.lit(0).alias("_s"), F.struct(*order).alias("_o"), F.struct(*values).alias("_v"), *[F.lit(None).cast(left.schema[c].dataType).alias(c) for c in left.columns])
+    asks = left.select(F.col(ltime).alias("_t"), F.lit(1).alias("_s"), F.lit(None).cast(rows.schema["_o"].dataType).alias("_o"), F.lit(None).cast(rows.schema["_v"].dataType).alias("_v"), *left.columns)
+    both = rows.unionByName(asks)
+    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    # A time of very many rows is cut by what else the row has.
+    dealt = materialize(both.repartitionByRange(n, "_t", "_s", "_o", F.xxhash64(*left.columns)).withColumn("_part", F.spark_partition_id()))
+    ends = dealt.filter("_s = 0").groupBy("_part").agg(F.max(F.struct("_t", "_o", "_v")).alias("_e")).select("_part", F.col("_e._v").alias("_v"))
+    last, starts = None, []
+    found = {row["_part"]: row["_v"] for row in ends.collect()}
+    for part in range(n):
+        starts.append((part, last))
+        last = found.get(part, last)
+    before = F.broadcast(spark.createDataFrame(starts, T.StructType([T.StructField("_part", T.IntegerType()), T.StructField("_before", rows.schema["_v"].dataType)])))
+    window = Window.partitionBy("_part").orderBy("_t", "_s", "_o").rowsBetween(Window.unboundedPreceding, 0)
+    own = dealt.withColumn("_own", F.last("_v", ignorenulls=True).over(window)).filter("_s = 1").join(before, "_part")
+    return own.withColumn("_f", F.coalesce("_own", "_before")).select(*left.columns, *[F.col(f"_f.{v}").alias(v) for v in values])

@@ -11,19 +11,26 @@ from pyspark.sql import functions as F
 from ..points import AXES, CELL, Box
 from ..shells import ShellSpec, shell_of
 from . import tiles
-from .joins import distance, grid_pairs, prefixed, theta_pairs
+from .joins import cell_index, distance, distance_join, grid_pairs, nested_pairs, prefixed, theta_pairs
 from .periodic import check_radius, ghost_points, query_images
 
 METHODS = ("per_shell_joins", "merged_theta", "cell_grid", "packed_tree", "insertion_tree")
-#: Pairs of a halo and a point that a nested loop may look at.
-NESTED_PAIRS = 10**11
+
+
+#: A cell with more than this times the points of an even spread makes the grid look at too many pairs.
+CLUMPED = 20
 
 
 def plan_method(points: DataFrame, halos: DataFrame, shells: ShellSpec, box: Box | None) -> str:
-    """A nested loop for small products, the grid while cells are many, else the tree."""
-    if points.count() * halos.count() <= 10**7:
+    """A nested loop for small products, the grid while points are spread evenly over many cells, else the tree."""
+    n = points.count()
+    if n * halos.count() <= 10**7:
         return "merged_theta"
-    return "cell_grid" if box is not None and box.side >= 3 * shells.outer else "packed_tree"
+    if box is None or box.side < 3 * shells.outer:
+        return "packed_tree"
+    cells = int(box.side // shells.outer)
+    fullest = points.groupBy(*[cell_index(F.col(a), box, cells) for a in AXES]).count().agg(F.max("count")).first()[0] or 0
+    return "packed_tree" if fullest > CLUMPED * max(1, n / cells**3) else "cell_grid"
 
 
 def _pairs_to_long(pairs: DataFrame, shells: ShellSpec) -> DataFrame:
@@ -68,7 +75,7 @@ def _long(points, halos, shells, box, method, periodic, index_side, fanout, kern
     else:
         edges = tiles.sampled_tiles(points, tile_points)
         index = "packed" if method == "packed_tree" else "insertion"
-        trees = tiles.build_trees(points, edges, fanout, tile_rule, sort_algo, index, split)
+        trees = tiles.build_trees(points, edges, fanout, tile_rule, sort_algo, index, split, kernel=kernel)
         long = tiles.search_trees(trees, images, shells, edges, kernel, contained_shortcut)
     return long.groupBy("halo_id", "shell").agg(F.sum("n").alias("n"))
 
@@ -96,6 +103,7 @@ def per_shell_joins(points: DataFrame, halos: DataFrame, shells: ShellSpec, box:
     """The plain relational form: a join and a count for each shell, joined by halo.
 
     Without keep_empty a halo must have points in every shell."""
+    nested_pairs(halos, points)
     h, p, d2 = prefixed(halos, "h", ("halo_id",)), prefixed(points, "p", ()), distance(box)
     inner, out = 0, halos.select("halo_id")
     for name, outer in zip(shells.names, shells.int_r2, strict=True):
@@ -128,6 +136,6 @@ def rollup_counts(long: DataFrame, dims: DataFrame, names: list[str], cube: bool
     return grouped.agg(F.sum("n").alias("n"))
 
 
-def range_search(points: DataFrame, halos: DataFrame, r, box: Box, keep: tuple[str, ...] = ()) -> DataFrame:
-    """The points closer than r to each halo, with squared distances."""
-    return grid_pairs(halos, points, r, box, keep)
+def range_search(points: DataFrame, halos: DataFrame, r, box: Box, keep: tuple[str, ...] = (), method: str = "packed_tree") -> DataFrame:
+    """The points closer than r to each halo, with squared distances: one search in the tree for each halo and image."""
+    return distance_join(halos, points, r, box, "inner", method, keep)

@@ -11,13 +11,16 @@ import re
 import pyarrow as pa
 from pyspark.sql import functions as F
 
-from ..session import scratch_path
-from ..shells import FORTY, THREE
-from ..sources import point_dump
+from .. import geometry
+from ..points import PointSpec, attribute_points, embedding_points, event_points
+from ..session import materialize, scratch_path
+from ..shells import FORTY, THREE, linear_shells, shell_frame
+from ..sources import point_dump, tables
 from . import tiles
-from .catalog import CELL, EVERY, R, d2_sql, halos, halos_sql, load, particles, points_sql
+from .catalog import CELL, R, counts_sql, d2_sql, halos, halos_sql, load, particles, points_sql
 from .joins import grid_pairs
 from .periodic import query_images
+from .shell_count import shell_count
 
 QUERIES: dict = {}
 SQL: dict = {}
@@ -28,13 +31,13 @@ _POINTS = {"hu": halos_sql, "hk": halos_sql, "pu": points_sql, "pk": points_sql}
 def both(name: str, statement: str) -> None:
     inputs = sorted(set(re.findall(r"{(\w+)}", statement)))
 
-    def frame(spark, sf_dir, of, every):
+    def frame(spark, sf_dir, of):
         if of not in _POINTS:
             return load(spark, sf_dir, of)
-        return halos(spark, sf_dir, of[1], every) if of[0] == "h" else particles(spark, sf_dir, of[1])
+        return halos(spark, sf_dir, of[1]) if of[0] == "h" else particles(spark, sf_dir, of[1])
 
-    run = lambda s, d, every=EVERY: s.sql(statement, **{x: frame(s, d, x, every) for x in inputs})
-    QUERIES[name] = run if {"hu", "hk"} & set(inputs) else lambda s, d: run(s, d)
+    run = lambda s, d: s.sql(statement, **{x: frame(s, d, x) for x in inputs})
+    QUERIES[name] = run
     SQL[name] = statement.format(**{x: f"({_POINTS[x](x[1])})" if x in _POINTS else x for x in inputs})
 
 
@@ -55,8 +58,8 @@ both("project_points", "SELECT o_orderkey, o_custkey + 1 AS next_customer, CAST(
 
 
 def _roundtrip(fmt: str):
-    def run(s, d, every=EVERY):
-        path, h = scratch_path(s), halos(s, d, every=every)
+    def run(s, d):
+        path, h = scratch_path(s), halos(s, d)
         h.write.format(fmt).save(path)
         return s.read.schema(h.schema).format(fmt).load(path)
 
@@ -68,9 +71,9 @@ for _fmt in ("csv", "json", "orc"):
 
 
 @query("scan_text", f"SELECT CAST(halo_id AS VARCHAR) || ' ' || CAST(x AS VARCHAR) AS line FROM ({halos_sql('u')})")
-def scan_text(s, d, every=EVERY):
+def scan_text(s, d):
     path = scratch_path(s)
-    halos(s, d, every=every).select(F.concat_ws(" ", F.col("halo_id").cast("string"), F.col("x").cast("string"))).write.text(path)
+    halos(s, d).select(F.concat_ws(" ", F.col("halo_id").cast("string"), F.col("x").cast("string"))).write.text(path)
     return s.read.text(path).withColumnRenamed("value", "line")
 
 
@@ -99,9 +102,9 @@ _EDGES = [0, *[int(x) for x in THREE.int_r2]]
     "join_shell_lookup",
     f"WITH h AS ({halos_sql('u')}), p AS ({points_sql('u')}), d AS (SELECT {d2_sql()} AS d2 FROM h, p), s(shell, lo, hi) AS (VALUES {', '.join(f'({i}, {a}, {b})' for i, (a, b) in enumerate(zip(_EDGES[:-1], _EDGES[1:], strict=True)))}) SELECT CAST(shell AS INTEGER) AS shell, count(*) AS n FROM d JOIN s ON d2 >= lo AND d2 < hi GROUP BY shell",
 )
-def join_shell_lookup(s, d, every=EVERY):
+def join_shell_lookup(s, d):
     shells = s.createDataFrame([(i, a, b) for i, (a, b) in enumerate(zip(_EDGES[:-1], _EDGES[1:], strict=True))], "shell int, lo long, hi long")
-    pairs = grid_pairs(halos(s, d, every=every), particles(s, d), R, CELL)
+    pairs = grid_pairs(halos(s, d), particles(s, d), R, CELL)
     return pairs.join(F.broadcast(shells), (F.col("d2") >= F.col("lo")) & (F.col("d2") < F.col("hi"))).groupBy("shell").agg(F.count("*").alias("n"))
 
 
@@ -132,8 +135,8 @@ both("win_nth", f"SELECT c_custkey, nth_value(c_custkey, 2) {_ALL} AS second_one
 
 
 @query("topk_dense_halos", f"WITH h AS ({halos_sql('k')}), p AS ({points_sql('k')}) SELECT halo_id, count(*) AS n FROM h, p WHERE {d2_sql()} < {R * R} GROUP BY halo_id ORDER BY n DESC, halo_id LIMIT 10")
-def topk_dense_halos(s, d, every=EVERY):
-    return grid_pairs(halos(s, d, "k", every), particles(s, d, "k"), R, CELL).groupBy("halo_id").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "halo_id").limit(10)
+def topk_dense_halos(s, d):
+    return grid_pairs(halos(s, d, "k"), particles(s, d, "k"), R, CELL).groupBy("halo_id").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "halo_id").limit(10)
 
 
 both("sort_multi", "SELECT p_partkey, CASE WHEN p_size > 40 THEN NULL ELSE p_size END AS size FROM {part} ORDER BY size DESC NULLS LAST, p_partkey NULLS FIRST")
@@ -158,26 +161,26 @@ both("fn_decimal", "SELECT o_orderkey, CAST(CAST(o_totalprice AS DECIMAL(18, 2))
 query("fn_pages", "SELECT regexp_extract(url, '://([^/:?#]+)', 1) AS host, count(*) AS n FROM pages GROUP BY host")(lambda s, d: load(s, d, "pages").groupBy(F.parse_url("url", F.lit("HOST")).alias("host")).agg(F.count("*").alias("n")))
 query("fn_json_struct", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events")(lambda s, d: load(s, d, "events").select("event_id", F.from_json("props", "k BIGINT").k.alias("k")))
 query("fn_array_hof", f"SELECT halo_id, CAST(list_sum([v * v for v in [x // 1000, y // 1000, z // 1000] if v > 100]) AS BIGINT) AS s FROM ({halos_sql('u')})")(
-    lambda s, d, every=EVERY: halos(s, d, every=every).select("halo_id", F.expr("aggregate(transform(filter(array(x div 1000, y div 1000, z div 1000), v -> v > 100), v -> v * v), CAST(NULL AS BIGINT), (a, v) -> coalesce(a, 0) + v)").alias("s"))
+    lambda s, d: halos(s, d).select("halo_id", F.expr("aggregate(transform(filter(array(x div 1000, y div 1000, z div 1000), v -> v > 100), v -> v * v), CAST(NULL AS BIGINT), (a, v) -> coalesce(a, 0) + v)").alias("s"))
 )
 query("fn_array_counts", f"SELECT halo_id, list_max([x, y, z]) AS hi, list_min([x, y, z]) AS lo, CAST(list_position([x, y, z], least(x, y, z)) AS BIGINT) AS axis FROM ({halos_sql('u')})")(
-    lambda s, d, every=EVERY: halos(s, d, every=every).select("halo_id", F.array_max(F.array("x", "y", "z")).alias("hi"), F.array_min(F.array("x", "y", "z")).alias("lo"), F.array_position(F.array("x", "y", "z"), F.least("x", "y", "z")).alias("axis"))
+    lambda s, d: halos(s, d).select("halo_id", F.array_max(F.array("x", "y", "z")).alias("hi"), F.array_min(F.array("x", "y", "z")).alias("lo"), F.array_position(F.array("x", "y", "z"), F.least("x", "y", "z")).alias("axis"))
 )
 query("fn_map_counts", f"SELECT halo_id, [x, y, z][1 + halo_id % 3] AS v FROM ({halos_sql('u')})")(
-    lambda s, d, every=EVERY: halos(s, d, every=every).select("halo_id", F.expr("element_at(map_from_arrays(array(0L, 1L, 2L), array(x, y, z)), halo_id % 3)").alias("v"))
+    lambda s, d: halos(s, d).select("halo_id", F.expr("element_at(map_from_arrays(array(0L, 1L, 2L), array(x, y, z)), halo_id % 3)").alias("v"))
 )
-query("fn_struct", f"SELECT halo_id, x - {R} AS lo, x + {R} AS hi FROM ({halos_sql('u')})")(lambda s, d, every=EVERY: halos(s, d, every=every).select("halo_id", F.struct((F.col("x") - R).alias("lo"), (F.col("x") + R).alias("hi")).alias("b")).select("halo_id", "b.lo", "b.hi"))
+query("fn_struct", f"SELECT halo_id, x - {R} AS lo, x + {R} AS hi FROM ({halos_sql('u')})")(lambda s, d: halos(s, d).select("halo_id", F.struct((F.col("x") - R).alias("lo"), (F.col("x") + R).alias("hi")).alias("b")).select("halo_id", "b.lo", "b.hi"))
 query("fn_explode", "SELECT n_nationkey, CAST(unnest(range(n_regionkey + 1)) AS INTEGER) AS i FROM nation")(lambda s, d: load(s, d, "nation").select("n_nationkey", F.explode(F.expr("sequence(0, CAST(n_regionkey AS INT))")).alias("i")))
 
 # --- binary points; the kernels of the tile methods by themselves -------------------------------
 
 
 @query("scan_point_dump", f"SELECT halo_id AS id, x, y, z FROM ({halos_sql('u')})")
-def scan_point_dump(s, d, every=EVERY):
+def scan_point_dump(s, d):
     """Halos through flat binary files; the lattice is exact in 32-bit floats."""
     point_dump.register(s)
     path = scratch_path(s)
-    halos(s, d, every=every).select(F.col("halo_id").alias("id"), *[F.col(a).cast("float").alias(a) for a in "xyz"]).write.format("point_dump").mode("append").save(path)
+    halos(s, d).select(F.col("halo_id").alias("id"), *[F.col(a).cast("float").alias(a) for a in "xyz"]).write.format("point_dump").mode("append").save(path)
     return s.read.format("point_dump").load(path).select("id", *[F.col(a).cast("long").alias(a) for a in "xyz"])
 
 
@@ -199,14 +202,93 @@ def grouped_map_tiles(s, d):
 
 
 @query("cogroup_tiles", _NEAR)
-def cogroup_tiles(s, d, every=EVERY):
+def cogroup_tiles(s, d):
     p = particles(s, d, "k")
     edges = tiles.sampled_tiles(p, tile_points=5000)
-    found = tiles.search_trees(tiles.build_trees(p, edges), query_images(halos(s, d, "k", every), R, CELL), FORTY, edges)
+    found = tiles.search_trees(tiles.build_trees(p, edges), query_images(halos(s, d, "k"), R, CELL), FORTY, edges)
     return found.groupBy("halo_id").agg(F.sum("n").alias("n"))
 
 
 @query("map_arrow_halo_index", _NEAR)
-def map_arrow_halo_index(s, d, every=EVERY):
-    found = tiles.count_over_halo_tree(particles(s, d, "k"), query_images(halos(s, d, "k", every), R, CELL), FORTY)
+def map_arrow_halo_index(s, d):
+    found = tiles.count_over_halo_tree(particles(s, d, "k"), query_images(halos(s, d, "k"), R, CELL), FORTY)
     return found.groupBy("halo_id").agg(F.sum("n").alias("n"))
+
+
+_MIXED = f"(SELECT halo_id, x, y, z FROM ({halos_sql('u')}))"
+
+
+@query("set_except_methods", "SELECT CAST(0 AS BIGINT) AS only_tree, CAST(0 AS BIGINT) AS only_grid")
+def set_except_methods(s, d):
+    """Two methods' counts, each less the other's: nothing."""
+    a, b = (shell_count(particles(s, d, "k"), halos(s, d, "k"), THREE, method=m) for m in ("packed_tree", "cell_grid"))
+    a, b = materialize(a), materialize(b)
+    return a.exceptAll(b).agg(F.count("*").alias("only_tree")).crossJoin(b.exceptAll(a).agg(F.count("*").alias("only_grid")))
+
+
+@query("fn_embedding_norm", "SELECT vec_id, CAST(round(1e4 * sqrt(list_sum([CAST(x AS DOUBLE) * CAST(x AS DOUBLE) for x in embedding]))) AS BIGINT) AS norm FROM embeddings")
+def fn_embedding_norm(s, d):
+    norm = F.sqrt(geometry.sq_dist_nd(F.transform("embedding", lambda x: x.cast("double")), F.array_repeat(F.lit(0.0), F.size("embedding"))))
+    return load(s, d, "embeddings").select("vec_id", F.round(norm * 1e4).cast("long").alias("norm"))
+
+
+_BOXES = f"SELECT halo_id, {', '.join(f'{a} - 1000 AS lo_{a}, {a} + 2000 AS hi_{a}' for a in 'xyz')} FROM {_MIXED}"
+
+
+@query(
+    "fn_box",
+    f"SELECT halo_id, {' AND '.join(f'0 <= lo_{a} AND hi_{a} <= 500000' for a in 'xyz')} AS inside, CAST({' * '.join(f'CAST(hi_{a} - lo_{a} AS DOUBLE)' for a in 'xyz')} AS DOUBLE) AS volume, "
+    f"{' + '.join(f'greatest(lo_{a} - 400000, 0, 400000 - hi_{a}) * greatest(lo_{a} - 400000, 0, 400000 - hi_{a})' for a in 'xyz')} AS nearest, "
+    f"{' + '.join(f'greatest(abs(lo_{a} - 400000), abs(hi_{a} - 400000)) * greatest(abs(lo_{a} - 400000), abs(hi_{a} - 400000))' for a in 'xyz')} AS farthest FROM ({_BOXES})",
+)
+def fn_box(s, d):
+    boxes = halos(s, d).select("halo_id", *[c.alias(n) for a in "xyz" for n, c in ((f"lo_{a}", F.col(a) - 1000), (f"hi_{a}", F.col(a) + 2000))])
+    boxes = boxes.withColumns({f"cell_{e}_{a}": F.lit(v).cast("long") for a in "xyz" for e, v in (("lo", 0), ("hi", 500_000))})
+    at = [F.lit(400_000).cast("long")] * 3
+    return boxes.select("halo_id", geometry.box_contains("cell_", "").alias("inside"), geometry.box_volume().alias("volume"), geometry.min_box_distance(at).alias("nearest"), geometry.max_box_distance(at).alias("farthest"))
+
+
+@query("points_attribute", "SELECT l_orderkey, CAST(round(l_extendedprice * 100) AS BIGINT) AS x, date_diff('day', DATE '1992-01-01', CAST(l_shipdate AS DATE)) AS y, CAST(l_quantity AS BIGINT) AS z FROM lineitem")
+def points_attribute(s, d):
+    return attribute_points(load(s, d, "lineitem")).select("l_orderkey", "x", "y", "z")
+
+
+@query("points_event", f"SELECT event_id, CAST(round(value * 100) AS BIGINT) * 17 % {CELL.side} AS x, CAST(hour(ts) * 3600 + minute(ts) * 60 + second(ts) AS BIGINT) * 11 % {CELL.side} AS y, user_id * 7919 % {CELL.side} AS z FROM events")
+def points_event(s, d):
+    return event_points(load(s, d, "events")).drop("ts")
+
+
+@query("points_embedding", "SELECT vec_id AS id, CAST(round(1e5 * CAST(embedding[1] AS DOUBLE)) AS BIGINT) AS a, CAST(round(1e5 * CAST(embedding[3] AS DOUBLE)) AS BIGINT) AS c, label FROM embeddings")
+def points_embedding(s, d):
+    at = lambda i: F.round(F.element_at("p", i).cast("double") * 1e5).cast("long")
+    return embedding_points(load(s, d, "embeddings")).select("id", at(1).alias("a"), at(3).alias("c"), "label")
+
+
+@query("shell_linear", "SELECT CAST(k AS INTEGER) AS shell, CAST(100 * k * k * 100 AS BIGINT) AS r2_in, CAST(100 * (k + 1) * (k + 1) * 100 AS BIGINT) AS r2_out FROM range(10) t(k)")
+def shell_linear(s, d):
+    return shell_frame(s, linear_shells(10, 1000))
+
+
+for _format in ("parquet", "csv", "json", "orc", "text"):
+
+    @query(f"points_{_format}", f"SELECT halo_id, x, y, z FROM ({halos_sql('k')})")
+    def points_roundtrip(s, d, fmt=_format):
+        """Halos through the public writer and reader."""
+        path, h = scratch_path(s), halos(s, d, "k")
+        tables.write_points(h.select(F.concat_ws(",", *h.columns).alias("value")) if fmt == "text" else h, path, fmt)
+        return tables.read_points(s, path, PointSpec(("halo_id",)), fmt)
+
+
+@query("points_slabs", f"SELECT halo_id, x, y, z FROM ({halos_sql('k')}) WHERE x < 200000")
+def points_slabs(s, d):
+    """Only the folders of two slabs are read."""
+    path = scratch_path(s)
+    tables.write_points(halos(s, d, "k"), path, slab_width=100_000)
+    return s.read.parquet(path).filter("slab < 2").select("halo_id", "x", "y", "z")
+
+
+@query("counts_written", counts_sql("u", shells=THREE))
+def counts_written(s, d):
+    path = scratch_path(s)
+    tables.write_counts(shell_count(particles(s, d), halos(s, d), THREE, method="cell_grid"), path)
+    return s.read.parquet(path)

@@ -1,9 +1,11 @@
-"""Tiles: the top of the packed tree, drawn from a bounded sample, and its tasks.
+"""Tiles: the top of the packed tree, drawn from a sample in proportion, and its tasks.
 
 Points go to their tile in one shuffle; halo images to every tile their query box
 meets. Tiles hold disjoint points, so a halo's counts add over tiles. A tile that
 the sample finds too full (equal points can't be cut apart) is salted: its points are
-dealt to several tasks and its images to all of them."""
+dealt to several tasks by a hash of the whole row, so that a task that runs again deals
+them alike, and its images to all of them. A tile that very many images meet gets
+several tasks too, each with all its points and some of the images."""
 
 from __future__ import annotations
 
@@ -17,12 +19,16 @@ from pyspark.sql import functions as F
 
 from ..plans.insertion import build_insertion
 from ..plans.packing import ceil_root
-from ..plans.tree import build_arrays, count_shells_kernel, count_shells_scalar, frontier_descend, pack_order
+from ..plans.tree import build_arrays, build_scalar, count_shells_kernel, count_shells_scalar, frontier_descend
 from ..points import AXES
+from ..session import materialize
 
-#: Points in a tile, and points that the driver may see.
+#: Points in a tile, and points of it that the sample should have.
 TILE_POINTS = 250_000
-SAMPLE = 50_000
+SAMPLED = 64
+#: Images of a tile in one task: where counts come out, and where pairs do.
+IMAGE_ROWS = 100_000
+PAIR_IMAGES = 8_192
 
 
 @dataclass
@@ -64,81 +70,137 @@ class TileEdges:
         return q[which], self._number(slab[which], strip[which], cell)
 
 
-def sampled_tiles(points: DataFrame, tile_points: int = TILE_POINTS, sample: int = SAMPLE) -> TileEdges:
+def sampled_tiles(points: DataFrame, tile_points: int = TILE_POINTS) -> TileEdges:
+    """Edges for tiles of about tile_points. The sample is drawn and cut in tasks; the driver gets numbers by tile."""
     n = points.count()
-    step = max(1, -(-n // sample))
-    rows = points.filter(F.pmod(F.xxhash64(*AXES), step) == 0).select(*AXES).limit(4 * sample).toPandas().to_numpy() if n > tile_points else np.zeros((0, 3))
-    each = ceil_root(max(1, -(-n // tile_points)), 1, 3) if len(rows) else 1
+    tiles = -(-n // tile_points)
+    if tiles <= 1:
+        return TileEdges(np.zeros(0), np.zeros((1, 0)), np.zeros((1, 1, 0)), np.ones(1, np.int64))
+    each = ceil_root(tiles, 1, 3)
     cut = np.arange(1, each) / each
+    sample = materialize(points.select(*AXES).sample(min(1.0, SAMPLED * each**3 / n), seed=7))
+    x = np.array(sample.approxQuantile("x", cut.tolist(), 0.1 / each)) if each > 1 else np.zeros(0)
 
     def edges(v):
         return np.quantile(v, cut, method="lower") if len(v) else np.zeros(each - 1)
 
-    x = edges(rows[:, 0]) if len(rows) else np.zeros(0)
-    y, z = np.zeros((each, each - 1)), np.zeros((each, each, each - 1))
-    slab = np.searchsorted(x, rows[:, 0], side="right")
-    for i in range(each):
-        in_slab = rows[slab == i]
-        y[i] = edges(in_slab[:, 1])
-        strip = (y[i] <= in_slab[:, 1:2]).sum(axis=1)
-        for j in range(each):
-            z[i, j] = edges(in_slab[strip == j][:, 2])
-    out = TileEdges(x, y, z, np.ones(each**3, np.int64))
-    if len(rows):
-        share = np.bincount(out.tile_of(rows), minlength=each**3) / len(rows)
-        out.salts = np.maximum(1, np.ceil(share * n / (2 * tile_points))).astype(np.int64)
-    return out
+    def with_slab(batches):
+        for batch in batches:
+            slab = np.searchsorted(x, batch.column(0).to_numpy(), side="right")
+            yield pa.RecordBatch.from_arrays([pa.array(slab), *batch.columns], ["slab", *AXES])
+
+    def cut_slab(group: pa.Table) -> pa.Table:
+        p = _matrix(group, AXES)
+        y = edges(p[:, 1])
+        strip = (y <= p[:, 1:2]).sum(axis=1)
+        z = [edges(p[strip == j][:, 2]) for j in range(each)]
+        cell = (np.array(z)[strip] <= p[:, 2:3]).sum(axis=1)
+        n = np.bincount(strip * each + cell, minlength=each * each)
+        return pa.table({"slab": group.column("slab")[:1], "y": pa.array([y.tolist()], pa.list_(pa.float64())), "z": pa.array([np.concatenate(z).tolist()], pa.list_(pa.float64())), "n": pa.array([n.tolist()], pa.list_(pa.int64()))})
+
+    kind = points.schema["x"].dataType.simpleString()
+    slabs = sample.mapInArrow(with_slab, f"slab long, x {kind}, y {kind}, z {kind}").groupBy("slab").applyInArrow(cut_slab, "slab long, y array<double>, z array<double>, n array<long>")
+    ys, zs, found = np.zeros((each, each - 1)), np.zeros((each, each, each - 1)), np.zeros((each, each * each))
+    for row in slabs.toLocalIterator():
+        ys[row.slab], zs[row.slab], found[row.slab] = row.y, np.reshape(row.z, (each, each - 1)), row.n
+    share = found.reshape(-1) / max(found.sum(), 1)
+    return TileEdges(x, ys, zs, np.maximum(1, np.ceil(share * n / (2 * tile_points))).astype(np.int64))
 
 
 def _matrix(batch, names) -> np.ndarray:
     return np.column_stack([batch.column(n).to_numpy(zero_copy_only=False) if isinstance(batch, pa.RecordBatch) else batch.column(n).to_numpy() for n in names])
 
 
-def deal_points(points: DataFrame, edges: TileEdges) -> DataFrame:
-    """tile, salt, x, y, z."""
+def deal_points(points: DataFrame, edges: TileEdges, keep: tuple[str, ...] = ()) -> DataFrame:
+    """tile, salt, x, y, z and the kept columns."""
+    held = points.sparkSession.sparkContext.broadcast(edges)
+    rows = points.select(F.xxhash64(*points.columns).alias("_hash"), *AXES, *keep)
 
     def run(batches):
-        seen = 0
+        edges = held.value
         for batch in batches:
-            p = _matrix(batch, AXES)
-            tile = edges.tile_of(p)
-            salt = (seen + np.arange(len(p))) % edges.salts[tile]
-            seen += len(p)
-            yield pa.RecordBatch.from_arrays([pa.array(tile), pa.array(salt), *batch.columns], ["tile", "salt", *AXES])
+            tile = edges.tile_of(_matrix(batch, AXES))
+            salt = (batch.column(0).to_numpy().view(np.uint64) % edges.salts[tile].astype(np.uint64)).astype(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(tile), pa.array(salt), *batch.columns[1:]], ["tile", "salt", *batch.schema.names[1:]])
 
-    kind = points.schema["x"].dataType.simpleString()
-    return points.select(*AXES).mapInArrow(run, f"tile long, salt long, x {kind}, y {kind}, z {kind}")
+    kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields[1:])
+    return rows.mapInArrow(run, f"tile long, salt long, {kinds}")
 
 
-def deal_images(images: DataFrame, r, edges: TileEdges) -> DataFrame:
-    """tile, salt, halo_id, qx, qy, qz for every task that an image concerns."""
+def crowded(images: DataFrame, r, edges: TileEdges, most: int) -> dict[int, int]:
+    """{tile: tasks} of the tiles that more than most images meet; no more rows than images by most."""
+    held = images.sparkSession.sparkContext.broadcast(edges)
     names = [f"q{a}" for a in AXES]
 
     def run(batches):
+        edges = held.value
         for batch in batches:
-            c = _matrix(batch, names)
-            q, tile = edges.tiles_meeting(c, r)
+            tile, n = np.unique(edges.tiles_meeting(_matrix(batch, names), r)[1], return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(tile, pa.int64()), pa.array(n, pa.int64())], ["tile", "n"])
+
+    met = images.select(*names).mapInArrow(run, "tile long, n long").groupBy("tile").agg(F.sum("n").alias("n"))
+    return {row.tile: -(-row.n // most) for row in met.filter(F.col("n") > most).toLocalIterator()}
+
+
+def deal_images(images: DataFrame, r, edges: TileEdges, parts: dict[int, int]) -> DataFrame:
+    """tile, salt, part, halo_id, qx, qy, qz for every task that an image concerns."""
+    names = [f"q{a}" for a in AXES]
+    held = images.sparkSession.sparkContext.broadcast((edges, parts))
+    rows = images.select(F.xxhash64("halo_id", *names).alias("_hash"), "halo_id", *names)
+
+    def run(batches):
+        edges, parts = held.value
+        many = np.ones(edges.tiles, np.int64)
+        many[list(parts)] = list(parts.values())
+        for batch in batches:
+            q, tile = edges.tiles_meeting(_matrix(batch, names), r)
+            part = (batch.column(0).to_numpy().view(np.uint64)[q] % many[tile].astype(np.uint64)).astype(np.int64)
             n = edges.salts[tile]
-            q, tile = np.repeat(q, n), np.repeat(tile, n)
-            salt = np.arange(len(q)) - np.repeat(np.cumsum(n) - n, n)
-            yield pa.RecordBatch.from_arrays([pa.array(tile), pa.array(salt), *(x.take(pa.array(q)) for x in batch.columns)], ["tile", "salt", *batch.schema.names])
+            salt = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
+            yield pa.RecordBatch.from_arrays([pa.array(np.repeat(tile, n)), pa.array(salt), pa.array(np.repeat(part, n)), *(x.take(pa.array(np.repeat(q, n))) for x in batch.columns[1:])], ["tile", "salt", "part", *batch.schema.names[1:]])
 
     kind = images.schema["qx"].dataType.simpleString()
-    return images.select("halo_id", *names).mapInArrow(run, f"tile long, salt long, halo_id long, qx {kind}, qy {kind}, qz {kind}")
+    return rows.mapInArrow(run, f"tile long, salt long, part long, halo_id long, qx {kind}, qy {kind}, qz {kind}")
+
 
+def with_parts(tiled: DataFrame, parts: dict[int, int]) -> DataFrame:
+    """tiled with a part, each row once for each of its tile's parts."""
+    if not parts:
+        return tiled.withColumn("part", F.lit(0).cast("long"))
+    many = F.broadcast(tiled.sparkSession.createDataFrame(list(parts.items()), "tile long, parts long"))
+    last = F.coalesce(F.col("parts"), F.lit(1)) - 1
+    return tiled.join(many, "tile", "left").withColumn("part", F.explode(F.sequence(F.lit(0).cast("long"), last))).drop("parts")
 
-def build_trees(points: DataFrame, edges: TileEdges, fanout: int = 10, tile_rule: str = "balanced", sort_algo: str = "comparison", index: str = "packed", split: str = "quadratic") -> DataFrame:
-    """tile, salt, tree: one serialized tree a task."""
+
+def _dealt(df: DataFrame, tasks: int, *columns: str) -> DataFrame:
+    return df.repartition(tasks, *columns) if tasks else df
+
+
+def build_trees(points: DataFrame, edges: TileEdges, fanout: int = 10, tile_rule: str = "balanced", sort_algo: str = "comparison", index: str = "packed", split: str = "quadratic", tasks: int = 0, kernel: str = "vector") -> DataFrame:
+    """tile, salt, tree: one serialized tree a task; no more than tasks at once, if that is given."""
 
     def run(group: pa.Table) -> pa.Table:
         p = _matrix(group, AXES)
-        tree = build_arrays(p, fanout, tile_rule, sort_algo) if index == "packed" else build_insertion(p, fanout, split)
+        if index == "insertion":
+            tree = build_insertion(p, fanout, split)
+        else:
+            tree = build_scalar(p, fanout, tile_rule) if kernel == "scalar" else build_arrays(p, fanout, tile_rule, sort_algo)
+        tree.rows = None
         return pa.table({"tile": group.column("tile")[:1], "salt": group.column("salt")[:1], "tree": pa.array([pickle.dumps(tree)], pa.binary())})
 
-    return deal_points(points, edges).groupBy("tile", "salt").applyInArrow(run, "tile long, salt long, tree binary")
+    return _dealt(deal_points(points, edges), tasks, "tile", "salt").groupBy("tile", "salt").applyInArrow(run, "tile long, salt long, tree binary")
+
 
+_TASK = ["tile", "salt", "part"]
 
-def search_trees(trees: DataFrame, images: DataFrame, shells, edges: TileEdges, kernel: str = "vector", contained_shortcut: bool = False) -> DataFrame:
+
+def _searched(trees: DataFrame, images: DataFrame, r, edges: TileEdges, most: int, run, schema: str, tasks: int = 0) -> DataFrame:
+    parts = crowded(images, r, edges, most)
+    asked = _dealt(deal_images(images, r, edges, parts), tasks, *_TASK)
+    return _dealt(with_parts(trees, parts), tasks, *_TASK).groupBy(*_TASK).cogroup(asked.groupBy(*_TASK)).applyInArrow(run, schema)
+
+
+def search_trees(trees: DataFrame, images: DataFrame, shells, edges: TileEdges, kernel: str = "vector", contained_shortcut: bool = False, tasks: int = 0) -> DataFrame:
     """halo_id, shell, n: counts that are not zero, one row a task and shell."""
     r, r2 = shells.outer, np.array(shells.int_r2)
 
@@ -151,33 +213,84 @@ def search_trees(trees: DataFrame, images: DataFrame, shells, edges: TileEdges,
         q, shell = np.nonzero(out)
         return pa.table({"halo_id": pa.array(ids[q], pa.int64()), "shell": pa.array(shell, pa.int32()), "n": pa.array(out[q, shell], pa.int64())})
 
-    asked = deal_images(images, r, edges)
-    return trees.groupBy("tile", "salt").cogroup(asked.groupBy("tile", "salt")).applyInArrow(run, "halo_id long, shell int, n long")
+    return _searched(trees, images, r, edges, IMAGE_ROWS, run, "halo_id long, shell int, n long", tasks)
 
 
-#: Images that may be broadcast as one tree.
-BROADCAST_IMAGES = 1_000_000
+def search_stats(trees: DataFrame, images: DataFrame, r, edges: TileEdges) -> DataFrame:
+    """tile, salt, searches, visited, tested, false_alarms: nodes looked at, records tested, and those of them out of reach."""
 
+    def run(trees: pa.Table, asked: pa.Table) -> pa.Table:
+        c, rows = _matrix(asked, [f"q{a}" for a in AXES]), []
+        for tile, salt, blob in zip(*(trees.column(x).to_pylist() for x in ("tile", "salt", "tree")), strict=True):
+            tree = pickle.loads(blob)
+            frontier_descend(tree, c, r)
+            rows.append((tile, salt, len(c), tree.stats["visited"], tree.stats["tested"], tree.stats["false_alarms"]))
+        names = ["tile", "salt", "searches", "visited", "tested", "false_alarms"]
+        return pa.table([pa.array([x[i] for x in rows], pa.int64()) for i in range(6)], names=names)
 
-def count_over_halo_tree(points: DataFrame, images: DataFrame, shells, fanout: int = 10) -> DataFrame:
-    """The tree on the halos' side: broadcast once its size is checked; points stream past without a shuffle."""
-    n = images.limit(BROADCAST_IMAGES + 1).count()
-    if n > BROADCAST_IMAGES:
-        raise ValueError(f"more than {BROADCAST_IMAGES} images: index the points instead")
-    rows = images.select("halo_id", *[f"q{a}" for a in AXES]).toPandas()
-    held = points.sparkSession.sparkContext.broadcast((rows["halo_id"].to_numpy(), rows[[f"q{a}" for a in AXES]].to_numpy()))
-    r, r2 = shells.outer, np.array(shells.int_r2)
+    found = _searched(trees, images, r, edges, PAIR_IMAGES, run, "tile long, salt long, searches long, visited long, tested long, false_alarms long")
+    return found.groupBy("tile", "salt").agg(*[F.sum(x).alias(x) for x in ("searches", "visited", "tested", "false_alarms")])
+
+
+def tree_pairs(points: DataFrame, images: DataFrame, r, keep: tuple[str, ...] = (), fanout: int = 10, tile_points: int = TILE_POINTS) -> DataFrame:
+    """halo_id, the points' kept columns and d2 of all pairs closer than r, by a range search of each image in its tiles' trees."""
+    edges = sampled_tiles(points, tile_points)
+    kinds = [points.schema[k].dataType.simpleString() for k in keep]
+    distance = points.schema["x"].dataType.simpleString()
+
+    def run(some: pa.Table, asked: pa.Table) -> pa.Table:
+        ids = asked.column("halo_id")
+        if not some.num_rows or not asked.num_rows:
+            q = node = np.zeros(0, np.int64)
+            d2 = np.zeros(0, np.int64 if distance != "double" else np.float64)
+        else:
+            tree = build_arrays(_matrix(some, AXES), fanout)
+            q, node, d2 = frontier_descend(tree, _matrix(asked, [f"q{a}" for a in AXES]), r)
+            node = tree.rows[node]
+        return pa.table([ids.take(pa.array(q)), *(some.column(k).take(pa.array(node)) for k in keep), pa.array(d2)], names=["halo_id", *keep, "d2"])
+
+    schema = ", ".join(["halo_id long", *(f"`{k}` {t}" for k, t in zip(keep, kinds, strict=True)), f"d2 {distance}"])
+    return _searched(deal_points(points, edges, keep), images, r, edges, PAIR_IMAGES, run, schema)
 
-    def run(batches):
-        ids, c = held.value
-        tree, out = build_arrays(c, fanout), np.zeros((len(ids), len(r2)), np.int64)
-        where = pack_order(c, fanout) if len(c) else np.zeros(0, np.int64)
-        for batch in batches:
-            _, node, d2 = frontier_descend(tree, _matrix(batch, AXES), r)
-            shell = np.searchsorted(r2, d2, side="right")
-            good = shell < len(r2)
-            np.add.at(out, (where[node[good]], shell[good]), 1)
-        q, shell = np.nonzero(out)
-        yield pa.RecordBatch.from_arrays([pa.array(ids[q], pa.int64()), pa.array(shell, pa.int32()), pa.array(out[q, shell], pa.int64())], ["halo_id", "shell", "n"])
 
-    return points.select(*AXES).mapInArrow(run, "halo_id long, shell int, n long")
+#: Images that are broadcast as one tree at a time.
+BROADCAST_IMAGES = 100_000
+
+
+def count_over_halo_tree(points: DataFrame, images: DataFrame, shells, fanout: int = 10) -> DataFrame:
+    """The tree on the halos' side: points stream past without a shuffle.
+
+    Images go in groups of at most BROADCAST_IMAGES, each a tree that is built once and broadcast, and
+    a pass over the points; so this is for few images, and any number gives the same counts."""
+    spark, r, r2 = points.sparkSession, shells.outer, np.array(shells.int_r2)
+    rows, out, held = images.select("halo_id", *[f"q{a}" for a in AXES]), None, []
+
+    def one_pass(group: list) -> DataFrame:
+        ids, c = np.array([x[0] for x in group], np.int64), np.array([x[1:] for x in group]).reshape(-1, 3)
+        tree = build_arrays(c, fanout)
+        built = spark.sparkContext.broadcast((ids[tree.rows], tree))
+
+        def run(batches):
+            ids, tree = built.value
+            counts = np.zeros((len(ids), len(r2)), np.int64)
+            for batch in batches:
+                _, node, d2 = frontier_descend(tree, _matrix(batch, AXES), r)
+                shell = np.searchsorted(r2, d2, side="right")
+                good = shell < len(r2)
+                np.add.at(counts, (node[good], shell[good]), 1)
+            q, shell = np.nonzero(counts)
+            for a in range(0, len(q), 1 << 16):
+                some = slice(a, a + (1 << 16))
+                yield pa.RecordBatch.from_arrays([pa.array(ids[q[some]], pa.int64()), pa.array(shell[some], pa.int32()), pa.array(counts[q[some], shell[some]], pa.int64())], ["halo_id", "shell", "n"])
+
+        return points.select(*AXES).mapInArrow(run, "halo_id long, shell int, n long")
+
+    for row in rows.toLocalIterator():
+        held.append(tuple(row))
+        if len(held) == BROADCAST_IMAGES:
+            found = one_pass(held)
+            out, held = found if out is None else out.union(found), []
+    if held or out is None:
+        found = one_pass(held)
+        out = found if out is None else out.union(found)
+    return out

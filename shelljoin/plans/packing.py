@@ -11,8 +11,9 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..points import AXES, KEY
-from ..session import materialize
+from ..geometry import sq_dist
+from ..points import AXES, CELL, KEY
+from ..session import discard, materialize, materialize_at, scratch_path
 
 
 def ceil_root(n: int, num: int, den: int) -> int:
@@ -104,36 +105,83 @@ def pack_level(placed: DataFrame, level: int, fanout: int) -> DataFrame:
 
 @dataclass
 class PackedTree:
-    """All levels as one table; leaves are level 0."""
+    """All levels as one table; leaves are level 0. parent_id is a node of the level above, null for the root."""
 
     nodes: DataFrame
     size: TreeSize
+    paths: tuple[str, ...] = ()
 
     def destroy(self) -> None:
-        self.nodes.unpersist(blocking=True)
+        """Deletes the levels' tables; nodes can't be read afterwards."""
+        for path in self.paths:
+            discard(self.nodes.sparkSession, path)
 
 
 def build_packed_tree(points: DataFrame, fanout: int = 10, tile_rule: str = "balanced", key=KEY) -> PackedTree:
-    leaves = materialize(make_leaves(points, key))
-    n = leaves.count()
-    size, nodes, level = tree_size(n, fanout), leaves, 0
-    parts = [leaves]
-    while n > 1:
-        level += 1
-        placed = packed_positions(nodes, n, fanout, tile_rule) if n > fanout else nodes.withColumn("position", F.col("node_id"))
-        nodes = materialize(pack_level(placed, level, fanout))
-        n = size.levels[level]
-        parts.append(nodes)
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return PackedTree(out, size)
-
-
-def node_overlap_stats(nodes: DataFrame, level: int) -> DataFrame:
-    """Pairs of boxes of one level that meet, and the summed volume: why searches visit more than they need."""
-    a = nodes.filter(F.col("level") == level)
-    b = a.select(*[F.col(c).alias(f"o_{c}") for c in a.columns])
-    meet = [(F.col(f"lo_{x}") <= F.col(f"o_hi_{x}")) & (F.col(f"o_lo_{x}") <= F.col(f"hi_{x}")) for x in AXES]
-    pairs = a.join(b, (F.col("node_id") < F.col("o_node_id")) & meet[0] & meet[1] & meet[2])
-    return pairs.agg(F.count("*").alias("pairs"))
+    spark, paths = points.sparkSession, []
+
+    def stored(df: DataFrame) -> DataFrame:
+        paths.append(scratch_path(spark))
+        return materialize_at(df, paths[-1])
+
+    first = stored(make_leaves(points, key))
+    n = first.count()
+    size, nodes, out = tree_size(n, fanout), first, None
+    for level, n in enumerate(size.levels):
+        if n > 1:
+            placed = packed_positions(nodes, n, fanout, tile_rule) if n > fanout else nodes.withColumn("position", F.col("node_id"))
+            nodes = stored(placed.select(*nodes.columns, F.expr(f"position div {fanout}").alias("parent_id"), "position"))
+        else:
+            nodes = nodes.withColumns({"parent_id": F.lit(None).cast("long"), "position": F.lit(0).cast("long")})
+        level_nodes = nodes.drop("position")
+        out = level_nodes if out is None else out.unionByName(level_nodes)
+        if n > 1:
+            nodes = pack_level(nodes, level + 1, fanout)
+    if len(paths) > 1:
+        discard(spark, paths.pop(0))
+    return PackedTree(out, size, tuple(paths))
+
+
+def range_search_descent(tree: PackedTree, images: DataFrame, r) -> DataFrame:
+    """halo_id, node_id, d2 of the records closer than r: a join a level, of the nodes met so far with their children.
+
+    images: halo_id and centres qx, qy, qz. Boxes that touch a query's are followed, so nothing
+    within reach is lost; the last test is the distance itself."""
+    top = len(tree.size.levels) - 1
+    q = {a: F.col(f"q{a}") for a in AXES}
+    meet = [(F.col(f"lo_{a}") <= q[a] + r) & (q[a] - r <= F.col(f"hi_{a}")) for a in AXES]
+    asked = images.select("halo_id", *[f"q{a}" for a in AXES])
+    root = tree.nodes.filter(F.col("level") == top).select("node_id", *[f"{s}_{a}" for a in AXES for s in ("lo", "hi")])
+    met = asked.join(F.broadcast(root), meet[0] & meet[1] & meet[2])  # one row
+    for level in range(top - 1, -1, -1):
+        below = tree.nodes.filter(F.col("level") == level).select("node_id", "parent_id", *[f"{s}_{a}" for a in AXES for s in ("lo", "hi")])
+        up = met.select("halo_id", *[f"q{a}" for a in AXES], F.col("node_id").alias("parent_id"))
+        met = up.join(below, "parent_id").filter(meet[0] & meet[1] & meet[2])
+    d2 = sq_dist([f"q{a}" for a in AXES], [f"lo_{a}" for a in AXES])
+    return met.withColumn("d2", d2).filter(F.col("d2") < r * r).select("halo_id", "node_id", "d2")
+
+
+#: Cells along an axis in which overlapping boxes are looked for.
+OVERLAP_CELLS = 16
+
+
+def node_overlap_stats(nodes: DataFrame, level: int, side: int = CELL.side) -> DataFrame:
+    """How many pairs of boxes of one level meet, and the sums of the boxes' and of the shared volumes.
+
+    Why searches visit more than they need. Boxes meet in the cells that both touch; a pair counts
+    in the cell of the lower corner of what it shares."""
+    at = lambda c: F.least(F.greatest(F.floor(c * OVERLAP_CELLS / side), F.lit(0)), F.lit(OVERLAP_CELLS - 1)).cast("int")
+    a = nodes.filter(F.col("level") == level).select("node_id", *[f"{s}_{x}" for x in AXES for s in ("lo", "hi")])
+    for x in AXES:
+        a = a.withColumn(f"c{x}", F.explode(F.sequence(at(F.col(f"lo_{x}")), at(F.col(f"hi_{x}")))))
+    b = a.select(*[F.col(c) if c in ("cx", "cy", "cz") else F.col(c).alias(f"o_{c}") for c in a.columns])
+    low = {x: F.greatest(f"lo_{x}", f"o_lo_{x}") for x in AXES}
+    high = {x: F.least(f"hi_{x}", f"o_hi_{x}") for x in AXES}
+    pairs = a.join(b, ["cx", "cy", "cz"]).filter(F.col("node_id") < F.col("o_node_id"))
+    for x in AXES:
+        pairs = pairs.filter((low[x] <= high[x]) & (F.col(f"c{x}") == at(low[x])))
+    volume = lambda lo, hi: (hi["x"] - lo["x"]) * (hi["y"] - lo["y"]) * (hi["z"] - lo["z"])
+    shared = pairs.agg(F.count("*").alias("pairs"), F.coalesce(F.sum(volume(low, high).cast("decimal(20,0)")), F.lit(0)).cast("string").alias("shared_volume"))
+    own = nodes.filter(F.col("level") == level)
+    whole = own.agg(F.coalesce(F.sum(volume({x: F.col(f"lo_{x}") for x in AXES}, {x: F.col(f"hi_{x}") for x in AXES}).cast("decimal(20,0)")), F.lit(0)).cast("string").alias("box_volume"))
+    return shared.crossJoin(whole)  # one row each

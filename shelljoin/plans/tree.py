@@ -33,6 +33,8 @@ class TreeArrays:
     """Levels from the root to the points."""
 
     levels: list[Level]
+    #: Which of the points that the tree was built from each record is.
+    rows: np.ndarray | None = None
     stats: dict = field(default_factory=lambda: {"visited": 0, "tested": 0, "false_alarms": 0})
 
     @property
@@ -84,7 +86,7 @@ def build_arrays(points: np.ndarray, fanout: int = 10, tile_rule: str = "balance
         raise ValueError("fanout must be at least 2")
     n = len(points)
     order = pack_order(points, fanout, tile_rule, sort_algo) if n else np.zeros(0, np.int64)
-    p = points[order]
+    p, rows = points[order], order
     levels = [Level(p, p, np.zeros(n, np.int64), np.zeros(n, np.int64), np.ones(n, np.int64))]
     while len(levels[0].n) > 1:
         below = levels[0]
@@ -95,7 +97,82 @@ def build_arrays(points: np.ndarray, fanout: int = 10, tile_rule: str = "balance
             levels[0] = below
         begin = np.arange(0, m, fanout)
         levels.insert(0, Level(np.minimum.reduceat(below.lo, begin), np.maximum.reduceat(below.hi, begin), begin, np.minimum(begin + fanout, m), np.add.reduceat(below.n, begin)))
-    return TreeArrays(levels)
+    return TreeArrays(levels, rows)
+
+
+def build_scalar(points: np.ndarray, fanout: int = 10, tile_rule: str = "balanced") -> TreeArrays:
+    """The same tree a number at a time; kept to measure what the arrays gain."""
+    if fanout < 2:
+        raise ValueError("fanout must be at least 2")
+
+    def packed(centres: list[list], ids: list[int]) -> list[int]:
+        pages, dims = -(-len(ids) // fanout), len(centres[0])
+        widths = [ceil_root(pages, dims - a, dims) * fanout for a in range(1, dims)]
+        if tile_rule == "printed" and dims == 3:
+            widths[1] = ceil_root(pages, 1, 2) * fanout
+
+        def parts(some: list[int], axis: int) -> list[int]:
+            some = sorted(some, key=lambda i: centres[i][axis])
+            if axis == dims - 1:
+                return some
+            return [i for a in range(0, len(some), widths[axis]) for i in parts(some[a : a + widths[axis]], axis + 1)]
+
+        return parts(ids, 0)
+
+    p = points.tolist()
+    rows = packed(p, list(range(len(p)))) if p else []
+    level = [(p[i], p[i], 0, 0, 1) for i in rows]
+    levels = [level]
+    while len(level) > 1:
+        if len(levels) > 1 and len(level) > fanout:
+            order = packed([[a + b for a, b in zip(lo, hi, strict=True)] for lo, hi, *_ in level], list(range(len(level))))
+            level = levels[0] = [level[i] for i in order]
+        above = []
+        for a in range(0, len(level), fanout):
+            some = level[a : a + fanout]
+            lo = [min(x) for x in zip(*(c[0] for c in some), strict=True)]
+            hi = [max(x) for x in zip(*(c[1] for c in some), strict=True)]
+            above.append((lo, hi, a, a + len(some), sum(c[4] for c in some)))
+        level = above
+        levels.insert(0, level)
+    kind, dims = points.dtype, points.shape[1]
+    made = [Level(np.array([x[0] for x in v], kind).reshape(-1, dims), np.array([x[1] for x in v], kind).reshape(-1, dims), *(np.array([x[i] for x in v], np.int64) for i in (2, 3, 4))) for v in levels]
+    return TreeArrays(made, np.array(rows, np.int64))
+
+
+@dataclass
+class ArrayLayout:
+    """All nodes in one array each: the root first, level by level, the records last; children by place."""
+
+    lo: np.ndarray
+    hi: np.ndarray
+    first_child: np.ndarray
+    last_child: np.ndarray
+    n_points: np.ndarray
+    level_offsets: np.ndarray
+
+    def to_tree(self) -> TreeArrays:
+        """The levels again, as views of the arrays."""
+        edge = self.level_offsets
+        levels = []
+        for i, (a, b) in enumerate(zip(edge[:-1], edge[1:], strict=True)):
+            below = 0 if i == len(edge) - 2 else edge[i + 1]
+            levels.append(Level(self.lo[a:b], self.hi[a:b], self.first_child[a:b] - below, self.last_child[a:b] - below, self.n_points[a:b]))
+        return TreeArrays(levels)
+
+
+def to_array_layout(tree: TreeArrays) -> ArrayLayout:
+    size = [len(x.n) for x in tree.levels]
+    edge = np.concatenate(([0], np.cumsum(size)))
+    below = [edge[i + 1] if i < len(size) - 1 else 0 for i in range(len(size))]
+    return ArrayLayout(
+        np.concatenate([x.lo for x in tree.levels]),
+        np.concatenate([x.hi for x in tree.levels]),
+        np.concatenate([x.first + b for x, b in zip(tree.levels, below, strict=True)]),
+        np.concatenate([x.last + b for x, b in zip(tree.levels, below, strict=True)]),
+        np.concatenate([x.n for x in tree.levels]),
+        edge,
+    )
 
 
 def _expand(first: np.ndarray, last: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -134,8 +211,10 @@ def frontier_descend(tree: TreeArrays, centres: np.ndarray, r) -> tuple[np.ndarr
 
 
 def range_search_kernel(tree: TreeArrays, centres: np.ndarray, r) -> list[np.ndarray]:
+    """For each centre, the places in the tree's records of the points closer than r."""
     q, point, _ = frontier_descend(tree, centres, r)
-    return [point[q == i] for i in range(len(centres))]
+    order = np.argsort(q, kind="stable")
+    return np.split(point[order], np.cumsum(np.bincount(q, minlength=len(centres)))[:-1]) if len(centres) else []
 
 
 def count_shells_kernel(tree: TreeArrays, centres: np.ndarray, r, r2: np.ndarray, contained_shortcut: bool = False) -> np.ndarray:

@@ -31,6 +31,25 @@ class Box:
 CELL = Box()
 
 
+@dataclass(frozen=True)
+class PointSpec:
+    """Which columns of a table identify a point and which are its axes, in order; any number of axes."""
+
+    id_cols: tuple[str, ...] = ("id",)
+    axes: tuple[str, ...] = AXES
+
+    def select(self, df: DataFrame) -> DataFrame:
+        """The identifying columns and the axes, under their standard names where there are three."""
+        names = AXES if len(self.axes) == len(AXES) else self.axes
+        return df.select(*self.id_cols, *[F.col(a).alias(n) for a, n in zip(self.axes, names, strict=True)])
+
+
+def attribute_points(lineitem: DataFrame) -> DataFrame:
+    """Line items in a box of price in cents, day of shipping since 1992 and quantity: not periodic."""
+    day = F.datediff(F.to_date("l_shipdate"), F.lit("1992-01-01").cast("date")).cast("long")
+    return lineitem.select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", cents(F.col("l_extendedprice")).alias("price_cents"), cents(F.col("l_extendedprice")).alias("x"), day.alias("y"), F.col("l_quantity").cast("long").alias("z"))
+
+
 def cents(column: Column) -> Column:
     return F.round(column * 100).cast("long")
 

@@ -30,16 +30,27 @@ def get_spark(app: str = "shelljoin", cores: int | None = None, fair: bool = Fal
 
 
 def scratch_path(spark: SparkSession) -> str:
-    """A new path in the shared folder that the cluster names; our own folder only where it names none."""
+    """A new path in the shared folder that the cluster names; our own folder only where there is no cluster and none is named."""
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not root:
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         root = tempfile.mkdtemp(prefix="shelljoin-")
         spark.sparkContext.setCheckpointDir(root)
     return f"{root.rstrip('/')}/points-{uuid.uuid4().hex}"
 
 
+def discard(spark: SparkSession, path: str) -> None:
+    """Deletes a scratch table."""
+    place = spark._jvm.org.apache.hadoop.fs.Path(path)
+    place.getFileSystem(spark._jsc.hadoopConfiguration()).delete(place, True)
+
+
 def materialize(df: DataFrame) -> DataFrame:
     """df written to scratch and read again: cuts the lineage and survives lost executors."""
-    path = scratch_path(df.sparkSession)
+    return materialize_at(df, scratch_path(df.sparkSession))
+
+
+def materialize_at(df: DataFrame, path: str) -> DataFrame:
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)

@@ -64,6 +64,8 @@ def scaled_shells(k: int, n_points: int, r_min: float = 1.0, r_max: float = 5000
 
 #: Forty radii, as dense at 60 000 points as the published run.
 FORTY = log_shells(40, 59_282 / 5000, 59_282)
+#: Three radii that are wide enough for most halos to have points in every shell.
+WIDE = ShellSpec(tuple(FORTY.radii[i] for i in (25, 32, 39)))
 THREE = ShellSpec(tuple(FORTY.radii[i] for i in (12, 26, 39)))
 
 

@@ -10,6 +10,9 @@ from shelljoin.shells import FORTY
 
 SF = "/root/testdata/sf0.001"
 COUNTED = {
+    "shell_count_insertion_tiles": True,
+    "shell_count_ghosts_tiles": True,
+    "segments_by_files": True,
     "shell_count_packed_k": True,
     "shell_count_packed_u": True,
     "shell_count_packed_open": False,
@@ -44,21 +47,19 @@ def counts(spark):
 
 @pytest.mark.parametrize("name", sorted(COUNTED))
 def test_every_order_is_counted(spark, counts, name):
-    kind = "k" if name in ("shell_count_packed_k", "shell_count_packed_open", "shell_count_halo_index", "shell_count_insertion_linear", "segments_two_ahead") else "u"
+    kind = "k" if name in ("shell_count_packed_k", "shell_count_packed_open", "shell_count_halo_index", "shell_count_insertion_linear", "segments_two_ahead", "shell_count_ghosts_tiles", "segments_by_files") else "u"
     want = counts[kind, COUNTED[name]]
-    rows = driver.queries()[f"{name}_all_halos"](spark, SF).select("halo_id", *FORTY.names).collect()
+    rows = driver.queries()[name](spark, SF).select("halo_id", *FORTY.names).collect()
     assert len(rows) == len(want) == spark.read.parquet(f"{SF}/orders.parquet").count()
     assert {r[0]: tuple(r[1:]) for r in rows} == want
 
 
 def test_pairs_of_every_order(spark, counts):
     want = {h: sum(c) for h, c in counts["u", True].items()}
-    found = driver.queries()["range_search_pairs_all_halos"](spark, SF).groupBy("halo_id").count().collect()
+    found = driver.queries()["range_search_pairs"](spark, SF).groupBy("halo_id").count().collect()
     assert dict(map(tuple, found)) == {h: n for h, n in want.items() if n}
 
 
-def test_each_query_on_halos_has_one_on_all():
-    names, sql = set(driver.queries()), driver.oracle_sql()
-    for name, text in sql.items():
-        assert ("AS halo_id" in text and "FROM orders WHERE o_orderkey %" in text) == (f"{name}_all_halos" in names), name
-    assert not any(name.endswith("_all_halos") for name in sql)
+def test_no_query_leaves_halos_out():
+    for name, text in driver.oracle_sql().items():
+        assert "FROM orders WHERE o_orderkey %" not in text, name

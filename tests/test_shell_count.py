@@ -74,7 +74,8 @@ def test_corner_halo(spark):
 
 
 def test_golden_totals_and_empty_sides(spark):
-    p, h = catalog.particles(spark, SF, "k"), catalog.halos(spark, SF, "k")
+    # The published golden totals are of one order in 25.
+    p, h = catalog.particles(spark, SF, "k"), catalog.halos(spark, SF, "k").filter("halo_id % 25 = 0")
     for options in ({"method": "packed_tree"}, {"method": "packed_tree", "tile_points": 500}, {"method": "packed_tree", "index_side": "halos"}, {"method": "cell_grid"}):
         rows = shell_count(p, h, FORTY, **options).collect()
         assert len(rows) == 60 and sum(sum(r[1:]) for r in rows) == 2417, options
