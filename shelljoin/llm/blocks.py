@@ -114,9 +114,11 @@ def search(candidates: DataFrame, queries: DataFrame, k: int, score_type: str, s
         if number == 1:
             path = scratch_path(spark)
             out.write.parquet(path)
+            before.unpersist()
         if number:
             found.write.mode("append").parquet(path)
-        out = found
+            held.unpersist()
+        out, before = found, held
     if out is None:
         return spark.createDataFrame([], f"query_id long, rank int, vec_id long, score {score_type}")
     return spark.read.parquet(path) if path else out

@@ -38,7 +38,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import chunk_count, extended, release, slices, task_count, utf8_view
+from .common import chunk_count, extended, release, slices, task_count, utf8_view, without
 
 CHUNK_BYTES = 16 << 20
 #: Ids that are put together at a time.
@@ -331,9 +331,8 @@ def _token_bytes(held) -> TokenBytes:
 def decode(encoded: DataFrame, ranks: bytes, ids_col: str = "ids") -> DataFrame:
     """encoded with a column decoded (binary): ids joined with the table of token bytes. Null ids: no bytes.
 
-    A column named decoded raises."""
-    if "decoded" in encoded.columns:
-        raise ValueError("encoded has a column decoded")
+    A column named decoded gives way."""
+    encoded = without(encoded, "decoded")
     held, at = encoded.sparkSession.sparkContext.broadcast((ranks, "")), encoded.columns.index(ids_col)
 
     def run(batches):

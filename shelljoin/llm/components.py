@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import join_by_share, materialize
+from .common import forget, join_by_share, materialize
 
 #: Edges up to which one task ends what is left; beyond, rounds of joins do.
 SMALL = 1 << 14
@@ -57,4 +57,5 @@ def components(edges: DataFrame) -> DataFrame:
         large = materialize(join_by_share(both, low, ["u"], 2 * total).filter("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct())
         low = large.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("k"))
         small = join_by_share(large, low, ["u"], total).filter("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).union(low.select("u", "m"))
-        e = materialize(small.filter("u <> v").distinct())
+        before, e = e, materialize(small.filter("u <> v").distinct())
+        forget(before, large)

@@ -12,7 +12,8 @@ shuffle, and keeps the first ranks; what is broadcast is languages x profile siz
 
 Defined results: null text or no letter: `und`, score 0. Ties go to the smaller
 language name, ties of n-gram counts to the smaller key. No training rows: all `und`.
-Extra columns are kept by `classify`; clashing names raise. Texts are counted in
+Extra columns are kept by `classify`; one with the name of a
+result gives way to it. Texts are counted in
 segments, so memory doesn't grow with the longest."""
 
 from __future__ import annotations
@@ -25,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import extended, release, slices, texts
+from .common import extended, release, slices, texts, without
 
 PROFILE_SIZE = 400
 SEGMENT = 1 << 20
@@ -39,15 +40,23 @@ def _letters() -> np.ndarray:
     return np.fromiter((chr(i).isalpha() for i in range(sys.maxunicode + 1)), bool, sys.maxunicode + 1)
 
 
-def codes(text: str) -> np.ndarray:
-    """Letters of the lower-cased text as code points, anything else as a space."""
+#: Between texts that are counted together: no n-gram goes across.
+APART = " \0 "
+
+
+def codes(text: str, several: bool = False) -> np.ndarray:
+    """Letters of the lower-cased text as code points, anything else as a space; with several, 0 stands between texts."""
     c = np.frombuffer(text.lower().encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.int64)
-    return np.where(_letters()[c], c, 32)
+    return np.where(_letters()[c] | (c == 0), c, 32) if several else np.where(_letters()[c], c, 32)
 
 
-def _keys(c: np.ndarray) -> np.ndarray:
+def _keys(c: np.ndarray, several: bool = False) -> np.ndarray:
     two = c[:-1] << 21 | c[1:]
-    return np.concatenate((c[c != 32], two, two[:-1] << 21 | c[2:]))
+    three = two[:-1] << 21 | c[2:]
+    if several:
+        near = (c[:-1] > 0) & (c[1:] > 0)
+        three, two, c = three[near[:-1] & (c[2:] > 0)], two[near], c[c > 0]
+    return np.concatenate((c[c != 32], two, three))
 
 
 def _counted(keys: np.ndarray, n: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
@@ -62,6 +71,12 @@ def _counted(keys: np.ndarray, n: np.ndarray | None = None) -> tuple[np.ndarray,
     return keys[first], np.add.reduceat(n, first) if len(first) else n
 
 
+def together(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """n-gram keys of short texts and their counts, added up."""
+    c = np.concatenate(([32], codes(APART.join(t.replace("\0", " ") for t in texts), True), [32])).astype(np.int64)
+    return _counted(_keys(c[np.concatenate(([True], (c[1:] != 32) | (c[:-1] != 32)))], True))
+
+
 def ngrams(text: str) -> tuple[np.ndarray, np.ndarray]:
     """Distinct n-gram keys of a text and their counts; none without a letter."""
     tail, total = np.array([32]), None
@@ -93,12 +108,12 @@ def _count_languages(batches):
             by_lang.setdefault(lang, []).append(text)
         for lang, group in by_lang.items():
             at = 0
-            while at < len(group):  # texts side by side, a space between them, up to a segment at once
+            while at < len(group):  # texts side by side, up to a segment at once
                 size, to = 0, at
                 while to < len(group) and (to == at or size + len(group[to]) < SEGMENT):
                     size += len(group[to])
                     to += 1
-                held.setdefault(lang, []).append(ngrams(" ".join(group[at:to])))
+                held.setdefault(lang, []).append(together(group[at:to]) if to - at > 1 else ngrams(group[at]))
                 at = to
             if len(held[lang]) > 8:
                 parts = held[lang]
@@ -145,10 +160,9 @@ def train(docs: DataFrame, size: int = PROFILE_SIZE, text_col: str = "text", lan
     return Profiles({lang: [k for _, k in sorted(x)] for lang, x in ranked.items()}, size)
 
 
-def classify(docs: DataFrame, profiles: Profiles, text_col: str = "text") -> DataFrame:
-    """docs with lang_pred and score."""
-    if {"lang_pred", "score"} & set(docs.columns):
-        raise ValueError("docs has a column lang_pred or score")
+def classify(docs: DataFrame, profiles: Profiles, text_col: str = "text", names: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+    """docs with the language predicted and its score, under these names."""
+    docs = without(docs, *names)
     held, at = docs.sparkSession.sparkContext.broadcast(profiles), docs.columns.index(text_col)
 
     def predict(batches):
@@ -157,8 +171,8 @@ def classify(docs: DataFrame, profiles: Profiles, text_col: str = "text") -> Dat
             said = [model.predict(x) for x in texts(batch.column(at))]
             yield pa.RecordBatch.from_arrays(
                 [*batch.columns, pa.array([x for x, _ in said], pa.string()), pa.array([x for _, x in said], pa.float64())],
-                [*batch.schema.names, "lang_pred", "score"],
+                [*batch.schema.names, *names],
             )
         release()
 
-    return docs.mapInArrow(predict, extended(docs.schema, "lang_pred string, score double"))
+    return docs.mapInArrow(predict, extended(docs.schema, f"`{names[0]}` string, `{names[1]}` double"))

@@ -34,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import join_by_share, materialize, release, slices, utf8_view
+from .common import forget, join_by_share, materialize, release, slices, utf8_view
 from .components import components
 from .words import find, shingles
 
@@ -120,7 +120,10 @@ def _table_edges(classes: DataFrame, bands_each: int) -> DataFrame:
     tables = mine.select("class", F.explode("a").alias("a"), "b").select("class", "a", F.explode("b").alias("b")).select("class", F.xxhash64("a.at", "a.band", "b.at", "b.band").alias("key"))
     tables = materialize(tables)
     hubs = tables.groupBy("key").agg(F.min("class").alias("hub"), F.count("*").alias("k")).filter("k > 1")
-    return join_by_share(tables, hubs, ["key"], tables.count()).filter("class <> hub").select(F.col("class").alias("u"), F.col("hub").alias("v")).distinct()
+    edges = join_by_share(tables, hubs, ["key"], tables.count()).filter("class <> hub").select(F.col("class").alias("u"), F.col("hub").alias("v"))
+    edges = materialize(edges.distinct())
+    forget(tables)
+    return edges
 
 
 def _linked(a: int, b: int, both: np.ndarray, least: tuple[int, int]) -> np.ndarray:
@@ -196,7 +199,7 @@ def groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", leas
     some = signed.filter("n > 0 AND doc_id IS NOT NULL")
     classes = some.groupBy("fp").agg(F.min(F.struct("doc_id", "tells")).alias("first"), F.first("bands").alias("bands"), F.first("n").alias("n"), F.count("*").alias("k"))
     classes = materialize(classes.select(F.monotonically_increasing_id().alias("class"), "fp", "k", F.col("first.doc_id").alias("rep"), F.col("first.tells").alias("tells"), "n", "bands"))
-    edges = materialize(_table_edges(classes, bands_each))
+    edges = _table_edges(classes, bands_each)
     clusters = components(edges).withColumnRenamed("node", "class").withColumnRenamed("root", "cluster")
     members = materialize(clusters.join(classes.drop("fp", "k"), "class"))
     sizes = members.groupBy("cluster").agg(F.count("*").alias("k"))

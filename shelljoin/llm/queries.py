@@ -34,7 +34,8 @@ WHERE rank <= 5
 
 
 def op2_rank_profiles(spark, sf_dir):
-    docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang").withColumn("held_out", remainder(F.col("doc_id"), 4) == 2)
+    """A null id is held out."""
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang").withColumn("held_out", F.coalesce(remainder(F.col("doc_id"), 4) == 2, F.lit(True)))
     profiles = langid.train(docs.filter(~F.col("held_out")))
     return langid.classify(docs.select("doc_id", "held_out", "text"), profiles).drop("text")
 

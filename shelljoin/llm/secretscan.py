@@ -23,7 +23,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import extended, release, slices, utf8_view
+from .common import extended, release, slices, utf8_view, without
 
 #: Lanes below which documents are walked one at a time.
 FEW = 96
@@ -219,8 +219,8 @@ class Scanner:
         self.back = [Automaton([r], anywhere=False, backward=True) for r in rules]
         self.whole = [re.compile(r.pattern.encode(), re.IGNORECASE * r.any_case) for r in rules]
 
-    def ends(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(document, byte position in it) wherever some rule ends, from one pass over data."""
+    def ends(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(document, byte position in it, bits of the rules that end there) wherever some rule ends, from one pass over data."""
         dfa = self.all
         classes, table, limit = dfa.class_of[data], dfa.table, dfa.first_accept * dfa.classes
         length = np.diff(offsets)
@@ -237,30 +237,31 @@ class Scanner:
             state = table[state + classes[starts[:alive] + at]]
             if (state >= limit).any():
                 hit = np.flatnonzero(state >= limit)
-                found.append((order[hit], np.full(len(hit), at + 1)))
+                found.append((order[hit], np.full(len(hit), at + 1), state[hit]))
             at += 1
         walk = dfa.walk
         for lane in range(alive):
             s, begin = int(state[lane]), starts[lane]
-            hits = []
+            hits, states = [], []
             for i, c in enumerate(classes[begin + at : begin + length[lane]].tobytes(), at + 1):
                 s = walk[s + c]
                 if s >= limit:
                     hits.append(i)
+                    states.append(s)
             if hits:
-                found.append((np.full(len(hits), order[lane]), np.array(hits)))
+                found.append((np.full(len(hits), order[lane]), np.array(hits), np.array(states)))
         if not found:
-            return np.zeros(0, np.int64), np.zeros(0, np.int64)
-        docs, ends = np.concatenate([a for a, _ in found]), np.concatenate([b for _, b in found])
+            return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        docs, ends, states = (np.concatenate(x) for x in zip(*found, strict=True))
         by = np.lexsort((ends, docs))
-        return docs[by], ends[by]
+        return docs[by], ends[by], dfa.accepts[states[by] // dfa.classes]
 
-    def matches(self, text: bytes, ends: Iterable[int]) -> list[tuple[int, int, int]]:
-        """(start, rule, end) in bytes, by start and then rule, given where rules end."""
-        ends, out = list(ends), []
+    def matches(self, text: bytes, ends: np.ndarray, bits: np.ndarray) -> list[tuple[int, int, int]]:
+        """(start, rule, end) in bytes, by start and then rule, given where which rules end."""
+        out = []
         for r, (rule, forward, back) in enumerate(zip(self.rules, self.forward, self.back, strict=True)):
             done = 0
-            for end in ends:
+            for end in ends[bits >> r & 1 > 0].tolist():
                 if end <= done:
                     continue
                 start, s = -1, back.start * back.classes
@@ -297,23 +298,22 @@ class Scanner:
 
     def scan(self, data: np.ndarray, offsets: np.ndarray) -> dict[int, list[tuple[str, int, int]]]:
         """{document: [(kind, start, end)]} in code points, by start and then rule."""
-        docs, ends = self.ends(data, offsets)
+        docs, ends, bits = self.ends(data, offsets)
         out = {}
         first = np.flatnonzero(np.concatenate(([True], docs[1:] != docs[:-1]))) if len(docs) else []
         for i, at in enumerate(first):
             to = first[i + 1] if i + 1 < len(first) else len(docs)
             d = int(docs[at])
             raw = data[offsets[d] : offsets[d + 1]]
-            if found := self.matches(raw.tobytes(), ends[at:to].tolist()):
+            if found := self.matches(raw.tobytes(), ends[at:to], bits[at:to]):
                 heads = np.concatenate(([0], np.cumsum((raw & 0xC0) != 0x80)))
                 out[d] = [(self.rules[r].kind, int(heads[a]), int(heads[b])) for a, r, b in found]
         return out
 
 
 def scan(docs: DataFrame, rules: tuple[Rule, ...] = BASE_RULES + MORE_RULES, text_col: str = "text") -> DataFrame:
-    """docs with secrets: array of (kind, start, stop). Map-only; the automata are broadcast."""
-    if "secrets" in docs.columns:
-        raise ValueError("docs has a column secrets")
+    """docs with secrets: array of (kind, start, stop), in place of a column of that name. Map-only; the automata are broadcast."""
+    docs = without(docs, "secrets")
     held, at = docs.sparkSession.sparkContext.broadcast(Scanner(rules)), docs.columns.index(text_col)
     kind = pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int32()), ("stop", pa.int32())]))
 

@@ -7,7 +7,8 @@ table, whose size is fixed, is broadcast: placement is one lookup. A shard that
 leaves gives up its slots and moves few others.
 
 Defined results: a null key is placed as the empty one; repeated keys go to one
-shard; no shards raise; extra columns are kept, and clashing names raise."""
+shard; no shards raise; extra columns are kept, and columns slot and
+shard, if df has them, give way to the results."""
 
 from __future__ import annotations
 
@@ -56,8 +57,8 @@ def slot_of(key, size: int = TABLE_SIZE):
 
 def place(df: DataFrame, key: str, shards: list[str], size: int = TABLE_SIZE) -> DataFrame:
     """df with slot (long) and shard (string). One broadcast of size rows, no shuffle."""
-    if {"slot", "shard"} & set(df.columns):
-        raise ValueError("df has a column slot or shard")
-    owner = lookup_table(shards, size)
+    owner, df = lookup_table(shards, size), df.select(*[F.col(f"`{c}`") for c in df.columns if c == key or c.lower() not in ("slot", "shard")])
+    if key.lower() in ("slot", "shard"):
+        raise ValueError("the key can't have the name of a result")
     rows = df.sparkSession.createDataFrame([(i, shards[x]) for i, x in enumerate(owner.tolist())], "slot long, shard string")
     return df.withColumn("slot", slot_of(F.col(key), size)).join(F.broadcast(rows), "slot")

@@ -41,7 +41,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import chunk_count, utf8_view
+from .common import chunk_count, fresh, task_count, utf8_view
 from .words import mixed
 
 LENGTH = 50
@@ -478,18 +478,18 @@ def _unpacked(batches):
 
 def spans(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256, text_sha256, removed (array of byte ranges) of every row."""
-    spark = docs.sparkSession
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     chunks = chunk_count(docs, CHUNK_BYTES)
-    tasks = max(8, min(chunks, 4 * int(spark.conf.get("spark.sql.shuffle.partitions"))))
+    tasks = task_count(docs, 8 << 20)
+    by = lambda df, column: df.repartition(tasks, column).groupBy(column)
     dealt = rows.filter("doc_id IS NOT NULL").withColumn("chunk", F.pmod(F.xxhash64("doc_id"), chunks)).repartition(tasks, "chunk")
     asked = dealt.groupBy("chunk").applyInArrow(_ask(chunks, length), "chunk long, bucket long, blob binary")
-    told = asked.groupBy("bucket").applyInArrow(_answer, "chunk long, bucket long, blob binary")
-    strings = dealt.groupBy("chunk").cogroup(told.groupBy("chunk")).applyInArrow(_cut(chunks, length), _DDL)
-    lows = strings.groupBy("bucket").applyInArrow(_sort(length), _DDL)
+    told = by(asked, "bucket").applyInArrow(_answer, "chunk long, bucket long, blob binary")
+    strings = dealt.groupBy("chunk").cogroup(by(told, "chunk")).applyInArrow(_cut(chunks, length), _DDL)
+    lows = by(strings, "bucket").applyInArrow(_sort(length), _DDL)
     answers = told.withColumn("kind", F.lit(0)).union(lows.withColumn("kind", F.lit(1)))
     # One query, so that the shuffle of the texts serves all three visits to the chunks.
-    done = dealt.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInArrow(_remove(chunks, length), "doc_id long, blob binary")
+    done = dealt.groupBy("chunk").cogroup(by(answers, "chunk")).applyInArrow(_remove(chunks, length), "doc_id long, blob binary")
     out = done.mapInArrow(_unpacked, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, text_sha256 string, removed array<struct<start:long,stop:long>>")
     no_id = rows.filter("doc_id IS NULL").select("doc_id", F.encode(F.coalesce("text", F.lit("")), "UTF-8").alias("b"))
     return out.union(no_id.select("doc_id", F.length("b").cast("long"), F.lit(0).cast("long"), F.lit(0).cast("long"), F.sha2("b", 256), F.sha2("b", 256), F.array().cast("array<struct<start:long,stop:long>>")))
@@ -499,9 +499,12 @@ def clean(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_co
     """docs without the bytes that an earlier document has; other rows and columns as they are.
 
     What is left of a character that a removal splits goes with it."""
-    gone = spans(docs, length, id_col, text_col).filter("n_removed > 0").select(F.col("doc_id").alias("_id"), F.col("text_sha256").alias("_sha"), F.col("removed").alias("_removed")).dropDuplicates(["_id", "_sha"])
-    hashed = docs.withColumn("_sha2", F.sha2(F.col(text_col).cast("binary"), 256))
-    joined = hashed.join(gone, (F.col(id_col).cast("long") == F.col("_id")) & (F.col("_sha2") == F.col("_sha")), "left").select(*docs.columns, "_removed")
+    own, sha, ranges, hashed = fresh(docs, "own_id", "own_sha", "ranges", "sha")
+    found = spans(docs, length, id_col, text_col).filter("n_removed > 0")
+    gone = found.select(F.col("doc_id").alias(own), F.col("text_sha256").alias(sha), F.col("removed").alias(ranges)).dropDuplicates([own, sha])
+    marked = docs.withColumn(hashed, F.sha2(F.col(text_col).cast("binary"), 256))
+    same = (F.col(id_col).cast("long") == F.col(own)) & (F.col(hashed) == F.col(sha))
+    joined = marked.join(gone, same, "left").select(*[F.col(f"`{c}`") for c in docs.columns], ranges)
     at = docs.columns.index(text_col)
 
     def cut(batches):
@@ -513,7 +516,7 @@ def clean(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_co
                     for s in spans_:
                         kept.append(raw[done : s["start"]])
                         done = s["stop"]
-                    text[i] = b"".join([*kept, raw[done:]]).decode(errors="ignore")
+                    text[i] = b"".join([*kept, raw[done:]]).decode(errors="ignore")  # what is left of a split character goes
             columns = list(batch.columns)[:-1]
             columns[at] = pa.array(text, batch.column(at).type)
             yield pa.RecordBatch.from_arrays(columns, docs_names)
