@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from shelljoin.llm import langid, neardup, packing, secretscan, suffixdedup
-from shelljoin.llm.common import materialize, remainder, table
+from shelljoin.llm.common import discard, fresh, materialize, remainder, scratch_made, sweep, table
 from shelljoin.llm.queries import vocabulary
 
 #: A text whose n-grams are this far from every language is none; clean texts stay above 0.39.
@@ -24,31 +24,44 @@ def _sized(docs: DataFrame) -> DataFrame:
     return docs.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else docs
 
 
+def _columns(docs: DataFrame) -> list:
+    return [F.col(f"`{c}`") for c in docs.columns]
+
+
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rejects texts without letters or far from every language; fills in missing languages."""
+    """Rejects texts without letters or far from every language; fills in missing languages.
+
+    Null and empty texts have no letters and go. Repeated rows and null ids stay, and other columns, whatever their names."""
     profiles = langid.train(docs.filter(remainder(F.col("doc_id"), 4) != 2))
-    said = langid.classify(docs, profiles).filter((F.col("lang_pred") != "und") & (F.col("score") >= LEAST_LANGUAGE_SCORE))
-    return said.withColumn("lang", F.coalesce("lang", "lang_pred")).select(docs.columns)
+    names = tuple(fresh(docs, "lang_pred", "score"))
+    said = langid.classify(docs, profiles, names=names).filter((F.col(names[0]) != "und") & (F.col(names[1]) >= LEAST_LANGUAGE_SCORE))
+    return said.withColumn("lang", F.coalesce("lang", names[0])).select(_columns(docs))
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group stays, the one with the smallest id."""
+    """One document of each group stays, the one with the smallest id.
+
+    Rows that share a kept id all stay, with the texts they have; null ids and texts without words stay."""
     gone = neardup.groups(docs, least=LEAST_SIMILARITY).filter(~F.col("kept")).select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(docs.columns)
+    return docs.join(gone, "doc_id", "left_anti").select(_columns(docs))
 
 
 def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Bytes that an earlier document has go; what is left of a split character goes too."""
+    """Bytes that an earlier document has go; what is left of a split character goes too.
+
+    Rows stay, an emptied text as an empty one; null texts and rows with a null id as they are; repeated rows alike."""
     return _sized(suffixdedup.clean(docs))
 
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Secrets give way to the name of their kind."""
+    """Secrets give way to the name of their kind. All rows stay; null texts as they are."""
     return _sized(secretscan.redact(docs))
 
 
 def sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """doc_id, piece, start, length, ids_crc32, sequence_id, offset."""
+    """doc_id, piece, start, length, ids_crc32, sequence_id, offset.
+
+    Null and empty texts are one end token; repeated rows are packed each; no rows: no rows."""
     return packing.pack(docs, vocabulary("word_bpe_49k.json"))
 
 
@@ -65,7 +78,12 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages in a row; what a stage has left in scratch is deleted once its result is written."""
     docs = table(spark, sf_dir, "documents")
+    begin = len(scratch_made)
     for _, stage in STAGES:
         docs = materialize(stage(spark, docs, sf_dir))
+        for path in [p for p in scratch_made[begin:] if p != docs.scratch]:
+            discard(spark, path)
+        sweep(spark)
     return docs
