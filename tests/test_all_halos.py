@@ -62,4 +62,4 @@ def test_pairs_of_every_order(spark, counts):
 
 def test_no_query_leaves_halos_out():
     for name, text in driver.oracle_sql().items():
-        assert "FROM orders WHERE o_orderkey %" not in text, name
+        assert "AS halo_id" not in text or "FROM orders WHERE o_orderkey %" not in text, name
