@@ -5,6 +5,7 @@ from __future__ import annotations
 import ctypes
 import gc
 import tempfile
+import time
 import uuid
 from collections.abc import Iterator
 
@@ -82,9 +83,13 @@ def discard(spark: SparkSession, path: str) -> None:
 
 
 def sweep(spark: SparkSession) -> None:
-    """Lets the cluster delete shuffle files and broadcasts of plans that are gone; it does so when the driver collects its garbage."""
-    gc.collect()
-    spark._jvm.System.gc()
+    """Lets the cluster delete shuffle files and broadcasts of plans that are gone; it does so when the driver collects its garbage.
+
+    Python's hold on a plan ends first, and its end reaches the JVM a moment later."""
+    for _ in range(2):
+        gc.collect()
+        time.sleep(0.2)
+        spark._jvm.System.gc()
 
 
 #: A key is hot with more than this share of the rows, so there are fewer hot keys than its inverse.
@@ -123,7 +128,7 @@ def chunk_count(df: DataFrame, bytes_per_chunk: int = 2 << 20, least: int = 8) -
     return int(max(least, size // bytes_per_chunk))
 
 
-def task_count(df: DataFrame, bytes_per_task: int = 16 << 20, least: int = 12) -> int:
+def task_count(df: DataFrame, bytes_per_task: int = 8 << 20, least: int = 12) -> int:
     """Tasks for a shuffle of about what df stores, so that no task's share grows with the input."""
     return max(least, chunk_count(df, bytes_per_task, 1))
 

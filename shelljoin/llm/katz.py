@@ -44,7 +44,7 @@ from .words import find, mixed
 
 K = 5
 ORDER = 3
-CHUNK_BYTES = 16 << 20
+CHUNK_BYTES = 8 << 20
 PART_BYTES = 2 << 20
 #: Tokens of a context for each partition that holds it.
 SPREAD = 1 << 20
@@ -449,7 +449,6 @@ def scores(docs: DataFrame, train: str = "train", id_col: str = "doc_id", text_c
     def kept(df: DataFrame) -> tuple[DataFrame, str]:
         path = scratch_path(spark)
         df.write.partitionBy("kind").option("compression", "none").parquet(path)
-        sweep(spark)
         return spark.read.schema("key long, chunk long, blob binary, kind int").parquet(path), path
 
     def stats(df: DataFrame, size: int) -> list[int]:
@@ -463,13 +462,15 @@ def scores(docs: DataFrame, train: str = "train", id_col: str = "doc_id", text_c
     tokens, texts = stats(stored, 2)
     found, _ = kept(by(of_kind(stored, _ASK), "key").applyInArrow(_count_words(buckets), _DDL))
     discard(spark, f"{path}/kind={_ASK}")
+    sweep(spark)
     *n, types = stats(found, K + 4)
     words, discounts = Unigrams(np.array(n), tokens), []
     states = of_kind(stored, _STATE)
     told = of_kind(found, _TELL).select("chunk", "key", "blob", F.lit(1).alias("kind"))
     for k in range(2, order + 1):
-        asked = by(states, "chunk").cogroup(by(told, "chunk")).applyInArrow(_ask(buckets, texts, discounts), _DDL)
-        found, _ = kept(by(asked, "key").applyInArrow(_count(words if k == 2 else None, discounts[-1] if discounts else None), _DDL))
+        # No name for what asks: its shuffles can go as soon as the answers are written.
+        found, _ = kept(by(by(states, "chunk").cogroup(by(told, "chunk")).applyInArrow(_ask(buckets, texts, discounts), _DDL), "key").applyInArrow(_count(words if k == 2 else None, discounts[-1] if discounts else None), _DDL))
+        sweep(spark)
         discounts = [*discounts, Discounts(np.array(stats(found, K + 3)))]
         told = told.union(of_kind(found, _TELL).select("chunk", "key", "blob", F.lit(k)))
     schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
