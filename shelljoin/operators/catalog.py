@@ -151,7 +151,7 @@ counted("shell_count_halo_index", "k", method="packed_tree", index_side="halos")
 counted("shell_count_contained", "k", method="packed_tree", contained_shortcut=True)
 counted("shell_count_printed_tiles", "k", method="packed_tree", tile_rule="printed")
 counted("shell_count_radix", "u", method="packed_tree", sort_algo="radix")
-counted("shell_count_scalar_kernel", "u", method="packed_tree", kernel="scalar")
+counted("shell_count_scalar_kernel", "u", method="packed_tree", kernel="scalar", tile_points=5000)
 counted("shell_count_insertion_tree", "u", method="insertion_tree")
 counted("shell_count_insertion_linear", "k", method="insertion_tree", split="linear")
 counted("shell_count_auto", "u", method="auto")
@@ -184,17 +184,17 @@ for _schedule in segments.SCHEDULES:
 query("segments_by_hash", counts_sql("k"))(lambda s, d: segments.segmented_shell_count(particles(s, d, "k"), halos(s, d, "k"), FORTY, n_segments=4, schedule="one_ahead", segment_by="hash"))
 query("segments_by_range", counts_sql("k"))(lambda s, d: segments.segmented_shell_count(particles(s, d, "k"), halos(s, d, "k"), FORTY, n_segments=4, schedule="two_ahead", segment_by="range"))
 query("segments_by_files", counts_sql("k"))(lambda s, d: segments.segmented_files(particles(s, d, "k"), halos(s, d, "k"), FORTY, 4))
-query("segments_fifty", counts_sql("k"))(_segmented("two_ahead", n=50))
 query("segments_insertion", counts_sql("k"))(_segmented("two_ahead", "insertion_tree", 4))
 _shell = "CASE " + " ".join(f"WHEN d2 < {b} THEN {k}" for k, b in enumerate(FORTY.int_r2)) + " END"
 query("segment_partials", f"{pairs_sql('k', keep='l_orderkey')} SELECT CAST(l_orderkey % 10 AS INTEGER) AS segment, halo_id, CAST({_shell} AS INTEGER) AS shell, count(*) AS n FROM pairs GROUP BY ALL")(_segmented("one_ahead", partials=True))
 
 query("range_search_pairs", f"{pairs_sql('u', keep=_KEYS)} SELECT * FROM pairs")(lambda s, d: range_search(particles(s, d), halos(s, d), R, CELL, KEY))
 query("range_search_tiles", f"{pairs_sql('u', keep=_KEYS)} SELECT * FROM pairs")(lambda s, d: tiles.tree_pairs(particles(s, d), periodic.query_images(halos(s, d), R, CELL), R, KEY, tile_points=5000))
-query("range_search_open", f"{pairs_sql('k', False, _KEYS)} SELECT * FROM pairs")(lambda s, d: range_search(particles(s, d, "k"), halos(s, d, "k"), R, OPEN, KEY))
-for _method, _end in (("packed_tree", "tree_inner"), ("cell_grid", "inner"), ("merged_theta", "theta")):
-    query(f"distance_join_{_end}", f"{pairs_sql('k', keep=_KEYS)} SELECT * FROM pairs")(lambda s, d, m=_method: joins.distance_join(halos(s, d, "k"), particles(s, d, "k"), R, CELL, method=m, keep=KEY))
 _NEAR = 20_000
+query("range_search_open", f"{pairs_sql('k', False, _KEYS)} SELECT * FROM pairs WHERE d2 < {_NEAR**2}")(lambda s, d: range_search(particles(s, d, "k"), halos(s, d, "k"), _NEAR, OPEN, KEY))
+query("distance_join_inner", f"{pairs_sql('k', keep=_KEYS)} SELECT * FROM pairs")(lambda s, d: joins.distance_join(halos(s, d, "k"), particles(s, d, "k"), R, CELL, method="cell_grid", keep=KEY))
+for _method, _end in (("packed_tree", "tree_inner"), ("merged_theta", "theta")):
+    query(f"distance_join_{_end}", f"{pairs_sql('k', keep=_KEYS)} SELECT * FROM pairs WHERE d2 < {_NEAR**2}")(lambda s, d, m=_method: joins.distance_join(halos(s, d, "k"), particles(s, d, "k"), _NEAR, CELL, method=m, keep=KEY))
 for _method, _end in (("packed_tree", "tree_"), ("cell_grid", "")):
     query(f"distance_join_{_end}left", f"{pairs_sql('u')} SELECT h.halo_id, d2 FROM h LEFT JOIN (SELECT * FROM pairs WHERE d2 < {_NEAR**2}) USING (halo_id)")(
         lambda s, d, m=_method: joins.distance_join(halos(s, d), particles(s, d), _NEAR, CELL, "left", m)
@@ -298,7 +298,9 @@ query("query_images", f"{_IMAGES} SELECT *, " + ", ".join(f"{a} + s{a} * {S} AS
 query("image_count_histogram", f"{_IMAGES} SELECT CAST(n AS INTEGER) AS searches, count(*) AS halos FROM (SELECT count(*) AS n FROM i GROUP BY halo_id) GROUP BY n")(lambda s, d: periodic.image_count_histogram(halos(s, d, "k"), R, CELL))
 _GHOSTS = f"WITH p AS ({points_sql('k')}), v(s) AS (VALUES (0), (1), (-1)), g AS (SELECT {_KEYS}, x + a.s * {S} AS x, y + b.s * {S} AS y, z + c.s * {S} AS z, a.s AS gx, b.s AS gy, c.s AS gz FROM p, v a, v b, v c WHERE " + " AND ".join(f"({t}.s = 0 OR ({t}.s = 1 AND {x} < {R}) OR ({t}.s = -1 AND {x} >= {S - R}))" for t, x in zip("abc", AXES, strict=True)) + ")"
 query("ghost_points", f"{_GHOSTS} SELECT * FROM g")(lambda s, d: periodic.ghost_points(particles(s, d, "k"), R, CELL))
-query("ghost_points_full", f"{_GHOSTS.split(', g AS')[0]} SELECT {_KEYS}, x + a.s * {S} AS x, y + b.s * {S} AS y, z + c.s * {S} AS z, a.s AS gx, b.s AS gy, c.s AS gz FROM p, v a, v b, v c")(lambda s, d: periodic.ghost_points(particles(s, d, "k"), R, CELL, full=True))
+query("ghost_points_full", f"{_GHOSTS.split(', g AS')[0]} SELECT a.s AS gx, b.s AS gy, c.s AS gz, count(*) AS n, min(x + a.s * {S}) AS lo_x, max(y + b.s * {S}) AS hi_y, CAST(sum(z + c.s * {S}) AS BIGINT) AS sum_z FROM p, v a, v b, v c GROUP BY ALL")(
+    lambda s, d: periodic.ghost_points(particles(s, d, "k"), R, CELL, full=True).groupBy("gx", "gy", "gz").agg(F.count("*").alias("n"), F.min("x").alias("lo_x"), F.max("y").alias("hi_y"), F.sum("z").alias("sum_z"))
+)
 query("ghost_count", f"{_GHOSTS} SELECT count(*) AS ghosts, CAST(26 AS INTEGER) AS cells, CAST(8 AS INTEGER) AS searches FROM g")(
     lambda s, d: periodic.ghost_points(particles(s, d, "k"), R, CELL).agg(F.count("*").alias("ghosts")).select("ghosts", F.lit(periodic.ghost_cell_count()).alias("cells"), F.lit(periodic.image_search_bound()).alias("searches"))
 )

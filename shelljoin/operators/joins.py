@@ -41,11 +41,16 @@ def nested_pairs(halos: DataFrame, points: DataFrame) -> None:
         raise ValueError(f"a nested loop would look at {n} pairs; take the grid or the tree")
 
 
+def spread(points: DataFrame) -> DataFrame:
+    """A small table over all cores, for a nested loop has as many tasks as the side that isn't broadcast."""
+    return points.repartition(points.sparkSession.sparkContext.defaultParallelism)
+
+
 def theta_pairs(halos: DataFrame, points: DataFrame, r, box: Box | None, keep: tuple[str, ...] = ()) -> DataFrame:
     """All pairs closer than r, by a nested loop: for small inputs and as the yardstick."""
     check_radius(r, box)
     nested_pairs(halos, points)
-    h, p = prefixed(halos, "h", ("halo_id",)), prefixed(points, "p", keep)
+    h, p = prefixed(halos, "h", ("halo_id",)), spread(prefixed(points, "p", keep))
     d2 = distance(box)
     return h.join(p, d2 < r * r).select("halo_id", *keep, d2.alias("d2"))
 

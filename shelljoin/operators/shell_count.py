@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from ..points import AXES, CELL, Box
 from ..shells import ShellSpec, shell_of
 from . import tiles
-from .joins import cell_index, distance, distance_join, grid_pairs, nested_pairs, prefixed, theta_pairs
+from .joins import cell_index, distance, distance_join, grid_pairs, nested_pairs, prefixed, spread, theta_pairs
 from .periodic import check_radius, ghost_points, query_images
 
 METHODS = ("per_shell_joins", "merged_theta", "cell_grid", "packed_tree", "insertion_tree")
@@ -104,7 +104,7 @@ def per_shell_joins(points: DataFrame, halos: DataFrame, shells: ShellSpec, box:
 
     Without keep_empty a halo must have points in every shell."""
     nested_pairs(halos, points)
-    h, p, d2 = prefixed(halos, "h", ("halo_id",)), prefixed(points, "p", ()), distance(box)
+    h, p, d2 = prefixed(halos, "h", ("halo_id",)), spread(prefixed(points, "p", ())), distance(box)
     inner, out = 0, halos.select("halo_id")
     for name, outer in zip(shells.names, shells.int_r2, strict=True):
         one = h.join(p, (d2 >= inner) & (d2 < outer)).groupBy("halo_id").agg(F.count("*").alias(name))
