@@ -45,7 +45,7 @@ def main() -> None:
     sets = {k: (particles(spark, sf_dir, k), w.small_halos(spark, sf_dir, k)) for k in ("u", "k")}
     tenth = sets["k"][0].filter("l_orderkey % 10 = 0")
     few = sets["k"][1].filter("halo_id % 10 = 0")
-    force(shell_count(tenth, few, shells, method="packed_tree"))  # warm-up
+    w.staged_run(tenth, few, shells, [], "warm-up", "k")
     for kind, (p, h) in sets.items():
         timed(f"small_packed_{kind}", lambda: force(shell_count(p, h, shells, method="packed_tree")))  # noqa: B023
         timed(f"small_packed_shortcut_{kind}", lambda: force(shell_count(p, h, shells, method="packed_tree", contained_shortcut=True)))  # noqa: B023
