@@ -51,7 +51,7 @@ RUN = 64
 #: Chunks from which a key's windows go by themselves; strings of fewer chunks fit in a task.
 HOT_CHUNKS = 2048
 #: Strings that are sorted at a time (more where one key has more), so that a round's arrays stay in the cache.
-BATCH = 4096
+BATCH = 1024
 #: Bytes of sorted suffixes from which they stand in files, and suffixes of a file that are in memory at a time.
 SORT_BYTES = 64 << 20
 SEGMENT = 1 << 20
@@ -292,14 +292,7 @@ class _Occurrences:
         # The least common prefix since the symbol occurred last, and the symbol itself.
         least, first = np.zeros(len(at), np.int64), begins[at]
         inner = at[~first]
-        begin, end = order[inner - 1] + 1, order[inner] + 1
-        down = np.argsort(-begin)
-        pairs = np.empty(2 * len(inner), np.int64)
-        pairs[::2], pairs[1::2] = begin[down], end[down]
-        got = np.empty(len(inner), np.int64)
-        if len(inner):
-            got[down] = np.minimum.reduceat(np.append(common, common.dtype.type(0)), pairs)[::2]
-        least[~first] = got + 1
+        least[~first] = _least_between(common, order[inner - 1] + 1, order[inner] + 1) + 1
         outer = at[first]
         if len(outer) and self.met.any():
             so_far = np.minimum.accumulate(common)[order[outer]]
@@ -315,20 +308,67 @@ class _Occurrences:
         return place, least, np.where(new[at], order[at], -1)
 
 
+def _least_between(common: np.ndarray, begin: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """The least of common[begin:end] for each pair; never empty."""
+    down = np.argsort(-begin)  # so that what lies between two pairs costs nothing
+    pairs = np.empty(2 * len(begin), np.int64)
+    pairs[::2], pairs[1::2] = begin[down], end[down]
+    out = np.empty(len(begin), np.int64)
+    if len(begin):
+        out[down] = np.minimum.reduceat(np.append(common, common.dtype.type(0)), pairs)[::2]
+    return out
+
+
+def _in_memory(data: np.ndarray, size: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """column_sort's result with all suffixes in memory: the suffix of r bytes of string s is the number r * n + s.
+
+    Putting each suffix's symbol in front of it gives the next round's suffixes, old and new, in
+    order; so a round is a sort of the transform. Common prefixes stay with their suffix."""
+    n, most, end = len(size), int(size.max(initial=0)), np.cumsum(size)
+    r = np.arange(most + 1)[:, None]
+    ahead = data[np.maximum(end - r - 1, 0)] if len(data) else np.zeros((most + 1, n), np.uint8)
+    symbols = np.where(r < size, ahead, 0).astype(np.uint8).reshape(-1)
+    common = np.zeros((most + 1) * n, np.uint8 if most < 256 else np.uint32)
+    empty = state = np.arange(n)
+    for r in range(1, most + 1):
+        symbol = symbols.take(state)
+        often = np.bincount(symbol, minlength=256)
+        order = np.argsort(symbol, kind="stable")[int(often[0]) :]
+        grown = np.concatenate((empty, state.take(order) + n))
+        begins = np.zeros(len(order) + 1, bool)
+        begins[np.cumsum(often[1:]) - often[1:]] = True
+        new = grown[n:] >= r * n
+        touched = np.append(new, False)
+        touched[1:] |= new & ~begins[1:]
+        at = np.flatnonzero(touched[:-1])
+        first = begins[at]
+        inner = at[~first]
+        common[grown[n + at[first]]] = 0
+        common[grown[n + inner]] = _least_between(common.take(state), order[inner - 1] + 1, order[inner] + 1) + 1
+        state = grown
+    reach, string = np.divmod(state, max(n, 1))
+    keep = reach >= length
+    klass = np.cumsum(common.take(state) < length)[keep]
+    return string[keep], size[string[keep]] - reach[keep], np.unique(klass, return_inverse=True)[1]
+
+
 def column_sort(strings: list[bytes], length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(string, offset, class) of every suffix of at least length bytes, in order; suffixes of one class share length bytes.
 
     Round r inserts the suffix of r bytes of each string into the collection. The new
     suffixes' places follow from how often each symbol stands in the transform up to their
     predecessors; the common prefix of two neighbours that begin with one symbol is one
-    more than the least between their predecessors, so no text is compared. A suffix is
-    one word: its symbol of the transform, its own length, its string."""
+    more than the least between their predecessors, so no text is compared. Beyond
+    SORT_BYTES suffixes stand in files; there one is a word of its symbol of the transform,
+    its own length and its string."""
     n, size = len(strings), np.array([len(s) for s in strings], np.int64)
+    # Bytes of UTF-8 stay below 0xF6, so one more each leaves 0 for the ends.
+    data = np.frombuffer(b"".join(strings), np.uint8) + np.uint8(1)
+    if 30 * int(size.sum()) + 6 * n * (int(size.max(initial=0)) + 1) <= SORT_BYTES:
+        return _in_memory(data, size, length)
     word, of_owner = (np.uint32, 16) if n <= 1 << 16 and size.max(initial=0) < 256 else (np.uint64, 32)
     top = 8 * np.dtype(word).itemsize - 8
     owners, lengths = word((1 << of_owner) - 1), word((1 << (top - of_owner)) - 1)
-    # Bytes of UTF-8 stay below 0xF6, so one more each leaves 0 for the ends.
-    data = np.frombuffer(b"".join(strings), np.uint8) + np.uint8(1)
     end = np.cumsum(size)
     most = np.uint8 if size.max(initial=0) < 256 else np.uint32
 
@@ -406,6 +446,10 @@ def _sort(length: int):
         windows = np.array([len(s) - length + 1 for s in known], np.int64)
         begin = np.concatenate(([0], np.cumsum(windows)))
         of_window = np.repeat(least, windows)
+        # Keys in order of their longest string: a batch takes as many rounds as its longest has bytes.
+        first = np.flatnonzero(np.diff(key[order].astype(np.int64), prepend=-1))
+        longest = np.repeat(np.maximum.reduceat(windows[order], first), np.diff(first, append=len(order)))
+        order = order[np.argsort(longest, kind="stable")]
         first = np.flatnonzero(np.diff(key[order].astype(np.int64), prepend=-1))
         cuts = np.append(first[np.flatnonzero(np.diff(first // BATCH, prepend=-1))], len(order))
         for i, j in zip(cuts[:-1], cuts[1:], strict=True):
