@@ -146,20 +146,40 @@ def _chunks(batches: Iterator[pa.RecordBatch], at: int) -> Iterator[pa.RecordBat
     release()
 
 
+_STOPS = ".,;:!?"
+
+
+def _split(stretches: list[str], words: regex.Pattern) -> list[list[str]]:
+    """The words of each stretch. Letters of ASCII, with a stop behind them or not, need no search where the pattern says so."""
+    probes = [" ab", "aBc", " ABC", *(f" aB{x}" for x in _STOPS)]
+    easy = all(words.findall(x) == ([x[:-1], x[-1]] if x[-1] in _STOPS else [x]) for x in probes)
+    out = []
+    for s in stretches:
+        t = s[1:] if s[:1] == " " else s
+        if easy and t.isascii() and t.isalpha():
+            out.append([s])
+        elif easy and t[-1:] in _STOPS and t.isascii() and t[:-1].isalpha():
+            out.append([s[:-1], s[-1]])
+        elif _SURE.fullmatch(s):
+            out.append(words.findall(s))
+        else:
+            out.append([s])
+    return out
+
+
 class Chunk:
     """A chunk's distinct words by bucket, and which words its stretches and which stretches its texts have."""
 
     def __init__(self, column: pa.Array, words: regex.Pattern, buckets: int):
         stretches, self.code, self.size = split_stretches(column)
-        split = [words.findall(s) if _SURE.fullmatch(s) else [s] for s in stretches]
-        number: dict[str, int] = {}
-        flat = np.fromiter((number.setdefault(w, len(number)) for x in split for w in x), np.int64)
-        known = list(number)
+        split = _split(stretches, words)
+        coded = pa.array([w for x in split for w in x], pa.large_string()).dictionary_encode()
+        known = coded.dictionary.to_pylist()
         bucket = np.array([zlib.crc32(w.encode()) % buckets for w in known], np.int64)
-        order = sorted(range(len(known)), key=lambda i: (bucket[i], known[i]))
+        order = np.argsort(bucket, kind="stable")
         place = np.empty(len(order), np.int64)
         place[order] = np.arange(len(order))
-        self.words, self.flat, self.length = [known[i] for i in order], place[flat], np.array([len(x) for x in split], np.int64)
+        self.words, self.flat, self.length = [known[i] for i in order.tolist()], place[coded.indices.to_numpy()], np.array([len(x) for x in split], np.int64)
         bucket = bucket[order]
         edge = np.flatnonzero(np.diff(bucket, prepend=-1, append=-1)).tolist()
         self.parts = [(int(bucket[a]), self.words[a:b]) for a, b in zip(edge[:-1], edge[1:], strict=True)]
