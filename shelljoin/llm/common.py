@@ -143,8 +143,8 @@ def release() -> None:
 _libc = ctypes.CDLL(None)
 _trim = getattr(_libc, "malloc_trim", None)
 if hasattr(_libc, "mallopt"):  # large arrays go back to the system as soon as they are freed
-    _libc.mallopt(-3, 4 << 20)  # M_MMAP_THRESHOLD
-    _libc.mallopt(-1, 16 << 20)  # M_TRIM_THRESHOLD
+    _libc.mallopt(-3, 32 << 20)  # M_MMAP_THRESHOLD
+    _libc.mallopt(-1, 64 << 20)  # M_TRIM_THRESHOLD
     pa.set_memory_pool(pa.system_memory_pool())
 
 
