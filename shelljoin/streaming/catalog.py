@@ -8,7 +8,6 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.catalog import FORTY, counts_sql, halos, load, pairs_sql, particles
-from ..operators.joins import grid_pairs
 from ..operators.shell_count import long_to_wide, shell_count
 from ..points import AXES, CELL, Box
 from ..session import scratch_path
@@ -171,12 +170,14 @@ def stream_state(s, d):
 
 
 def stream_halo_join(s, d):
-    """Particles of a stream with the static halos' cells around them: pairs counted as they come, the last state."""
+    """Particles of a stream with the static halos' cells around them: each micro-batch's pairs counted as it comes."""
     path, h = scratch_path(s), halos(s, d)
     p = particles(s, d).select(*AXES)
     p.repartition(2).write.parquet(f"{path}/in")
     stream = s.readStream.schema(p.schema).option("maxFilesPerTrigger", 1).parquet(f"{path}/in")
-    return _completed(grid_pairs(h, stream, FORTY.outer, CELL).groupBy("halo_id").agg(F.count("*").alias("n")), path)
+    stream_segments(stream, h, ShellSpec((FORTY.outer,)), f"{path}/out").awaitTermination()
+    found = s.read.schema("halo_id long, shell int, n long, batch int").parquet(f"{path}/out")
+    return found.groupBy("halo_id").agg(F.sum("n").alias("n"))
 
 
 def stream_static_join(s, d):
