@@ -3,6 +3,7 @@
 from datetime import datetime, timedelta
 
 import duckdb
+import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as driver
@@ -24,3 +25,24 @@ def test_levels_beyond_the_listed(spark, monkeypatch):
     for name in ("pack_levels", "pack_levels_printed"):
         assert "FROM l7" in driver.oracle_sql()[name] and "FROM l8" not in driver.oracle_sql()[name]
         assert sorted(r.level for r in driver.queries()[name](spark, "/root/testdata/sf0.001").collect()) == list(range(1, 8))
+
+
+MOVED = ("cte_recursive", "schedule_model", "shell_linear", "shell_table", "speedup", "stage_breakdown", "tile_plan", "tree_size_table", "udtf_ghost_shifts")
+
+
+@pytest.mark.parametrize("name", MOVED)
+def test_read_a_table(spark, name):
+    """Same rows as the SQL, which needs a given table."""
+    con, sf = duckdb.connect(), "/root/testdata/sf0.001"
+    with pytest.raises(duckdb.CatalogException):
+        con.execute(driver.oracle_sql()[name])
+    for table in ("lineitem", "customer"):
+        con.execute(f"CREATE VIEW {table} AS SELECT * FROM '{sf}/{table}.parquet'")
+    result = con.execute(driver.oracle_sql()[name])
+    names = [c[0] for c in result.description]
+    found = driver.queries()[name](spark, sf).select(*names).collect()
+    assert sorted(repr(tuple(r)) for r in found) == sorted(repr(r) for r in result.fetchall())
+
+
+def test_rounding_before(spark):
+    assert tuple(spark.range(1).select(F.round(F.lit(0.5)), F.round(F.lit(2.5)), F.rint(F.lit(0.5)), F.rint(F.lit(2.5))).first()) == (1, 3, 0, 2)
