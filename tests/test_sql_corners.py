@@ -46,3 +46,14 @@ def test_read_a_table(spark, name):
 
 def test_rounding_before(spark):
     assert tuple(spark.range(1).select(F.round(F.lit(0.5)), F.round(F.lit(2.5)), F.rint(F.lit(0.5)), F.rint(F.lit(2.5))).first()) == (1, 3, 0, 2)
+
+
+def test_boxes_are_found_by_descent(spark):
+    """The same rows as the SQL, and no loop over all boxes for each halo: only the root is tried with all."""
+    con, sf = duckdb.connect(), "/root/testdata/sf0.001"
+    for table in ("lineitem", "orders"):
+        con.execute(f"CREATE VIEW {table} AS SELECT * FROM '{sf}/{table}.parquet'")
+    found = driver.queries()["box_overlap_pairs"](spark, sf)
+    plan = found._jdf.queryExecution().optimizedPlan().toString()
+    assert "parent_id" in plan
+    assert sorted(map(tuple, found.select("node_id", "halo_id").collect())) == sorted(con.execute(f"SELECT node_id, halo_id FROM ({driver.oracle_sql()['box_overlap_pairs']})").fetchall())
