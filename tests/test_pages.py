@@ -5,6 +5,7 @@ import pytest
 
 from shelljoin.operators import joins, tiles
 from shelljoin.operators.shell_count import shell_count
+from shelljoin.plans import pages as pages_of
 from shelljoin.plans.pages import cell_pages, count_in_pages, pairs_in_pages, tree_pages
 from shelljoin.plans.tree import build_arrays
 from shelljoin.points import Box
@@ -54,3 +55,23 @@ def test_large_nested_loops_and_small_batches(spark, monkeypatch):
     monkeypatch.setattr(tiles, "PAIR_ROWS", 10)
     assert [rows(joins.theta_pairs(h, p, 120, BOX, ("id",))), *(rows(shell_count(p, h, SHELLS, BOX, **o)) for o in options)] == want
     assert rows(joins.searched_pairs(h, p, 120, BOX, ("id",))) == want[0]
+
+
+@pytest.mark.parametrize("method", ["cell_grid", "packed_tree"])
+def test_counts_leave_tasks_in_columns(spark, method):
+    p, h = _sets(spark)
+    plan = shell_count(p, h, SHELLS, BOX, method=method)._jdf.queryExecution().executedPlan().toString()
+    assert "shell#" not in plan  # else a row for each shell of each image, shuffled twice
+
+
+@pytest.mark.parametrize("tabled", [0, 10**9])
+@pytest.mark.parametrize("held", [64, 1 << 17])
+def test_comparisons_and_table_agree(monkeypatch, tabled, held):
+    rng = np.random.default_rng(9)
+    p, c = np.r_[rng.integers(0, 3000, (2000, 3)), rng.integers(500, 520, (500, 3))], np.r_[rng.integers(-100, 3100, (90, 3)), rng.integers(495, 525, (60, 3))]
+    monkeypatch.setattr(pages_of, "TABLED", tabled)
+    monkeypatch.setattr(pages_of, "HELD", held)
+    d2, r2 = ((c[:, None] - p) ** 2).sum(axis=2), np.array([1, 2, 25, 400, 401, 90_000, 640_000])
+    want = np.stack([((d2 < b) & (d2 >= a)).sum(axis=1) for a, b in zip((0, *r2), r2, strict=False)], axis=1)
+    for pages in (cell_pages(p, 800), tree_pages(build_arrays(p, 5), 800)):
+        assert (count_in_pages(pages, c, 800, r2) == want).all()
