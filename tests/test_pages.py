@@ -3,6 +3,7 @@
 import numpy as np
 import pytest
 
+from shelljoin.functions.catalog import shell_hist
 from shelljoin.operators import joins, tiles
 from shelljoin.operators.shell_count import shell_count
 from shelljoin.plans import pages as pages_of
@@ -75,3 +76,8 @@ def test_comparisons_and_table_agree(monkeypatch, tabled, held):
     want = np.stack([((d2 < b) & (d2 >= a)).sum(axis=1) for a, b in zip((0, *r2), r2, strict=False)], axis=1)
     for pages in (cell_pages(p, 800), tree_pages(build_arrays(p, 5), 800)):
         assert (count_in_pages(pages, c, 800, r2) == want).all()
+
+
+def test_histograms_of_many_keys_in_one_call(spark):
+    rows = spark.createDataFrame([(7, 0, 2), (7, 1599, 1), (7, 1600, 5), (9, 14_399, 1), (9, 14_400, 8)], "h long, d2 long, n long")
+    assert rows.agg(shell_hist(SHELLS)("h", "d2", "n")).first()[0] == [[7, 3, 5, 0], [9, 0, 0, 1]]
