@@ -40,6 +40,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import chunk_count, discard, release, scratch_path, slices, sweep, task_count, utf8_view
+from .sorting import distinct_at, order_of
 from .words import find, mixed
 
 K = 5
@@ -87,6 +88,11 @@ def _edges(sorted_keys: np.ndarray) -> np.ndarray:
     return np.flatnonzero(np.concatenate(([True], sorted_keys[1:] != sorted_keys[:-1], [True]))) if len(sorted_keys) else np.zeros(1, np.int64)
 
 
+def _falling(count: np.ndarray) -> np.ndarray:
+    """Places in the order of falling counts, of equal ones the first first."""
+    return order_of(count.max(initial=0) - count)
+
+
 class Discounts:
     """Good-Turing factors of the counts 1 to k, from counts of counts n[1] to n[k + 1]."""
 
@@ -156,14 +162,14 @@ def _store(buckets: int):
                 hashes.append(np.insert(h, np.cumsum(n), _END))  # an end behind each text's words
                 lengths.append(n + 1)
             hashes, lengths, train = np.concatenate(hashes), np.concatenate(lengths), np.array(train, bool)
-            words, code = np.unique(hashes, return_inverse=True)
+            words, _, code = distinct_at(hashes)
             bucket = (words % np.uint64(buckets)).astype(np.int64)
-            order = np.argsort(bucket, kind="stable")
+            order = order_of(bucket)
             place = np.empty(len(order), np.int64)
             place[order] = np.arange(len(order))
             words, bucket, code = words[order], bucket[order], place[code]
             seen = np.bincount(code[np.repeat(train, lengths)], minlength=len(words))
-            often = np.argsort(-np.bincount(code, minlength=len(words)), kind="stable")
+            often = _falling(np.bincount(code, minlength=len(words)))
             rank = np.empty_like(often)
             rank[often] = np.arange(len(often))
             chunk = int(np.frombuffer(np.random.bytes(8), np.int64)[0])  # stored with what it names
@@ -187,9 +193,9 @@ def _count_words(buckets: int):
     def run(group: pa.Table) -> pa.Table:
         bucket = group.column("key")[0].as_py()
         asked = [_unpack(b) for b in group.column("blob").to_pylist()]
-        words, at = np.unique(np.concatenate([w for w, _ in asked]), return_inverse=True)
+        words, _, at = distinct_at(np.concatenate([w for w, _ in asked]))
         count = np.bincount(at, np.concatenate([n for _, n in asked]).astype(float), minlength=len(words)).astype(np.int64)
-        often = np.argsort(-count, kind="stable")
+        often = _falling(count)
         number = np.empty_like(often)
         number[often] = np.arange(len(often))
         cut = np.cumsum([len(w) for w, _ in asked])[:-1]
@@ -218,8 +224,9 @@ class Level:
         n = len(chunk.number)
         before = np.concatenate(([0], (chunk.code if lower is None else lower.at)[:-1] + 1))
         before[chunk.begin] = 0
-        key, first, self.at = np.unique(before * n + chunk.code, return_index=True, return_inverse=True)
-        self.last, which = key % n, key // n
+        bits = n.bit_length()
+        key, first, self.at = distinct_at(before << bits | chunk.code)
+        self.last, which = key & ((1 << bits) - 1), key >> bits
         self.below = chunk.code[first] if lower is None else lower.at[first]
         self.seen = np.bincount(self.at[chunk.in_train], minlength=len(key))
         edge = _edges(which)
@@ -230,7 +237,7 @@ class Level:
         spread = 1 + self.context_count // SPREAD
         share = chunk.number[self.last] % spread[self.context]
         self.bucket = _bucket_of([x[self.context] for x in self.numbers], share, buckets)
-        self.order = np.argsort(self.bucket, kind="stable")
+        self.order = order_of(self.bucket)
         # A frequent context asks all its partitions, whether it has sequences there or not.
         self.hot = spread > 1
         hot = np.flatnonzero(self.hot)
@@ -260,7 +267,7 @@ class Level:
             self.count[some] = _whole(count)
             alone[contexts] |= np.unpackbits(nothing, count=len(contexts)).astype(bool)
             found.append((contexts[_whole(wanted)], _whole(small).reshape(-1, K), _whole(large), mass))
-        contexts, at = np.unique(np.concatenate([c for c, *_ in found]), return_inverse=True)
+        contexts, _, at = distinct_at(np.concatenate([c for c, *_ in found]))
         add = lambda x: np.bincount(at, x, minlength=len(contexts))
         small, r, d = np.concatenate([s for _, s, _, _ in found]), np.arange(1, K + 1), discounts.factor[1 : K + 1]
         kept = add(small @ (r * d) + np.concatenate([x for *_, x, _ in found]))
@@ -289,7 +296,7 @@ class Chunk:
             number.append(n.astype(np.int64) * buckets + b + 1)  # 0 is the start
             count.append(c.astype(np.int64))
         number, count = np.concatenate(number), np.concatenate(count)
-        by_number = np.argsort(number)
+        by_number = order_of(number)
         place = np.empty_like(by_number)
         place[by_number] = np.arange(len(by_number))
         self.number, self.count = number[by_number], count[by_number]
@@ -360,15 +367,15 @@ def _count(lower_words: Unigrams | None, lower: Discounts | None):
             columns.append(np.concatenate([np.cumsum(x) for x in each] if c == 0 else each))
         name = columns[0]
         for column in columns[1:]:  # one number for several, exactly
-            name = np.unique(name, return_inverse=True)[1]
-            values, inner = np.unique(column, return_inverse=True)
+            name = distinct_at(name)[2]
+            values, _, inner = distinct_at(column)
             name = name * max(len(values), 1) + inner
-        name, of_context = np.unique(name, return_inverse=True)
+        name, _, of_context = distinct_at(name)
         n_contexts = [len(_whole(x[0][0])) for x in asked]
         successors = np.concatenate([_whole(x[1]) for x in asked])
         owner = np.repeat(of_context, successors)
-        last, inner = np.unique(np.concatenate([_whole(x[3]) for x in asked]), return_inverse=True)
-        _, one, at = np.unique(owner * max(len(last), 1) + inner, return_index=True, return_inverse=True)
+        last, _, inner = distinct_at(np.concatenate([_whole(x[3]) for x in asked]))
+        _, one, at = distinct_at(owner * max(len(last), 1) + inner)
         seen = np.concatenate([_whole(x[4]) for x in asked])
         count = np.bincount(at, seen.astype(float), minlength=len(one)).astype(np.int64)
         below = np.zeros(len(one), np.int64)
