@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.catalog import FORTY, counts_sql, halos, load, pairs_sql, particles
-from ..operators.shell_count import long_to_wide, shell_count
+from ..operators.shell_count import all_halos, shell_count
 from ..points import AXES, CELL, Box
 from ..session import scratch_path
 from ..shells import ShellSpec
@@ -18,19 +18,24 @@ SQL: dict = {}
 
 
 def stream_segments(batches: DataFrame, halos: DataFrame, shells: ShellSpec, out: str, box: Box = CELL, checkpoint: str | None = None, method: str = "cell_grid"):
-    """Starts a query that counts each micro-batch of points and writes its part under its batch id.
+    """Starts a query that counts each micro-batch of points and writes its part under its batch id: a row
+    for each halo with points, a column for each shell.
 
     A batch that runs again overwrites its own part, so none counts twice."""
 
     def one(points: DataFrame, batch: int) -> None:
-        shell_count(points, halos, shells, box, method=method, output="long").write.mode("overwrite").parquet(f"{out}/batch={batch}")
+        shell_count(points, halos, shells, box, method=method, keep_empty=False).write.mode("overwrite").parquet(f"{out}/batch={batch}")
 
     return batches.writeStream.foreachBatch(one).option("checkpointLocation", checkpoint or f"{out}-checkpoint").trigger(availableNow=True).start()
 
 
 def streamed_counts(spark, out: str, halos: DataFrame, shells: ShellSpec) -> DataFrame:
-    found = spark.read.schema("halo_id long, shell int, n long, batch int").parquet(out)
-    return long_to_wide(found.groupBy("halo_id", "shell").agg(F.sum("n").alias("n")), halos, shells)
+    return all_halos(_batches_added(spark, out, shells), halos, shells, True)
+
+
+def _batches_added(spark, out: str, shells: ShellSpec) -> DataFrame:
+    found = spark.read.schema(", ".join(["halo_id long", *(f"{c} long" for c in shells.names), "batch int"])).parquet(out)
+    return found.groupBy("halo_id").agg(*[F.sum(c).alias(c) for c in shells.names])
 
 
 def window_counts(events: DataFrame, width: str, slide: str | None = None, late: str = "2 hours") -> DataFrame:
@@ -175,9 +180,9 @@ def stream_halo_join(s, d):
     p = particles(s, d).select(*AXES)
     p.repartition(2).write.parquet(f"{path}/in")
     stream = s.readStream.schema(p.schema).option("maxFilesPerTrigger", 1).parquet(f"{path}/in")
-    stream_segments(stream, h, ShellSpec((FORTY.outer,)), f"{path}/out").awaitTermination()
-    found = s.read.schema("halo_id long, shell int, n long, batch int").parquet(f"{path}/out")
-    return found.groupBy("halo_id").agg(F.sum("n").alias("n"))
+    within = ShellSpec((FORTY.outer,))
+    stream_segments(stream, h, within, f"{path}/out").awaitTermination()
+    return _batches_added(s, f"{path}/out", within).select("halo_id", F.col(within.names[0]).alias("n"))
 
 
 def stream_static_join(s, d):
