@@ -81,3 +81,29 @@ def test_comparisons_and_table_agree(monkeypatch, tabled, held):
 def test_histograms_of_many_keys_in_one_call(spark):
     rows = spark.createDataFrame([(7, 0, 2), (7, 1599, 1), (7, 1600, 5), (9, 14_399, 1), (9, 14_400, 8)], "h long, d2 long, n long")
     assert rows.agg(shell_hist(SHELLS)("h", "d2", "n")).first()[0] == [[7, 3, 5, 0], [9, 0, 0, 1]]
+
+
+def test_blocks_fetch_even_pages_near_first(monkeypatch):
+    """Before, a block gathered each point by itself and looked at every page of its tile."""
+    rng = np.random.default_rng(11)
+    p, c = rng.integers(0, 5000, (3001, 3)), rng.integers(-600, 5600, (130, 3))
+    d2, r2 = ((c[:, None] - p) ** 2).sum(axis=2), np.array([100, 40_000, 90_000, 640_000])
+    want = np.stack([((d2 < b) & (d2 >= a)).sum(axis=1) for a, b in zip((0, *r2), r2, strict=False)], axis=1)
+    for tabled in (0, 2, 16):
+        monkeypatch.setattr(pages_of, "TABLED", tabled)
+        for one in (cell_pages(p, 800), tree_pages(build_arrays(p, 7), 800)):
+            even = pages_of.EvenPages(one)
+            assert even.size.sum() == len(p) and even.size.max() <= pages_of.EVEN
+            page, near, far = even.near(c[:1], 640_000.0)
+            assert len(page) < len(even.size) and (np.diff(near) >= 0).all() and (near < 640_000).all() and (far >= near).all()
+            assert (count_in_pages(one, c, 800, r2) == want).all()
+    trees = [tree_pages(build_arrays(x, 7), 800) for x in (p[:900], p[:0], p[900:])]
+    assert (count_in_pages(pages_of.all_pages(trees), c, 800, r2) == want).all()
+    assert not count_in_pages(pages_of.all_pages([]), c, 800, r2).any()
+
+
+def test_column_sums():
+    rng = np.random.default_rng(2)
+    for n in (0, 1, 254, 255, 256, 4321):
+        m = rng.random((n, 5)) < 0.9
+        assert (pages_of._column_sums(m) == m.sum(axis=0)).all()
