@@ -107,3 +107,26 @@ def test_column_sums():
     for n in (0, 1, 254, 255, 256, 4321):
         m = rng.random((n, 5)) < 0.9
         assert (pages_of._column_sums(m) == m.sum(axis=0)).all()
+
+
+def test_small_tiles_share_tasks(spark, monkeypatch):
+    """Before, an image went to each of the tiles that it meets, and its counts came back from each."""
+    p, h = _sets(spark)
+    p = p.dropna()
+    edges = tiles.sampled_tiles(p, 10)
+    edges.salts[3] = 2  # dealt to two tasks, alone
+    images = joins.images_of(h, 120, BOX)
+    rows = lambda df: sorted(map(tuple, df.collect()))
+    found = {}
+    for each in (1, 2, 100):
+        joined = edges.joined(each)
+        assert joined.task[3] not in np.delete(joined.task, 3) and joined.salts[joined.task[3]] == 2
+        trees = tiles.build_trees(p, edges, joined=joined)
+        counts = tiles.search_trees(trees, images, SHELLS, joined, wide=True).persist()
+        found[each] = rows(counts.groupBy("halo_id").sum(*SHELLS.names)), counts.count()
+    assert found[1][0] == found[2][0] == found[100][0] and found[1][1] > found[100][1]
+    want = rows(shell_count(p, h, SHELLS, BOX, method="packed_tree", keep_empty=False))
+    assert found[2][0] == want
+    monkeypatch.setattr(tiles, "neighbours", lambda *_: 2)
+    for options in ({}, {"contained_shortcut": True}, {"kernel": "scalar"}, {"sort_algo": "radix"}):
+        assert rows(shell_count(p, h, SHELLS, BOX, method="packed_tree", keep_empty=False, tile_points=10, **options)) == want
