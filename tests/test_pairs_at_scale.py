@@ -51,6 +51,19 @@ def test_points_are_not_dealt_many_times(spark, monkeypatch):
     assert _rows(joins.grid_pairs(h, p, 120, BOX, ("id",))) == _rows(joins.searched_pairs(h, p, 120, BOX, ("id",))) == want == _rows(joins.joined_cells(h, p, 120, BOX, ("id",)))
 
 
+@pytest.mark.parametrize("method", ["cell_grid", "packed_tree"])
+@pytest.mark.parametrize("box", [BOX, Box(0, 1000, False)])
+def test_lone_halos_without_a_shuffle_of_pairs(spark, method, box):
+    """Before, all pairs were shuffled to be joined with the halos once more."""
+    p, h = _sets(spark)
+    h = h.unionByName(spark.createDataFrame([(None, 310, 310, 310), (7, 320, 320, 320), (70, None, 1, 1), (71, 5, 5, 995), (71, 5, 5, 995)], h.schema))
+    found = joins.distance_join(h, p, 60, box, "left", method, ("id",))
+    plain = h.select("halo_id").join(joins.theta_pairs(h.dropna(subset=["x"]), p, 60, box, ("id",)), "halo_id", "left").select("halo_id", "id", "d2")
+    assert found.columns == plain.columns and _rows(found) == _rows(plain)
+    plan = joins.distance_join(_sets(spark)[1], p, 60, box, "left", method)._jdf.queryExecution().optimizedPlan().toString()
+    assert "Union" in plan and "LeftOuter" not in plan
+
+
 @pytest.mark.parametrize("box", [BOX, Box(0, 1000, False)])
 @pytest.mark.parametrize("kind", ["long", "double"])
 def test_nearest_look_no_further_than_they_must(spark, box, kind):
